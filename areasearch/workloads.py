@@ -1,0 +1,11 @@
+"""Registry of the engine's own queries: name to Spark query, name to DuckDB SQL."""
+
+from __future__ import annotations
+
+
+def queries() -> dict:
+    return {}
+
+
+def oracle_sql() -> dict:
+    return {}
