@@ -7,31 +7,65 @@ from pyspark.sql import functions as F
 
 from ..functions.geometry import point_in_convex, rect_ring, to_wkt
 from ..functions.scores import score
+from ..functions.text import contains_all, terms
 from ..functions.time import in_window
 from ..model import Query
 from .cluster import clusters, eps_from_density, sample_cells
 from .partition import GRID
 from .ranking import drop_sparse, keep_mass, merge_cells, scored, top_cells, with_totals
-from .retrieve import relevant_posts
+from .retrieve import relevant_posts, within
 
 
-def counts_by_scan(posts: DataFrame, query: Query, partition=GRID) -> tuple[DataFrame, DataFrame]:
-    """(cell, k) and (cell, n_posts) in one pass over the posts; the text is read, but never shuffled."""
-    base = partition.assign(posts)
+def scan_cells(posts: DataFrame, query: Query, partition=GRID) -> DataFrame:
+    """(cell, k, n) of all cells with posts, relevant ones and all counted in one pass; only counts are shuffled."""
+    base = within(posts, query.region)
     if query.denominator == "window":
         base = base.where(in_window(F.col("ts"), query.window))
-    hits = relevant_posts(base, query)
-    return hits.groupBy("cell").agg(F.count(F.lit(1)).alias("k")), base.groupBy("cell").agg(F.count(F.lit(1)).alias("n_posts"))
+    hit = in_window(F.col("ts"), query.window)
+    if query.terms:
+        hit = hit & contains_all(terms(F.col("content")), query.terms)
+    return partition.assign(base).groupBy("cell").agg(F.count_if(hit).alias("k"), F.count(F.lit(1)).alias("n"))
 
 
-def ranked_cells(counts: DataFrame, cell_stats: DataFrame, query: Query) -> DataFrame:
-    """(cell, k, n, score, running): threshold, best k, then the mass rule."""
-    cells = scored(with_totals(counts, cell_stats), query.measure).select("cell", "k", "n", "score", "tie")
-    return keep_mass(top_cells(drop_sparse(cells, query.min_relevant), query.k), query.mass).drop("tie")
+def ranked_cells(cells: DataFrame, query: Query) -> DataFrame:
+    """(cell, k, n, score, running) of (cell, k, n): threshold, best k, then the mass rule."""
+    own = scored(with_totals(cells), query.measure).select("cell", "k", "n", "score", "tie")
+    return keep_mass(top_cells(drop_sparse(own, query.min_relevant), query.k), query.mass).drop("tie")
 
 
 def search_cells(posts: DataFrame, query: Query, partition=GRID) -> DataFrame:
-    return ranked_cells(*counts_by_scan(posts, query, partition), query)
+    return ranked_cells(scan_cells(posts, query, partition), query)
+
+
+def search_batch(posts: DataFrame, queries: dict[str, Query], measures, partition=GRID) -> DataFrame:
+    """(query_id, measure, cell, k, n, score) of step one for many queries and measures in one pass over the posts.
+
+    Every post names the queries it is relevant for; counts per query and cell are combined before they are shuffled. The
+    queries share k, mass and threshold; regions and window denominators are for single searches.
+    """
+    one = next(iter(queries.values()))
+    found = F.array(*(F.when(_hit(q), F.lit(name)) for name, q in queries.items()))
+    placed = partition.assign(posts.select("x", "y", "ts", terms(F.col("content")).alias("terms"))).select("cell", F.array_compact(found).alias("names"))
+    counts = placed.groupBy("cell", "names").agg(F.count(F.lit(1)).alias("m"))
+    everything = Window.partitionBy()
+    stats = counts.groupBy("cell").agg(F.sum("m").alias("n")).withColumn("total", F.sum("n").over(everything))
+    hits = counts.select("cell", F.explode("names").alias("query_id"), "m").groupBy("query_id", "cell").agg(F.sum("m").alias("k"))
+    cells = hits.withColumn("tot", F.sum("k").over(Window.partitionBy("query_id"))).join(stats, "cell").where(F.col("k") >= one.min_relevant)
+    ranked = None
+    for m in measures:
+        own = scored(cells, m).select("query_id", F.lit(m).alias("measure"), "cell", "k", "n", "score", "tie")
+        ranked = own if ranked is None else ranked.unionByName(own)
+    group = Window.partitionBy("query_id", "measure")
+    line = group.orderBy(F.col("score").desc(), F.col("tie").desc(), "cell")
+    best = ranked.withColumn("place", F.row_number().over(line)).where(F.col("place") <= one.k)
+    ahead = F.coalesce(F.sum("score").over(line.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0))
+    summed = best.withColumns({"ahead": ahead, "whole": F.sum("score").over(group)})
+    return summed.where(F.col("ahead") < one.mass * F.col("whole") - 1e-12).drop("place", "tie", "ahead", "whole")
+
+
+def _hit(query: Query):
+    """Relevance of a post whose terms are there."""
+    return contains_all(F.col("terms"), query.terms) & in_window(F.col("ts"), query.window)
 
 
 def grouped_points(posts: DataFrame, cells: DataFrame, query: Query, partition=GRID) -> DataFrame:

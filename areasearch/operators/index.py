@@ -76,10 +76,12 @@ def bucket_of(term) -> "F.Column":
 
 
 def write_index(index: Index, path: str, mode: str = "overwrite") -> None:
-    """Postings by term bucket, sorted by term and cell inside, so a lookup reads few row groups of one bucket."""
+    """Postings by term bucket, sorted by term and cell inside, so a lookup reads few row groups of one bucket; posts by
+    thirty days, sorted by segment and cell."""
     laid = index.postings.withColumn("tbucket", bucket_of(F.col("term")))
     laid.repartition("tbucket", "term").sortWithinPartitions("tbucket", "term", "cell", "seg").write.mode(mode).partitionBy("tbucket").parquet(f"{path}/postings")
-    index.posts.write.mode(mode).partitionBy("seg").parquet(f"{path}/posts")
+    months = index.posts.withColumn("month", F.floor(F.col("seg") / 30).cast("int"))
+    months.repartition("month").sortWithinPartitions("seg", "cell", "seq").write.mode(mode).partitionBy("month").parquet(f"{path}/posts")
     if mode == "append":
         refresh_stats(index.postings.sparkSession, path)
     else:
@@ -107,4 +109,4 @@ def refresh_stats(spark: SparkSession, path: str) -> None:
 def compact(spark: SparkSession, path: str, target: str) -> None:
     """The same lists in one sorted run per bucket, for an index that daily appends have cut into many files."""
     index = read_index(spark, path)
-    write_index(Index(index.postings.drop("tbucket"), index.cell_stats, index.term_stats, index.posts), target)
+    write_index(Index(index.postings.drop("tbucket"), index.cell_stats, index.term_stats, index.posts.drop("month")), target)

@@ -9,11 +9,15 @@ from pyspark.sql import functions as F
 from ..functions.scores import bt_of, log_p_value, rank_key, score
 
 
-def with_totals(counts: DataFrame, cell_stats: DataFrame) -> DataFrame:
-    """(cell, k, n, tot, total): counts and denominators without a trip to the driver; two one-row tables are joined in."""
-    tot = counts.agg(F.coalesce(F.sum("k"), F.lit(0)).alias("tot"))
-    total = cell_stats.agg(F.coalesce(F.sum("n_posts"), F.lit(0)).alias("total"))
-    return counts.join(cell_stats.select("cell", F.col("n_posts").alias("n")), "cell").crossJoin(F.broadcast(tot)).crossJoin(F.broadcast(total))
+def cells_of(counts: DataFrame, cell_stats: DataFrame) -> DataFrame:
+    """(cell, k, n) of all cells with posts from relevant counts (cell, k) and an index's statistics."""
+    return cell_stats.select("cell", F.col("n_posts").alias("n")).join(counts, "cell", "left").select("cell", F.coalesce("k", F.lit(0)).alias("k"), "n")
+
+
+def with_totals(cells: DataFrame) -> DataFrame:
+    """(cell, k, n, tot, total) of the cells with relevant posts; the sums run over all cells given, one row each."""
+    everything = Window.partitionBy()
+    return cells.withColumns({"tot": F.sum("k").over(everything), "total": F.sum("n").over(everything)}).where(F.col("k") > 0)
 
 
 def scored(totalled: DataFrame, measure: str) -> DataFrame:

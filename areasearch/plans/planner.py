@@ -7,9 +7,10 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 
 from ..model import Query
-from ..operators.areas import counts_by_scan, ranked_cells, search_areas
+from ..operators.areas import ranked_cells, scan_cells, search_areas
 from ..operators.index import Index
 from ..operators.partition import GRID
+from ..operators.ranking import cells_of
 from ..operators.retrieve import cell_counts_of, order_terms
 
 
@@ -30,7 +31,7 @@ def plan(query: Query, index: Index | None) -> Plan:
         return Plan("scan", "", query.terms)
     ordered = order_terms(index, query.terms) if query.terms else []
     if query.terms and not ordered:
-        return Plan("nothing", "", ())
+        return Plan("nothing", "", query.terms)
     return Plan("index", "skip", tuple(ordered))
 
 
@@ -38,9 +39,9 @@ def search(query: Query, posts: DataFrame | None = None, index: Index | None = N
     """Ranked cells (cell, k, n, score, running) by whichever way the plan takes."""
     own = plan(query, index)
     if own.path == "scan":
-        return ranked_cells(*counts_by_scan(posts, query, partition), query)
+        return ranked_cells(scan_cells(posts, query, partition), query)
     counts = cell_counts_of(index, query, own.intersect)
-    return ranked_cells(counts, index.cell_stats, query)
+    return ranked_cells(cells_of(counts, index.cell_stats), query)
 
 
 def search_both(query: Query, posts: DataFrame, index: Index | None = None, partition=GRID) -> DataFrame:

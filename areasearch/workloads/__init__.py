@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from . import methods
+from . import measures, methods
 from .registry import QUERIES, SQL
 
-__all__ = ["methods", "oracle_sql", "queries"]
+__all__ = ["measures", "methods", "oracle_sql", "queries"]
 
 
 def queries() -> dict:

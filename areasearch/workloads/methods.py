@@ -184,7 +184,7 @@ for _m in MEASURES:
 
     @query(f"score_{_m}", f"with {S.posts('E')}, {S.scored(_m, S.has('purchase'))} select cell, k, n, {_round} from s")
     def _(spark, d, measure=_m):
-        cells = R.scored(R.with_totals(*A.counts_by_scan(load_posts(spark, d, "E"), PURCHASE)), measure)
+        cells = R.scored(R.with_totals(A.scan_cells(load_posts(spark, d, "E"), PURCHASE)), measure)
         return cells.select("cell", "k", "n", F.round("score", 9).alias("score"))
 
     @query(
@@ -194,7 +194,7 @@ for _m in MEASURES:
     def _(spark, d, measure=_m):
         from pyspark.sql import Window
 
-        cells = R.scored(R.with_totals(*A.counts_by_scan(load_posts(spark, d, "E"), PURCHASE)), measure)
+        cells = R.scored(R.with_totals(A.scan_cells(load_posts(spark, d, "E"), PURCHASE)), measure)
         place = F.row_number().over(Window.orderBy(F.col("score").desc(), F.col("tie").desc(), "cell"))
         return cells.withColumn("rank", place).select("cell", F.round("score", 9).alias("score"), "rank")
 
@@ -205,12 +205,12 @@ for _m in ("lr", "bt"):
     def _(spark, d, measure=_m):
         """Denominators counted inside the window too."""
         q = Query(("purchase",), TimeWindow.weekdays(6), denominator="window")
-        return R.scored(R.with_totals(*A.counts_by_scan(load_posts(spark, d, "E"), q)), measure).select("cell", "k", "n", F.round("score", 9).alias("score"))
+        return R.scored(R.with_totals(A.scan_cells(load_posts(spark, d, "E"), q)), measure).select("cell", "k", "n", F.round("score", 9).alias("score"))
 
 
 @query("topk_cells", f"with {S.posts('E')}, {S.scored('hm', S.has('purchase'))} select cell, round(score, 9) as score from s order by s.score desc, cell limit 10")
 def _(spark, d):
-    cells = R.scored(R.with_totals(*A.counts_by_scan(load_posts(spark, d, "E"), PURCHASE)), "hm")
+    cells = R.scored(R.with_totals(A.scan_cells(load_posts(spark, d, "E"), PURCHASE)), "hm")
     return R.top_cells(cells, 10).select("cell", F.round("score", 9).alias("score"))
 
 
@@ -249,7 +249,7 @@ def _(spark, d):
 
 _KEPT = S.search("O", S.has("brand17"))
 query("noise_threshold", f"with {S.posts('O')}, {S.scored('hm', S.has('brand17'), least=5)} select cell, k from s")(
-    lambda s, d: R.drop_sparse(A.counts_by_scan(load_posts(s, d, "O"), BRAND)[0]).select("cell", "k")
+    lambda s, d: R.drop_sparse(A.scan_cells(load_posts(s, d, "O"), BRAND)).select("cell", "k")
 )
 query("score_mass", f"with {_KEPT} select cell, round(score, 9) as score, round(running, 9) as running from r")(
     lambda s, d: A.search_cells(load_posts(s, d, "O"), BRAND).select("cell", F.round("score", 9).alias("score"), F.round("running", 9).alias("running"))
@@ -365,7 +365,7 @@ _RED = f"with {S.posts('O')}, {S.scored('hm', S.has('red'), least=5)}, {_BEST}"
 
 def _red(spark, d):
     posts = load_posts(spark, d, "O")
-    cells = R.scored(R.with_totals(*A.counts_by_scan(posts, RED)), "hm")
+    cells = R.scored(R.with_totals(A.scan_cells(posts, RED)), "hm")
     return GRID.assign(V.relevant_posts(posts, RED)), R.top_cells(R.drop_sparse(cells), 2)
 
 
