@@ -12,6 +12,13 @@ from ..functions.time import minute_of_week
 from .partition import GRID
 
 BUCKETS = 16
+#: Schemas of the stored tables, so that a folder without files is an empty table.
+STORED = {
+    "postings": "term string, cell int, seg int, seqs array<int>, mows array<int>, n int, t_min int, t_max int, tbucket int",
+    "cell_stats": "cell int, n_posts long",
+    "term_stats": "term string, df long, n_cells long",
+    "posts": "post_id long, cell int, seg int, seq int, mow int, x int, y int, ts timestamp_ntz, month int",
+}
 
 
 @dataclass
@@ -71,7 +78,7 @@ def build_index(posts: DataFrame, partition=GRID) -> Index:
     return Index(postings, cells, stats_of(postings), numbered.select("post_id", "cell", "seg", "seq", "mow", "x", "y", "ts"))
 
 
-def bucket_of(term) -> "F.Column":
+def bucket_of(term):
     return F.pmod(F.xxhash64(term), F.lit(BUCKETS)).cast("int")
 
 
@@ -90,20 +97,24 @@ def write_index(index: Index, path: str, mode: str = "overwrite") -> None:
 
 
 def read_index(spark: SparkSession, path: str) -> Index:
-    return Index(*(spark.read.parquet(f"{path}/{t}") for t in ("postings", "cell_stats", "term_stats", "posts")))
+    return Index(*(stored(spark, path, t) for t in ("postings", "cell_stats", "term_stats", "posts")))
+
+
+def stored(spark: SparkSession, path: str, name: str) -> DataFrame:
+    return spark.read.schema(STORED[name]).parquet(f"{path}/{name}")
 
 
 def append_segment(spark: SparkSession, path: str, day_posts: DataFrame, partition=GRID) -> None:
     """Add the posts of new days. A day that is there already is left as it is, so a repeated batch changes nothing."""
-    there = spark.read.parquet(f"{path}/posts").select("seg").distinct()
+    there = stored(spark, path, "posts").select("seg").distinct()
     fresh = day_posts.withColumn("seg", segment(F.col("ts"))).join(there, "seg", "left_anti").drop("seg")
     write_index(build_index(fresh, partition), path, "append")
 
 
 def refresh_stats(spark: SparkSession, path: str) -> None:
     """Counts per cell and term anew from the stored lists; the old files are replaced in one step each."""
-    spark.read.parquet(f"{path}/posts").groupBy("cell").agg(F.count(F.lit(1)).alias("n_posts")).write.mode("overwrite").parquet(f"{path}/cell_stats")
-    stats_of(spark.read.parquet(f"{path}/postings")).write.mode("overwrite").parquet(f"{path}/term_stats")
+    stored(spark, path, "posts").groupBy("cell").agg(F.count(F.lit(1)).alias("n_posts")).write.mode("overwrite").parquet(f"{path}/cell_stats")
+    stats_of(stored(spark, path, "postings")).write.mode("overwrite").parquet(f"{path}/term_stats")
 
 
 def compact(spark: SparkSession, path: str, target: str) -> None:

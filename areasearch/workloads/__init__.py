@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from . import measures, methods
+from . import measures, methods, relational, streams
 from .registry import QUERIES, SQL
 
-__all__ = ["measures", "methods", "oracle_sql", "queries"]
+__all__ = ["measures", "methods", "relational", "streams", "oracle_sql", "queries"]
 
 
 def queries() -> dict:

@@ -88,11 +88,11 @@ def search(kind: str, hit: str, measure: str = "hm", least: int = 5, k: int = 50
 
 
 GOLD = """gold as (
-    select event_type as query_id, 0 as poly_id, 27000 + 60000 * i as x0, 237000 as y0, 33000 + 60000 * i as x1, 243000 as y1
+    select event_type as query_id, 0::int as poly_id, 27000 + 60000 * i as x0, 237000 as y0, 33000 + 60000 * i as x1, 243000 as y1
       from (values ('click', 0), ('error', 1), ('purchase', 2), ('signup', 3), ('view', 4)) as v(event_type, i)
-    union all select w, j, 45000 + 60000 * i, 60000 + 120000 * j, 51000 + 60000 * i, 66000 + 120000 * j
+    union all select w, j::int, 45000 + 60000 * i, 60000 + 120000 * j, 51000 + 60000 * i, 66000 + 120000 * j
       from (values ('the', 0), ('und', 1), ('les', 2), ('los', 3)) as v(w, i), range(2) as q(j)
-    union all select k || (h + f), 0, 20000 + 60000 * (h % 5), 20000 + 60000 * (h // 5), 38000 + 60000 * (h % 5), 38000 + 60000 * (h // 5)
+    union all select k || (h + f), 0::int, 20000 + 60000 * (h % 5), 20000 + 60000 * (h // 5), 38000 + 60000 * (h % 5), 38000 + 60000 * (h // 5)
       from (values ('nation', 0), ('brand', 1)) as v(k, f), range(25) as q(h))"""
 
 POI = """poi as (
