@@ -199,15 +199,24 @@ def _needed(ids: DataFrame) -> np.ndarray:
     return out.reshape(-1)
 
 
+def _facts(info: DataFrame, side: str, doc: str = "doc_id") -> DataFrame:
+    """Size, key and parity of each document with names that end in ``side``."""
+    return info.select(F.col("doc_id").alias(doc), *(F.col(c).alias(f"{c}_{side}") for c in ("n", "key", *_WORDS)))
+
+
+def _close(percent: int, one: str, two: str):
+    """Whether sizes and parities allow a link, and whether all is equal."""
+    total = F.col(f"n_{one}") + F.col(f"n_{two}")
+    least = F.expr(f"((n_{one} + n_{two}) * {percent} + {99 + percent}) div {100 + percent}")
+    apart = sum((F.bit_count(F.col(f"{w}_{one}").bitwiseXOR(F.col(f"{w}_{two}"))) for w in _WORDS), F.lit(0))
+    near = (F.least(f"n_{one}", f"n_{two}") >= least) & (apart <= total - 2 * least)
+    return near, (F.col(f"key_{one}") == F.col(f"key_{two}")) & (F.col(f"n_{one}") == F.col(f"n_{two}")) & (apart == 0)
+
+
 def linked(pairs: DataFrame, info: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
     """The pairs (a, b) that are linked: by size and parity if those refuse, by key if all is equal, else on the texts."""
-    left = info.select(F.col("doc_id").alias("a"), F.col("n").alias("n_a"), F.col("key").alias("key_a"), *(F.col(w).alias(f"{w}_a") for w in _WORDS))
-    right = info.select(F.col("doc_id").alias("b"), F.col("n").alias("n_b"), F.col("key").alias("key_b"), *(F.col(w).alias(f"{w}_b") for w in _WORDS))
-    total = F.col("n_a") + F.col("n_b")
-    least = F.ceil((total * percent) / (100 + percent) - 1e-9)
-    apart = sum((F.bit_count(F.col(f"{w}_a").bitwiseXOR(F.col(f"{w}_b"))) for w in _WORDS), F.lit(0))
-    near = (F.least("n_a", "n_b") >= least) & (apart <= total - 2 * least)
-    same = (F.col("key_a") == F.col("key_b")) & (F.col("n_a") == F.col("n_b")) & (apart == 0)
+    left, right = _facts(info, "a", "a"), _facts(info, "b", "b")
+    near, same = _close(percent, "a", "b")
     hopeful = cut(pairs.join(left, "a").join(right, "b").where(near).select("a", "b", same.alias("same")), "hopeful")
     open_pairs = hopeful.where("not same").select("a", "b")
     sure = hopeful.where("same").select("a", "b")
@@ -240,16 +249,25 @@ def linked(pairs: DataFrame, info: DataFrame, docs: DataFrame, k: int, percent:
     return sure.unionByName(both.mapInArrow(compare, "a long, b long"))
 
 
-def _cross(live: DataFrame, roots: DataFrame) -> DataFrame:
-    """Pairs of a probing and an indexed row of one bucket that are in different components, each pair once."""
+def _cross(live: DataFrame, roots: DataFrame, info: DataFrame, percent: int) -> DataFrame:
+    """Pairs of a probing and an indexed row of one bucket that are in different components, each pair once.
+
+    Sizes and parities are part of the join's condition, so a bucket of many sets that are alike but not linked lists
+    next to nothing.
+    """
     label = roots.toDF("doc_id", "component")
     rows = live.select("sig", "doc_id", "role").join(label, "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     ends = rows.groupBy("sig").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("sig")
     mixed = cut(rows.join(ends, "sig", "left_semi"), "mixed")
-    probing = mixed.where(F.col("role").bitwiseAND(F.lit(PROBING)) > 0).select("sig", F.col("doc_id").alias("p"), F.col("component").alias("pc"))
-    indexed = mixed.where(F.col("role").bitwiseAND(F.lit(INDEXED)) > 0).select("sig", F.col("doc_id").alias("i"), F.col("component").alias("ic"))
-    pairs = probing.join(indexed, "sig").where("pc <> ic")
-    return pairs.select(F.least("p", "i").alias("a"), F.greatest("p", "i").alias("b")).distinct()
+
+    def side(role: int, name: str) -> DataFrame:
+        own = mixed.where(F.col("role").bitwiseAND(F.lit(role)) > 0).select("sig", F.col("doc_id").alias(name), F.col("component").alias(f"component_{name}"))
+        return own.join(_facts(info, name, name), name)
+
+    one, two = side(PROBING, "p"), side(INDEXED, "i").withColumnRenamed("sig", "sig_i")
+    near, _ = _close(percent, "p", "i")
+    met = one.join(two, (F.col("sig") == F.col("sig_i")) & (F.col("component_p") != F.col("component_i")) & near)
+    return met.select(F.least("p", "i").alias("a"), F.greatest("p", "i").alias("b")).distinct()
 
 
 def near_duplicates(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
@@ -270,7 +288,7 @@ def near_duplicates(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
     facts = info.where("n > 0").dropDuplicates(["doc_id"])
     first = cut(linked(stars, facts, slim, k, percent).unionByName(copies), "links")
     roots = components(first)
-    second = cut(linked(_cross(live, roots), facts, slim, k, percent), "links")
+    second = cut(linked(_cross(live, roots, facts, percent), facts, slim, k, percent), "links")
     if not second.isEmpty():
         roots = components(first.unionByName(second))
     return info.select("doc_id", F.col("n").alias("n_shingles")).join(roots.toDF("doc_id", "component"), "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"))
