@@ -156,7 +156,7 @@ def fitted(rows: DataFrame, queries: DataFrame, k: int) -> Tables:
     at = dict(zip(ids.tolist(), vectors))
     a, b = np.array([at[r.query_id] for r in true]), np.array([place[r.vec_id] for r in true])
     gap = np.floor(tables.spots(b)) - tables.spots(a)
-    tables.radius = float(np.quantile((np.maximum(np.maximum(gap, -1.0 - gap), 0) ** 2).sum(axis=2).min(axis=0), AIM)) * (1 + 1e-5) + 1e-9
+    tables.radius = float(np.quantile((np.maximum(np.maximum(gap, -1.0 - gap), 0) ** 2).sum(axis=2).min(axis=0), AIM, method="higher")) * (1 + 1e-5) + 1e-9
     return tables
 
 
@@ -174,23 +174,28 @@ def nearest(vectors: DataFrame, queries: DataFrame, k: int = 10, tables: Tables
     for r in asked.toLocalIterator():
         block.append(r)
         if len(block) == QUERY_BLOCK:
-            parts.append(_block(rows, block, tables, k))
+            parts.append(_block(rows, block, tables, k, total))
             block = []
     if block or not parts:
-        parts.append(_block(rows, block, tables, k))
+        parts.append(_block(rows, block, tables, k, total))
     found = parts[0]
-    if len(parts) > 1:
-        parts = [cut(p, "found") for p in parts]
-        found = parts[0]
-        for p in parts[1:]:
-            found = found.unionByName(p)
+    for p in parts[1:]:
+        found = found.unionByName(p)
     return found.select("query_id", "rank", "vec_id", "score")
 
 
-def _block(rows: DataFrame, block: list, tables: Tables, k: int) -> DataFrame:
-    ids = np.array([r.vec_id for r in block], dtype=np.int64)
+def _block(rows: DataFrame, block: list, tables: Tables, k: int, total: int) -> DataFrame:
+    """The answers of one block of queries, written. Queries that found fewer rows than there are look at all of them."""
     dim = len(block[0].vector) if block else 0
-    return _top(scan(rows, ids, np.array([r.vector for r in block], dtype=np.float64).reshape(len(block), dim), tables, k), k)
+    ids = np.array([r.vec_id for r in block], dtype=np.int64)
+    vectors = np.array([r.vector for r in block], dtype=np.float64).reshape(len(block), dim)
+    found = cut(_top(scan(rows, ids, vectors, tables, k), k), "found")
+    full = {r.query_id for r in found.groupBy("query_id").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min(k, total - 1)).collect()}
+    short = np.array([i not in full for i in ids.tolist()], dtype=bool)
+    if not short.any():
+        return found
+    rest = _top(scan(rows, ids[short], vectors[short], Tables(tables.project, tables.offset, np.inf), k), k)
+    return found.where(F.col("query_id").isin(sorted(full))).unionByName(rest) if full else rest
 
 
 def op7_neighbours(spark, sf_dir: str) -> DataFrame:
