@@ -95,8 +95,11 @@ def drop_small(areas: DataFrame, min_area: float) -> DataFrame:
 
 
 def score_areas(areas: DataFrame, posts: DataFrame, cells: DataFrame, query: Query, partition=GRID) -> DataFrame:
-    near = F.broadcast(areas.select("area_id", "ring", "group_id").join(merge_cells(cells, query.neighbours, partition.columns), "group_id").select("area_id", "ring", "cell"))
-    inside = partition.assign(posts).join(near, "cell").where(point_in_convex(F.col("ring"), F.col("x"), F.col("y")))
+    axis = lambda a: F.transform("ring", lambda p: p[a])
+    boxed = areas.select("area_id", "ring", "group_id", *(f(axis(a)).alias(f"{n}_{a}") for a in ("x", "y") for n, f in (("low", F.array_min), ("high", F.array_max))))
+    near = F.broadcast(boxed.join(merge_cells(cells, query.neighbours, partition.columns), "group_id").drop("group_id"))
+    in_box = F.col("x").between(F.col("low_x"), F.col("high_x")) & F.col("y").between(F.col("low_y"), F.col("high_y"))
+    inside = partition.assign(posts).join(near, "cell").where(in_box).where(point_in_convex(F.col("ring"), F.col("x"), F.col("y")))
     hit = relevant_posts(posts.select("post_id", "content", "ts", "x", "y"), query).select("post_id", F.lit(1).alias("hit"))
     counted = inside.select("area_id", "post_id").join(hit, "post_id", "left").groupBy("area_id").agg(F.count("hit").alias("k"), F.count(F.lit(1)).alias("n"))
     totals = relevant_posts(posts, query).agg(F.count(F.lit(1)).alias("tot")).crossJoin(posts.agg(F.count(F.lit(1)).alias("total")))
