@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import SPACE, documents, fresh, partitions, text_or_empty
+from .common import SPACE, cut, documents, fresh, partitions, text_or_empty
 
 
 def _keyed(docs: DataFrame, salts: int) -> DataFrame:
@@ -45,6 +45,16 @@ def winners(docs: DataFrame, salts: int) -> DataFrame:
     )
 
 
+def _judged(docs: DataFrame, best: DataFrame, salts: int) -> DataFrame:
+    """doc_id, keep_id, group_size, kept and digest of each row, from the winners."""
+    spread = best.withColumn("salt", F.explode("salts")).drop("salts")
+    slim = _keyed(docs.select("doc_id", "text"), salts).select("doc_id", "digest", "second", "chars", "salt")
+    same_row = Window.partitionBy("digest", "second", "salt", "doc_id", "chars").orderBy(F.lit(1))
+    is_best = F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("chars") == F.col("keep_chars"))
+    joined = slim.join(spread, ["digest", "second", "salt"]).withColumn("copy", F.row_number().over(same_row))
+    return joined.select("doc_id", "keep_id", "group_size", (is_best & (F.col("copy") == 1)).alias("kept"), "digest")
+
+
 def exact_groups(docs: DataFrame, salts: int | None = None) -> DataFrame:
     """Per row of ``docs``: doc_id, keep_id, group_size, kept, text_sha256.
 
@@ -52,29 +62,34 @@ def exact_groups(docs: DataFrame, salts: int | None = None) -> DataFrame:
     shuffle partitions.
     """
     salts = salts or max(8, partitions(docs.sparkSession))
-    best = winners(docs, salts).withColumn("salt", F.explode("salts")).drop("salts")
-    slim = _keyed(docs.select("doc_id", "text"), salts).select("doc_id", "digest", "second", "chars", "salt")
-    same_row = Window.partitionBy("digest", "second", "salt", "doc_id", "chars").orderBy(F.lit(1))
-    joined = slim.join(best, ["digest", "second", "salt"])
-    is_best = F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("chars") == F.col("keep_chars"))
-    return joined.withColumn("copy", F.row_number().over(same_row)).select(
-        "doc_id", "keep_id", "group_size", (is_best & (F.col("copy") == 1)).alias("kept"), F.col("digest").alias("text_sha256")
-    )
+    return _judged(docs, winners(docs, salts), salts).withColumnRenamed("digest", "text_sha256")
+
+
+#: Bits of the map of hashed ids of dropped rows, 64 in a row: a broadcast of fixed size.
+MAP_BITS = 1 << 24
 
 
 def keep_distinct(docs: DataFrame, salts: int | None = None) -> DataFrame:
-    """The rows of ``docs`` that stay, all columns."""
+    """The rows of ``docs`` that stay, all columns.
+
+    Rows whose id is not in the bit map of dropped ids stay where they are; only the others are matched with the winners.
+    """
     salts = salts or max(8, partitions(docs.sparkSession))
-    digest, second, chars, salt, copy = fresh(docs, "digest", "second", "chars", "salt", "copy")
+    digest, second, copy, at, mask, part = fresh(docs, "digest", "second", "copy", "at", "mask", "part")
+    best = cut(winners(docs, salts), "winners")
+    spot = F.pmod(F.xxhash64("doc_id"), F.lit(MAP_BITS))
+    bit = lambda c: F.call_function("shiftleft", F.lit(1).cast("long"), (c % 64).cast("int"))
+    gone = _judged(docs, best, salts).where("not kept").select(spot.alias("spot"))
+    masks = cut(gone.groupBy(F.floor(F.col("spot") / 64).cast("long").alias(part)).agg(F.bit_or(bit(F.col("spot"))).alias(mask)), "masks")
+    marked = docs.withColumn(at, spot).withColumn(part, F.floor(F.col(at) / 64).cast("long")).join(F.broadcast(masks), part, "left")
+    suspect = F.coalesce(F.col(mask).bitwiseAND(bit(F.col(at))) != 0, F.lit(False))
     norm = F.regexp_replace(text_or_empty(), f"{SPACE}+", "")
-    best = winners(docs, salts).select(
-        F.col("digest").alias(digest), F.col("second").alias(second), F.col("keep_id").alias("__keep_id_of_text"), F.col("keep_chars").alias(chars)
-    )
-    keyed = docs.withColumns({digest: F.sha2(norm, 256), second: F.xxhash64(norm)})
-    same = (keyed[digest] == best[digest]) & (keyed[second] == best[second]) & keyed["doc_id"].eqNullSafe(best["__keep_id_of_text"]) & (F.length(text_or_empty()) == best[chars])
-    held = keyed.join(best, same, "left_semi")
+    keyed = marked.where(suspect).select(*docs.columns).withColumns({digest: F.sha2(norm, 256), second: F.xxhash64(norm)})
+    first = best.select(F.col("digest").alias("__d"), F.col("second").alias("__s"), F.col("keep_id").alias("__k"), F.col("keep_chars").alias("__c"))
+    same = (F.col(digest) == F.col("__d")) & (F.col(second) == F.col("__s")) & F.col("doc_id").eqNullSafe(F.col("__k")) & (F.length(text_or_empty()) == F.col("__c"))
     one = Window.partitionBy("doc_id", digest, second).orderBy(F.lit(1))
-    return held.withColumn(copy, F.row_number().over(one)).where(F.col(copy) == 1).drop(digest, second, copy)
+    held = keyed.join(first, same, "left_semi").withColumn(copy, F.row_number().over(one)).where(F.col(copy) == 1)
+    return marked.where(~suspect).select(*docs.columns).unionByName(held.select(*docs.columns))
 
 
 def op9_exact_dedup(spark, sf_dir: str) -> DataFrame:
