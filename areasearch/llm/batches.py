@@ -8,7 +8,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-PIECE = 1 << 20
+PIECE = 1 << 18
 
 
 def slices(batches, column: str = "text", limit: int = PIECE) -> Iterator[pa.RecordBatch]:

@@ -23,6 +23,17 @@ def shared_dir(spark: SparkSession) -> str:
     return named.rstrip("/")
 
 
+#: Rows of an Arrow batch between the engine and its Python workers, where whole texts are sent.
+BATCH_ROWS = 500
+
+
+def lean_batches(spark: SparkSession) -> None:
+    """From now on few rows to an Arrow batch: texts in transit, which live outside the heap, stay small."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= BATCH_ROWS:
+        spark.conf.set(key, str(BATCH_ROWS))
+
+
 def cut(df: DataFrame, label: str) -> DataFrame:
     """Write ``df`` once as Parquet in the shared folder and read it again.
 
@@ -31,6 +42,7 @@ def cut(df: DataFrame, label: str) -> DataFrame:
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+    lean_batches(spark)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 

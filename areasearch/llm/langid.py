@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .batches import scrambled, slices
-from .common import documents
+from .common import documents, fresh, lean_batches
 
 #: Fitting bounds: so many labelled texts per language, of at most so many characters each.
 SAMPLE_TEXTS = 300
@@ -18,7 +18,7 @@ SAMPLE_CHARS = 20_000
 SIZES = (3, 4)
 SLOT_BITS = 20
 PROBES = 3
-LONGEST = 1 << 20
+LONGEST = 1 << 18
 
 _LETTERS: list[np.ndarray] = []
 
@@ -147,6 +147,7 @@ def fit(docs: DataFrame, texts_per_language: int = SAMPLE_TEXTS) -> LanguageFilt
 
 def identify(docs: DataFrame, model: LanguageFilter, pred: str = "lang_pred", score: str = "score") -> DataFrame:
     """``docs`` with predicted language and score added; only the text is looked at."""
+    lean_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model)  # of the size of the slots, whatever the data
     schema = docs.select("*", F.lit("").alias(pred), F.lit(0.0).alias(score)).schema
 
@@ -161,8 +162,6 @@ def identify(docs: DataFrame, model: LanguageFilter, pred: str = "lang_pred", sc
 
 def accepted(docs: DataFrame, model: LanguageFilter, least_score: float = 0.0) -> DataFrame:
     """Rows whose language is known; the columns stay as they are. A null text or one without letters is rejected."""
-    from .common import fresh
-
     pred, score = fresh(docs, "lang_pred", "score")
     return identify(docs, model, pred, score).where((F.col(pred) != "und") & (F.col(score) >= least_score)).drop(pred, score)
 
