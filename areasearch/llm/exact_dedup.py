@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import SPACE, cut, documents, fresh, partitions, text_or_empty
+from .common import SPACE, cut, documents, fresh, id_map, marked_by, partitions, text_or_empty
 
 
 def _keyed(docs: DataFrame, salts: int) -> DataFrame:
@@ -65,31 +65,22 @@ def exact_groups(docs: DataFrame, salts: int | None = None) -> DataFrame:
     return _judged(docs, winners(docs, salts), salts).withColumnRenamed("digest", "text_sha256")
 
 
-#: Bits of the map of hashed ids of dropped rows, 64 in a row: a broadcast of fixed size.
-MAP_BITS = 1 << 24
-
-
 def keep_distinct(docs: DataFrame, salts: int | None = None) -> DataFrame:
     """The rows of ``docs`` that stay, all columns.
 
     Rows whose id is not in the bit map of dropped ids stay where they are; only the others are matched with the winners.
     """
     salts = salts or max(8, partitions(docs.sparkSession))
-    digest, second, copy, at, mask, part = fresh(docs, "digest", "second", "copy", "at", "mask", "part")
+    digest, second, copy, suspect = fresh(docs, "digest", "second", "copy", "suspect")
     best = cut(winners(docs, salts), "winners")
-    spot = F.pmod(F.xxhash64("doc_id"), F.lit(MAP_BITS))
-    bit = lambda c: F.call_function("shiftleft", F.lit(1).cast("long"), (c % 64).cast("int"))
-    gone = _judged(docs, best, salts).where("not kept").select(spot.alias("spot"))
-    masks = cut(gone.groupBy(F.floor(F.col("spot") / 64).cast("long").alias(part)).agg(F.bit_or(bit(F.col("spot"))).alias(mask)), "masks")
-    marked = docs.withColumn(at, spot).withColumn(part, F.floor(F.col(at) / 64).cast("long")).join(F.broadcast(masks), part, "left")
-    suspect = F.coalesce(F.col(mask).bitwiseAND(bit(F.col(at))) != 0, F.lit(False))
+    marked = marked_by(docs, id_map(_judged(docs, best, salts).where("not kept")), suspect)
     norm = F.regexp_replace(text_or_empty(), f"{SPACE}+", "")
-    keyed = marked.where(suspect).select(*docs.columns).withColumns({digest: F.sha2(norm, 256), second: F.xxhash64(norm)})
+    keyed = marked.where(F.col(suspect)).select(*docs.columns).withColumns({digest: F.sha2(norm, 256), second: F.xxhash64(norm)})
     first = best.select(F.col("digest").alias("__d"), F.col("second").alias("__s"), F.col("keep_id").alias("__k"), F.col("keep_chars").alias("__c"))
     same = (F.col(digest) == F.col("__d")) & (F.col(second) == F.col("__s")) & F.col("doc_id").eqNullSafe(F.col("__k")) & (F.length(text_or_empty()) == F.col("__c"))
     one = Window.partitionBy("doc_id", digest, second).orderBy(F.lit(1))
     held = keyed.join(first, same, "left_semi").withColumn(copy, F.row_number().over(one)).where(F.col(copy) == 1)
-    return marked.where(~suspect).select(*docs.columns).unionByName(held.select(*docs.columns))
+    return marked.where(~F.col(suspect)).select(*docs.columns).unionByName(held.select(*docs.columns))
 
 
 def op9_exact_dedup(spark, sf_dir: str) -> DataFrame:

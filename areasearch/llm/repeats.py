@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .batches import BASE, _INVERSE, _powers, grams, scrambled, slices, texts_of, words_of
-from .common import cut, documents
+from .common import cut, documents, id_map, marked_by
 
 SPAN = 50
 SLIDE = 14
@@ -72,7 +72,8 @@ def _shared_by_documents(rows: DataFrame, key: str) -> DataFrame:
 def windows(docs: DataFrame, matched: DataFrame, span: int = SPAN, slide: int = SLIDE) -> DataFrame:
     """(window, doc_id, start): hash of each ``span`` words that begin up to ``slide`` - 1 words before a matched suffix."""
     spots = matched.groupBy("doc_id").agg(F.array_sort(F.collect_list("at")).alias("spots"))
-    joined = docs.join(spots, "doc_id").select("doc_id", "text", "spots")
+    likely = marked_by(docs, id_map(matched), "likely").where("likely").drop("likely")  # other texts are not shuffled
+    joined = likely.join(spots, "doc_id").select("doc_id", "text", "spots")
 
     def run(batches):
         for batch in slices(batches):
