@@ -16,10 +16,13 @@ import numpy as np
 MAGIC = b"TKM1"
 BLOCK = 4096
 LANES = 2048
-_ONE_BITS, _TWO_BITS = 12, 13
+_ONE_BITS, _TWO_BITS = 10, 11
 _CLASSES = 18
 _FULL = 1 << 15
 _U = np.uint64
+#: An interval is cut into 2**31 units: 2**16 for predictions and classes, each of 2**15 for the ids of a class.
+_TOTAL, _FINE = _U(31), 15
+_SHORT = _U(1 << 32)
 
 
 def _pulls() -> np.ndarray:
@@ -29,17 +32,20 @@ def _pulls() -> np.ndarray:
 
 
 _PULLS = _pulls()
+_STEPS = np.arange(_CLASSES + 1)
 
 
 class _Model:
-    """Predictions and shares of ``lanes`` blocks, updated alike by both directions."""
+    """Predictions and shares of ``lanes`` blocks, updated alike by both directions.
+
+    A table entry is eight times the predicted id plus how sure it is (0 to 7).
+    """
 
     def __init__(self, lanes: int) -> None:
         self.row = np.arange(lanes, dtype=np.int64)
+        self.row_one, self.row_two, self.row_sure = self.row << _ONE_BITS, self.row << _TWO_BITS, self.row << 3
         self.one = np.zeros(lanes << _ONE_BITS, dtype=np.int32)
         self.two = np.zeros(lanes << _TWO_BITS, dtype=np.int32)
-        self.one_sure = np.zeros(lanes << _ONE_BITS, dtype=np.int8)
-        self.two_sure = np.zeros(lanes << _TWO_BITS, dtype=np.int8)
         self.chance_one = np.tile((np.arange(8) * 5000 + 1500).astype(np.int32), lanes)
         self.chance_two = np.tile((np.arange(8) * 6000 + 3000).astype(np.int32), lanes)
         self.shares = np.tile((np.arange(_CLASSES + 1) * _FULL // _CLASSES).astype(np.int32), (lanes, 1))
@@ -49,16 +55,20 @@ class _Model:
     def narrow(self, lanes: int) -> None:
         """Only the first ``lanes`` blocks go on."""
         if lanes < len(self.row):
-            self.row, self.last, self.before, self.shares = self.row[:lanes], self.last[:lanes], self.before[:lanes], self.shares[:lanes]
+            for name in ("row", "row_one", "row_two", "row_sure", "last", "before", "shares"):
+                setattr(self, name, getattr(self, name)[:lanes])
 
     def predict(self) -> None:
-        self.at_one = (self.row << _ONE_BITS) + (self.last * 0x9E3779B1 >> 14 & (1 << _ONE_BITS) - 1)
-        self.at_two = (self.row << _TWO_BITS) + ((self.before * 0x85EBCA6B ^ self.last * 0x9E3779B1) >> 13 & (1 << _TWO_BITS) - 1)
-        self.id_one, self.id_two = self.one[self.at_one], self.two[self.at_two]
-        self.sure_one, self.sure_two = self.one_sure[self.at_one], self.two_sure[self.at_two]
-        self.in_one, self.in_two = (self.row << 3) + self.sure_one, (self.row << 3) + self.sure_two
-        self.mass_two = self.chance_two[self.in_two].astype(np.int64)
-        self.mass_one = (65536 - self.mass_two) * self.chance_one[self.in_one] >> 16
+        mixed = self.last * 0x9E3779B1
+        self.at_one = (mixed >> 14 & (1 << _ONE_BITS) - 1) + self.row_one
+        self.at_two = ((self.before * 0x85EBCA6B ^ mixed) >> 13 & (1 << _TWO_BITS) - 1) + self.row_two
+        one, two = self.one.take(self.at_one), self.two.take(self.at_two)
+        self.id_one, self.id_two = one >> 3, two >> 3
+        self.sure_one, self.sure_two = one & 7, two & 7
+        self.in_one, self.in_two = self.row_sure + self.sure_one, self.row_sure + self.sure_two
+        self.now_one, self.now_two = self.chance_one.take(self.in_one), self.chance_two.take(self.in_two)
+        self.mass_two = self.now_two.astype(np.int64)
+        self.mass_one = (65536 - self.mass_two) * self.now_one >> 16
         self.known = self.mass_one + self.mass_two
         self.rest = 65536 - self.known
 
@@ -66,20 +76,24 @@ class _Model:
         """Where class ``k`` begins in each of ``lanes``; every class has one unit at least."""
         return self.known[lanes] + k + ((self.rest[lanes] - _CLASSES) * self.shares[lanes, k] >> 15)
 
-    def update(self, ids: np.ndarray, hit_one: np.ndarray, hit_two: np.ndarray, classes: np.ndarray) -> None:
-        for table, sure, at, was, hit, chance, slot in (
-            (self.one, self.one_sure, self.at_one, self.sure_one, hit_one, self.chance_one, self.in_one),
-            (self.two, self.two_sure, self.at_two, self.sure_two, hit_two, self.chance_two, self.in_two),
+    def edges(self, lanes: np.ndarray) -> np.ndarray:
+        """Where every class begins, and the end, one row per lane."""
+        return ((self.rest[lanes] - _CLASSES)[:, None] * self.shares[lanes] >> 15) + (self.known[lanes][:, None] + _STEPS)
+
+    def update(self, ids: np.ndarray, hit_one: np.ndarray, hit_two: np.ndarray, classes: np.ndarray, gone: np.ndarray) -> None:
+        new = ids.astype(np.int32)
+        for table, at, guess, sure, hit, chance, slot, now in (
+            (self.one, self.at_one, self.id_one, self.sure_one, hit_one, self.chance_one, self.in_one, self.now_one),
+            (self.two, self.at_two, self.id_two, self.sure_two, hit_two, self.chance_two, self.in_two, self.now_two),
         ):
-            table[at] = np.where(hit | (was > 1), table[at], ids)
-            sure[at] = np.where(hit, np.minimum(was + 1, 7), was >> 1)
-            c = chance[slot]
-            chance[slot] = c + (np.where(hit, 63000, 300) - c >> 4)
-        missed = np.flatnonzero(~(hit_one | hit_two))
-        if len(missed):
-            now = self.shares[missed]
-            self.shares[missed] = now + (_PULLS[classes[missed]] - now >> 5)
-        self.before, self.last = self.last, ids.astype(np.int64)
+            # a miss halves the sureness, and an unsure guess gives way; a hit adds one
+            guess = np.where(sure > 1, guess, new)
+            table[at] = (guess << 3) + np.where(hit, np.minimum(sure + 1, 7), sure >> 1)
+            chance[slot] = now + ((hit * np.int32(62700) + np.int32(300)) - now >> 4)
+        if len(gone):
+            now = self.shares[gone]
+            self.shares[gone] = now + (_PULLS[classes] - now >> 5)
+        self.before, self.last = self.last, ids
 
 
 def _classes(ids: np.ndarray) -> np.ndarray:
@@ -105,7 +119,7 @@ def _encode(blocks: list[np.ndarray]) -> list[bytes]:
     ids = np.zeros((steps, lanes), dtype=np.int64)
     for i, b in enumerate(blocks):
         ids[: len(b), i] = b
-    width = steps * 2 + 8
+    width = steps * 2 + 16
     words = np.zeros(lanes * width, dtype=np.int64)
     model = _Model(lanes)
     put = np.arange(lanes, dtype=np.int64) * width + 1
@@ -118,27 +132,21 @@ def _encode(blocks: list[np.ndarray]) -> list[bytes]:
         model.predict()
         hit_two = x == model.id_two
         hit_one = x == model.id_one
-        classes = _classes(x)
-        miss = ~(hit_one | hit_two)
-        base = np.where(hit_two, 0, model.mass_two)
-        size = model.mass_two * hit_two + model.mass_one * hit_one
-        extra = np.zeros(n, dtype=np.int64)
-        gone = np.flatnonzero(miss)
+        base = np.where(hit_two, 0, model.mass_two) << _FINE
+        size = (model.mass_two * hit_two + model.mass_one * hit_one) << _FINE
+        gone = np.flatnonzero(size == 0)
+        classes = _classes(x[gone])
         if len(gone):
-            k = classes[gone]
-            first = model.edge(gone, k)
-            base[gone] = first
-            size[gone] = model.edge(gone, k + 1) - first
-            extra[gone] = np.maximum(k - 1, 0)
-        unit = own_span >> _U(16)
+            first = model.edge(gone, classes)
+            extra = np.maximum(classes - 1, 0)
+            part = (model.edge(gone, classes + 1) - first << _FINE) >> extra
+            size[gone] = part
+            base[gone] = (first << _FINE) + part * (x[gone] & (1 << extra) - 1)
+        unit = own_span >> _TOTAL
         own_low += unit * base.astype(_U)
-        own_span[:] = unit * size.astype(_U)
-        _flush(words, own_put, own_low, own_span)
-        bits = extra.astype(_U)
-        own_span >>= bits
-        own_low += own_span * np.where(extra > 0, x & (1 << extra) - 1, 0).astype(_U)
+        np.multiply(unit, size.astype(_U), out=own_span)
         _flush(words, own_put, own_low, own_span)
-        model.update(x, hit_one, hit_two, classes)
+        model.update(x, hit_one, hit_two, classes, gone)
     for _ in range(3):
         carry = low >> _U(48)
         words[put - 1] += carry.astype(np.int64)
@@ -155,17 +163,19 @@ def _encode(blocks: list[np.ndarray]) -> list[bytes]:
 
 
 def _flush(words: np.ndarray, put: np.ndarray, low: np.ndarray, span: np.ndarray) -> None:
-    """Hand a carry to the word before, and move out 16 bits where the span has become short."""
-    carry = low >> _U(48)
-    if carry.any():
-        words[put - 1] += carry.astype(np.int64)
-        low &= _U((1 << 48) - 1)
-    short = np.flatnonzero(span < _U(1 << 32))
-    if len(short):
-        words[put[short]] = (low[short] >> _U(32)).astype(np.int64)
-        low[short] = (low[short] & _U(0xFFFFFFFF)) << _U(16)
+    """Hand a carry to the word before, and move out 16 bits at a time where the span has become short."""
+    carry = np.flatnonzero(low >> _U(48))
+    if len(carry):
+        words[put[carry] - 1] += 1
+        low[carry] &= _U((1 << 48) - 1)
+    short = np.flatnonzero(span < _SHORT)
+    while len(short):
+        own = low[short]
+        words[put[short]] = (own >> _U(32)).astype(np.int64)
+        low[short] = (own & _U(0xFFFFFFFF)) << _U(16)
         span[short] <<= _U(16)
         put[short] += 1
+        short = short[span[short] < _SHORT]
 
 
 def decode_blocks(coded: list[bytes], lengths: list[int]) -> list[np.ndarray]:
@@ -180,7 +190,7 @@ def decode_blocks(coded: list[bytes], lengths: list[int]) -> list[np.ndarray]:
 
 def _decode(coded: list[bytes], lengths: np.ndarray) -> list[np.ndarray]:
     lanes, steps = len(coded), int(lengths[0]) if len(coded) else 0
-    width = max(map(len, coded), default=0) // 2 + 8
+    width = max(map(len, coded), default=0) // 2 + 16
     words = np.zeros((lanes, width), dtype=_U)
     for i, c in enumerate(coded):
         words[i, : len(c) // 2] = np.frombuffer(c, dtype="<u2")
@@ -195,47 +205,42 @@ def _decode(coded: list[bytes], lengths: np.ndarray) -> list[np.ndarray]:
         model.narrow(n)
         own_value, own_span, own_take = value[:n], span[:n], take[:n]
         model.predict()
-        unit = own_span >> _U(16)
-        at = np.minimum(own_value // unit, _U(65535)).astype(np.int64)
+        unit = own_span >> _TOTAL
+        fine = np.minimum(own_value // unit, _U((1 << 31) - 1)).astype(np.int64)
+        at = fine >> _FINE
         same = model.id_one == model.id_two
         by_two = (at < model.mass_two) | (same & (at < model.known))
-        by_one = (at < model.known) & ~by_two
         x = np.where(by_two, model.id_two, model.id_one).astype(np.int64)
-        base = np.where(by_one, model.mass_two, 0)
-        size = np.where(by_two, model.mass_two + model.mass_one * same, model.mass_one)
-        classes = np.zeros(n, dtype=np.int64)
-        extra = np.zeros(n, dtype=np.int64)
+        base = np.where(by_two, 0, model.mass_two) << _FINE
+        size = np.where(by_two, model.mass_two + model.mass_one * same, model.mass_one) << _FINE
         gone = np.flatnonzero(at >= model.known)
+        classes = gone
         if len(gone):
-            edges = model.edge(gone[:, None], np.arange(_CLASSES + 1)[None])
-            k = (edges <= at[gone, None]).sum(axis=1) - 1
-            classes[gone] = k
+            edges = model.edges(gone)
+            classes = (edges <= at[gone, None]).sum(axis=1) - 1
             lane = np.arange(len(gone))
-            base[gone] = edges[lane, k]
-            size[gone] = edges[lane, k + 1] - edges[lane, k]
-            extra[gone] = np.maximum(k - 1, 0)
+            first = edges[lane, classes]
+            extra = np.maximum(classes - 1, 0)
+            part = (edges[lane, classes + 1] - first << _FINE) >> extra
+            low = np.minimum((fine[gone] - (first << _FINE)) // part, (1 << extra) - 1)
+            size[gone] = part
+            base[gone] = (first << _FINE) + part * low
+            x[gone] = np.where(classes > 0, (1 << extra) + low, 0)
         own_value -= unit * base.astype(_U)
-        own_span[:] = unit * size.astype(_U)
-        _refill(words, own_take, own_value, own_span)
-        own_span >>= extra.astype(_U)
-        low = own_value // own_span
-        low[extra == 0] = 0
-        own_value -= low * own_span
-        if len(gone):
-            k = classes[gone]
-            x[gone] = np.where(k > 0, (np.int64(1) << np.maximum(k - 1, 0)) + low[gone].astype(np.int64), 0)
+        np.multiply(unit, size.astype(_U), out=own_span)
         _refill(words, own_take, own_value, own_span)
         ids[step, :n] = x
-        model.update(x, x == model.id_one, x == model.id_two, classes)
+        model.update(x, x == model.id_one, x == model.id_two, classes, gone)
     return [ids[:n, i] for i, n in enumerate(lengths.tolist())]
 
 
 def _refill(words: np.ndarray, take: np.ndarray, value: np.ndarray, span: np.ndarray) -> None:
-    short = np.flatnonzero(span < _U(1 << 32))
-    if len(short):
+    short = np.flatnonzero(span < _SHORT)
+    while len(short):
         value[short] = (value[short] << _U(16)) | words[take[short]]
         span[short] <<= _U(16)
         take[short] += 1
+        short = short[span[short] < _SHORT]
 
 
 def write_frames(frames: list[np.ndarray], block: int = BLOCK) -> list[bytes]:

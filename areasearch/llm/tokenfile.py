@@ -17,13 +17,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .batches import slices
-from .common import documents, partitions, shared_dir
+from .common import documents, lean_batches, partitions, shared_dir
 from .rangecoder import BLOCK, read_frames, write_frames
 from .tokens import default_vocabulary, encoder
 
 #: Ids that a frame aims at, and ids that are coded side by side.
 FRAME_IDS = 1 << 16
-BATCH_IDS = 1 << 23
+BATCH_IDS = 1 << 22
 FRAMES = "part int, frame long, first long, n_ids long, doc_ids array<long>, doc_tokens array<long>, payload binary"
 
 
@@ -34,7 +34,7 @@ def write_tokens(docs: DataFrame, path: str, vocabulary: str | None = None) -> N
     lined = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").repartitionByRange(partitions(docs.sparkSession), order).sortWithinPartitions(order, "text")
 
     def run(batches):
-        encode, part = encoder(vocabulary).encode, TaskContext.get().partitionId()
+        own, part = encoder(vocabulary), TaskContext.get().partitionId()
         held: list[tuple[list, list, list]] = []
         first = frame = total = 0
         open_frame: tuple[list, list, list] = ([], [], [])
@@ -54,7 +54,7 @@ def write_tokens(docs: DataFrame, path: str, vocabulary: str | None = None) -> N
             return pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(rows.values(), kinds)], names=list(rows))
 
         for batch in slices(batches):
-            for doc_id, ids in zip(batch.column(0).to_pylist(), encode(batch.column(1).to_pylist())):
+            for doc_id, ids in zip(batch.column(0).to_pylist(), own.encode(batch.column(1).to_pylist())):
                 n = len(ids) // 4
                 for column, value in zip(open_frame, (doc_id, n, ids)):
                     column.append(value)
@@ -68,9 +68,11 @@ def write_tokens(docs: DataFrame, path: str, vocabulary: str | None = None) -> N
                 held, total = [], size
         if open_frame[0]:
             held.append(open_frame)
+        own.trim()
         if held:
             yield coded()
 
+    lean_batches(docs.sparkSession)
     lined.mapInArrow(run, FRAMES).write.parquet(path)
 
 
