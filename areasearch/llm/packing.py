@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from .batches import slices
 from .common import cut, documents, partitions
-from .tokens import default_vocabulary, encoder
+from .tokens import CARRIED, default_vocabulary, encoder
 
 WINDOW = 1024
 #: Rows that one group of equal lengths aims at.
@@ -91,15 +91,16 @@ def plan_rows(histogram: dict[int, int], window: int = WINDOW) -> list[tuple[int
     return rows
 
 
-def pieces(docs: DataFrame, vocabulary: str, window: int = WINDOW, with_ids: bool = True) -> DataFrame:
-    """doc_id, start, length, doc_tokens, ids_crc32 and (if asked for) ids as bytes, for each window-sized cut."""
+def pieces(docs: DataFrame, vocabulary: str, window: int = WINDOW, with_ids: bool = True, carried: int = CARRIED) -> DataFrame:
+    """doc_id, start, length, doc_tokens, ids_crc32 and (if asked for) ids as bytes, for each window-sized cut. Workers carry ``carried``
+    remembered words to their next task."""
     schema = "doc_id long, start long, length long, doc_tokens long, ids_crc32 long" + ", ids binary" * with_ids
 
     def run(batches):
-        encode = encoder(vocabulary).encode
+        own = encoder(vocabulary)
         for batch in slices(batches):
             columns: list[list] = [[], [], [], [], [], []]
-            ids_of = encode(batch.column(1).to_pylist())
+            ids_of = own.encode(batch.column(1).to_pylist())
             for doc_id, ids in zip(batch.column(0).to_pylist(), ids_of):
                 total = len(ids) // 4
                 for start in range(0, total, window):
@@ -109,6 +110,7 @@ def pieces(docs: DataFrame, vocabulary: str, window: int = WINDOW, with_ids: boo
             arrays = [pa.array(c, pa.int64()) for c in columns[:5]] + [pa.array(columns[5], pa.binary())] * with_ids
             names = ["doc_id", "start", "length", "doc_tokens", "ids_crc32"] + ["ids"] * with_ids
             yield pa.RecordBatch.from_arrays(arrays, names=names)
+        own.trim(carried)
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
 
@@ -155,12 +157,12 @@ def _lookup(plan: list[tuple[int, int, int, int, int, int]]):
     return find
 
 
-def pack(docs: DataFrame, vocabulary: str | None = None, window: int = WINDOW, with_ids: bool = True) -> DataFrame:
+def pack(docs: DataFrame, vocabulary: str | None = None, window: int = WINDOW, with_ids: bool = True, carried: int = CARRIED) -> DataFrame:
     """Pieces of all documents with their place: doc_id, start, length, doc_tokens, ids_crc32[, ids], sequence_id, offset.
 
     A null or empty text is its end id alone. Repeated rows are packed each; an empty table gives no rows.
     """
-    written = cut(pieces(docs, vocabulary or default_vocabulary(), window, with_ids), "pieces")
+    written = cut(pieces(docs, vocabulary or default_vocabulary(), window, with_ids, carried), "pieces")
     return placed(written, window)
 
 

@@ -1,16 +1,34 @@
 """Token ids of whole texts, as bytes of little-endian unsigned integers.
 
-The vocabulary's pre-tokens never reach across a space that stands before another character than white space, so a text
-is the sum of its space-led pieces. Each distinct piece goes through the tokenizer once per worker and is remembered in
-a table of bounded size, which invented and natural texts alike visit far more often than they extend.
+The vocabulary's pre-tokens never reach across a space or a line end that stands between other characters than white
+space, so such a text is the sum of its space-led words and line starts. Each distinct one goes through the tokenizer once
+per worker, many in one call, and is remembered in a table of bounded size. Texts with other runs of white space go through
+the tokenizer whole.
 """
 
 from __future__ import annotations
 
 import os
+import re
+from itertools import islice, repeat
+
+import numpy as np
 
 END_ID = 0
-REMEMBERED = 800_000
+REMEMBERED = 900_000
+#: Words that stay for the worker's next task: those it met first, the common ones.
+CARRIED = 300_000
+#: Words per call: one string that the tokenizer cuts at line ends.
+JOINED = 100
+#: Marks that a word may end with; the vocabulary cuts before them.
+MARKS = ".,!?:;$%&*#"
+_OTHER_SPACE = re.compile(r"[^\S \n]")
+
+
+def _odd(text: str) -> bool:
+    """Whether the text has white space that has to be seen in its surroundings."""
+    ends = text[0] in " \n" or text[-1] in " \n"
+    return ends or "  " in text or "\n\n" in text or " \n" in text or "\n " in text or _OTHER_SPACE.search(text) is not None
 
 
 def default_vocabulary() -> str:
@@ -19,63 +37,106 @@ def default_vocabulary() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
-_WHITE = frozenset(c for c in map(chr, range(0x3001)) if c.isspace())
-
-
 class Encoder:
-    """Texts to ids, ``dtype`` wide (``<u2`` or ``<u4``)."""
+    """Texts to ids, four bytes each."""
 
-    def __init__(self, vocabulary: str, width: int = 4) -> None:
+    def __init__(self, vocabulary: str) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_file(vocabulary)
         self.tokenizer.encode_special_tokens = True
-        if width == 2 and self.tokenizer.get_vocab_size() > 1 << 16:
-            raise ValueError("ids need more than 16 bits")
-        self.width = width
+        self.by_line, self.letters = Tokenizer.from_file(vocabulary), Tokenizer.from_file(vocabulary)
+        bytewise = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
+        for own, rest in ((self.by_line, self.tokenizer.pre_tokenizer), (self.letters, bytewise)):
+            own.encode_special_tokens = True
+            own.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.Split("\n", "isolated"), rest])
+        (self.line_id,) = self.tokenizer.encode("\n", add_special_tokens=False).ids
         self.known: dict[str, bytes] = {}
-        self.end = END_ID.to_bytes(width, "little")
-
-    def _learn(self, pieces: list[str]) -> None:
-        width = self.width
-        for piece, encoding in zip(pieces, self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)):
-            self.known[piece] = b"".join([i.to_bytes(width, "little") for i in encoding.ids])
-
-    @staticmethod
-    def _pieces(text: str) -> list[str]:
-        first, *rest = text.split(" ")
-        out = [first] if first else []
-        if "" not in rest and _WHITE.isdisjoint([p[0] for p in rest]):
-            return out + [" " + p for p in rest]
-        held, out = first, []
-        for p in rest:
-            if p and not p[0].isspace():
-                if held:
-                    out.append(held)
-                held = " " + p
+        self.marks: dict[str, bytes] = {}
+        self.end = END_ID.to_bytes(4, "little")
+
+    def trim(self, carried: int = CARRIED) -> None:
+        """Let go of all but the common words, as a worker may do other things next."""
+        if len(self.known) > carried:
+            self.known = dict(islice(self.known.items(), carried))
+        if len(self.marks) > CARRIED // 10:
+            self.marks.clear()
+
+    def _whole(self, texts: list[str]) -> list[bytes]:
+        return [np.array(e.ids, dtype="<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _ask(self, words: list[str], tokenizer) -> list[bytes]:
+        """Ids of words without line ends, many in one call. ``letters`` takes each as one pre-token."""
+        calls = ["\n".join(words[i : i + JOINED]) + "\n" for i in range(0, len(words), JOINED)]
+        ids = np.array([i for e in tokenizer.encode_batch_fast(calls, add_special_tokens=False) for i in e.ids], dtype="<u4")
+        ends = (np.flatnonzero(ids == self.line_id) * 4).tolist()
+        if len(ends) != len(words):
+            raise ValueError("the vocabulary joins line ends with other characters")
+        raw = ids.tobytes()
+        return [raw[a:b] for a, b in zip([0, *(e + 4 for e in ends)], ends)]
+
+    def _learn(self, words: list[str]) -> None:
+        """Ids of each word with the space before it, or of a line end and the word that follows.
+
+        A word that ends with marks is the word without them and the marks, so both are asked for once.
+        """
+        line = self.line_id.to_bytes(4, "little")
+        known, wanted, ended = self.known, {}, []
+        for word in words:
+            bare = word.rstrip(MARKS)
+            if len(bare) < len(word) and len(bare) > 1 and bare[-1].isalpha():
+                marks = word[len(bare) :]
+                ended.append((word, bare, marks))
+                if marks not in self.marks:
+                    self.marks[marks] = self._whole([marks])[0]
+                if bare not in known:
+                    wanted[bare] = None
             else:
-                held += " " + p
-        return [*out, held] if held else out
+                wanted[word] = None
+        plain = [w for w in wanted if w.isalpha()]
+        for word, ids in zip(plain, self._ask([" " + w for w in plain], self.letters)):
+            known[word] = ids
+        mixed = [w for w in wanted if not w.isalpha()]
+        for word, ids in zip(mixed, self._ask([w[1:] if w[0] == "\n" else " " + w for w in mixed], self.by_line)):
+            known[word] = line + ids if word[0] == "\n" else ids
+        for word, bare, marks in ended:
+            known[word] = known[bare] + self.marks[marks]
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
-        """Ids of each text and the end id; null counts as empty. The table is emptied rather than grown past its bound."""
-        cut = [self._pieces(t) if t else [] for t in texts]
-        used = set().union(*cut)
-        new = used.difference(self.known)
-        if len(self.known) + len(new) > REMEMBERED:
-            self.known.clear()
-            new = used
-        self._learn(list(new))
-        find = self.known.__getitem__
-        return [b"".join(map(find, pieces)) + self.end for pieces in cut]
-
-
-_ENCODERS: dict[tuple[str, int], Encoder] = {}
-
-
-def encoder(vocabulary: str, width: int = 4) -> Encoder:
+        """Ids of each text and the end id; null counts as empty. The table is trimmed rather than grown past its bound."""
+        out: list[bytes] = [self.end] * len(texts)
+        plain, heads, rests = [], [], []
+        odd = [i for i, t in enumerate(texts) if t and _odd(t)]
+        skip = set(odd)
+        for i, text in enumerate(texts):
+            if text and i not in skip:
+                first, *rest = text.replace("\n", " \n").split(" ")
+                plain.append(i)
+                heads.append(first)
+                rests.append(rest)
+        if len(self.known) > REMEMBERED:
+            self.trim()
+        get, unknown = self.known.get, repeat(b"")
+        found = [list(map(get, rest, unknown)) for rest in rests]
+        holes = [[i for i, ids in enumerate(own) if not ids] for own in found]
+        new = {rest[i] for rest, own in zip(rests, holes) for i in own}
+        if new:
+            self._learn(list(new))
+        for i, first, rest, ids, own in zip(plain, self._whole(heads), rests, found, holes):
+            for hole in own:
+                ids[hole] = self.known[rest[hole]]
+            out[i] = first + b"".join(ids) + self.end
+        for i, ids in zip(odd, self._whole([texts[i] for i in odd])):
+            out[i] = ids + self.end
+        return out
+
+
+_ENCODERS: dict[str, Encoder] = {}
+
+
+def encoder(vocabulary: str) -> Encoder:
     """The worker's encoder, made once."""
-    if (vocabulary, width) not in _ENCODERS:
-        _ENCODERS[vocabulary, width] = Encoder(vocabulary, width)
-    return _ENCODERS[vocabulary, width]
+    if vocabulary not in _ENCODERS:
+        _ENCODERS[vocabulary] = Encoder(vocabulary)
+    return _ENCODERS[vocabulary]
