@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .batches import scrambled, slices
-from .common import documents, fresh, lean_batches
+from .common import documents, lean_batches
 
 #: Fitting bounds: so many labelled texts per language, of at most so many characters each.
 SAMPLE_TEXTS = 300
@@ -19,6 +19,9 @@ SIZES = (3, 4)
 SLOT_BITS = 20
 PROBES = 3
 LONGEST = 1 << 18
+#: Least share of a text's n-grams that its language must hold for the text to count as known. On held-out rows of the given
+#: tables clean texts hold 0.49 or more of theirs, random letters less than 0.05, unlearned scripts none.
+LEAST_SHARE = 0.2
 
 _LETTERS: list[np.ndarray] = []
 
@@ -82,8 +85,8 @@ class LanguageFilter:
             found = found & self.planes[plane][(hashes >> np.uint64(i * SLOT_BITS)) & limit]
         return found
 
-    def evidence(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """Per text and language, n-grams found less those expected by chance; and the letters of each text."""
+    def evidence(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Per text and language, n-grams found less those expected by chance; and the letters and n-grams of each text."""
         parts, letters = ngram_hashes(texts)
         hits = np.zeros((len(texts), len(self.languages)))
         total = np.zeros(len(texts))
@@ -93,17 +96,28 @@ class LanguageFilter:
                 masks = self._masks(hashes, plane)
                 for bit in range(min(64, len(self.languages) - plane * 64)):
                     hits[:, plane * 64 + bit] += np.bincount(owner[(masks >> masks.dtype.type(bit)) & masks.dtype.type(1) == 1], minlength=len(texts))
-        return np.clip((hits - total[:, None] * self.rates) / (1 - np.minimum(self.rates, 0.999)), 0, None), letters
+        return np.clip((hits - total[:, None] * self.rates) / (1 - np.minimum(self.rates, 0.999)), 0, None), letters, total
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
         """Language and its share of the evidence; ``und`` and 0 for null or a text without letters."""
-        found, letters = self.evidence([t or "" for t in texts])
+        found, letters, _ = self.evidence([t or "" for t in texts])
         if not self.languages:
             return ["und"] * len(texts), [0.0] * len(texts)
         best = found.argmax(axis=1)
         share = found[np.arange(len(texts)), best] / np.maximum(found.sum(axis=1), 1e-9)
         return [self.languages[b] if n else "und" for b, n in zip(best, letters)], np.where(letters > 0, np.clip(share, 0, 1), 0.0).tolist()
 
+    def knows(self, texts: list[str | None], least_score: float, least_share: float) -> np.ndarray:
+        """Whether the best language has ``least_score`` of the evidence and holds ``least_share`` of the text's n-grams.
+
+        Without any learned language nothing can be told apart: every text with letters is known then.
+        """
+        found, letters, total = self.evidence([t or "" for t in texts])
+        if not self.languages:
+            return letters > 0
+        best = found.max(axis=1)
+        return (letters > 0) & (best >= least_score * found.sum(axis=1)) & (best >= least_share * total)
+
 
 def build_filter(texts: list[str], langs: list[str], least_rate: float = 2e-5, least_share: float = 0.3) -> LanguageFilter:
     """Fit on labelled texts: a language holds an n-gram whose rate there is not far below its highest rate."""
@@ -160,10 +174,18 @@ def identify(docs: DataFrame, model: LanguageFilter, pred: str = "lang_pred", sc
     return docs.mapInArrow(run, schema)
 
 
-def accepted(docs: DataFrame, model: LanguageFilter, least_score: float = 0.0) -> DataFrame:
-    """Rows whose language is known; the columns stay as they are. A null text or one without letters is rejected."""
-    pred, score = fresh(docs, "lang_pred", "score")
-    return identify(docs, model, pred, score).where((F.col(pred) != "und") & (F.col(score) >= least_score)).drop(pred, score)
+def accepted(docs: DataFrame, model: LanguageFilter, least_score: float = 0.0, least_share: float = 0.0) -> DataFrame:
+    """Rows whose language the filter knows; the columns stay as they are. A null text or one without letters is rejected."""
+    lean_batches(docs.sparkSession)
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches):
+        model = shared.value
+        for batch in slices(batches):
+            texts = batch.column(batch.schema.get_field_index("text")).to_pylist()
+            yield batch.filter(pa.array(model.knows(texts, least_score, least_share), pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
 
 
 def op3_language_id(spark, sf_dir: str) -> DataFrame:

@@ -11,8 +11,8 @@ from areasearch.llm.common import documents, shared_dir
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows whose language is known; the filter is fitted on labelled rows of the documents themselves."""
-    return langid.accepted(docs, langid.fit(docs))
+    """Rows whose language the filter knows; it is fitted on labelled rows of the documents themselves."""
+    return langid.accepted(docs, langid.fit(docs), least_share=langid.LEAST_SHARE)
 
 
 def distinct_texts(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

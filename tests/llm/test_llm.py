@@ -183,6 +183,26 @@ def test_language_edges(spark, odd, empty, sf):
     assert langid.fit(empty).predict(["abc", None]) == (["und", "und"], [0.0, 0.0])
 
 
+def test_pipeline_rejects_texts_of_no_learned_language(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    random.seed(3)
+    noise = " ".join("".join(random.choices("abcdefghijklmnopqrstuvwxyz", k=random.randint(3, 8))) for _ in range(200))
+    planted = [(-1, "Слово и дело каждый день " * 20), (-2, "".join(chr(random.randint(0x4E00, 0x9000)) for _ in range(400))), (-3, noise)]
+    rows = docs.unionByName(spark.createDataFrame(planted, "doc_id long, text string"), allowMissingColumns=True)
+    kept = corpus_pipeline.language_id(spark, rows, sf)
+    assert kept.columns == docs.columns
+    assert {r.doc_id for r in kept.collect()} == {r.doc_id for r in docs.collect() if any(c.isalpha() for c in r.text or "")}
+    assert langid.accepted(rows, langid.fit(docs)).where("doc_id < 0").count() == 3
+
+
+def test_without_labels_clean_rows_stay(spark, sf, odd):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").withColumn("lang", F.lit(None).cast("string"))
+    kept = corpus_pipeline.language_id(spark, docs, sf)
+    assert {r.doc_id for r in kept.collect()} == {r.doc_id for r in docs.collect() if any(c.isalpha() for c in r.text or "")}
+    unlabelled = odd.withColumn("lang", F.lit(None).cast("string"))
+    assert {r.doc_id for r in corpus_pipeline.language_id(spark, unlabelled, sf).collect()} == {4, 5, 6, 7, 9, 10, 11, None}
+
+
 def test_prediction_does_not_depend_on_the_batch(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet").orderBy("doc_id").limit(60)
     model = langid.fit(docs)
