@@ -175,4 +175,6 @@ def sequences(packed: DataFrame, window: int = WINDOW) -> DataFrame:
 
 
 def op1_packing(spark, sf_dir: str) -> DataFrame:
-    return pack(documents(spark, sf_dir).select("doc_id", "text"), with_ids=False)
+    """Every piece and its place; the checksum is that of the ids that were placed."""
+    packed = pack(documents(spark, sf_dir).select("doc_id", "text"))
+    return packed.withColumn("ids_crc32", F.crc32("ids")).drop("ids")

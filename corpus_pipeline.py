@@ -31,8 +31,8 @@ def mixed_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of the mixed documents and their places in windows of 1024 ids."""
-    return packing.pack(docs.select("doc_id", "text"), with_ids=False, carried=50_000)  # workers go on to other stages
+    """Pieces of the mixed documents with their ids and their places in windows of 1024 ids."""
+    return packing.pack(docs.select("doc_id", "text"), carried=50_000)  # workers go on to other stages
 
 
 STAGES = [

@@ -110,6 +110,24 @@ def test_packing_edges_and_sequences(spark, odd, empty):
         assert len(r.ids) == 4096 and r.n_tokens <= 1024
 
 
+def test_packing_checksum_is_of_the_placed_ids(spark, sf, monkeypatch):
+    cut_pieces = packing.pieces
+    monkeypatch.setattr(packing, "pieces", lambda *a, **k: cut_pieces(*a, **k).withColumn("ids_crc32", F.lit(-1).cast("long")))
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text")
+    check_packing(packing.op1_packing(spark, sf).collect(), docs.collect())
+
+
+def test_pipeline_packs_the_ids(spark, odd, sf):
+    docs = odd.where("doc_id is not null and doc_id <> 6")
+    packed = corpus_pipeline.packed(spark, docs, sf).cache()
+    encode = tokens.encoder(tokens.default_vocabulary()).encode
+    for r in docs.collect():
+        own = sorted((p.start, bytes(p.ids)) for p in packed.where(F.col("doc_id") == r.doc_id).collect())
+        assert b"".join(ids for _, ids in own) == encode([r.text])[0]
+    used = packed.groupBy("sequence_id").agg(F.sum("length").alias("n")).collect()
+    assert {r.sequence_id: r.n_tokens for r in packing.sequences(packed).collect()} == {r.sequence_id: r.n for r in used}
+
+
 # tokens and their files
 
 
