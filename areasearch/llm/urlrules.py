@@ -6,6 +6,7 @@ and no part of it says the same as surely. An inverted index from each rule's ra
 
 from __future__ import annotations
 
+import math
 import re
 from dataclasses import dataclass, field
 
@@ -14,7 +15,7 @@ from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents
+from .common import cut, documents
 
 #: The stated rules (verdict, host, path).
 RULES = (
@@ -26,8 +27,6 @@ RULES = (
 )
 SUPPORT = 0.002
 CONFIDENCE = 0.6
-#: A mined model of more rules than this is mined again at twice the support.
-MOST_RULES = 50_000
 DEFAULT = "allow"
 
 _URL = re.compile(r"(?s).*?://([^/?#]*)([^?#]*)")
@@ -65,13 +64,15 @@ def stated_rule(rules, host: str, path: str) -> tuple[str, str] | None:
 
 @dataclass
 class TokenRules:
-    """Mined rules behind an inverted index: rarest token to [(antecedent, label, confidence, support)]."""
+    """Mined rules behind an inverted index: rarest token to [(antecedent, label, confidence, support)]; ``same`` leads from
+    a token to the one that stands for it in the rules."""
 
     index: dict[str, list] = field(default_factory=dict)
     default: str = DEFAULT
+    same: dict[str, str] = field(default_factory=dict)
 
     @classmethod
-    def of(cls, rules: list[tuple[frozenset, str, float, float]], default: str = DEFAULT) -> TokenRules:
+    def of(cls, rules: list[tuple[frozenset, str, float, float]], default: str = DEFAULT, same: dict[str, str] | None = None) -> TokenRules:
         seen: dict[str, int] = {}
         for tokens, *_ in rules:
             for token in tokens:
@@ -79,54 +80,75 @@ class TokenRules:
         index: dict[str, list] = {}
         for rule in rules:
             index.setdefault(min(rule[0], key=lambda t: (seen[t], t)), []).append(rule)
-        return cls(index, default)
+        return cls(index, default, same or {})
 
     def judge(self, tokens: list[str]) -> tuple[str, float | None]:
         """Label and confidence of the surest rule; then the longer, the more frequent, and the first label."""
-        have = set(tokens)
-        fits = [r for t in tokens for r in self.index.get(t, ()) if r[0] <= have]
+        have = {self.same.get(t, t) for t in tokens}
+        fits = [r for t in have for r in self.index.get(t, ()) if r[0] <= have]
         if not fits:
             return self.default, None
         best = min(fits, key=lambda r: (-r[2], -len(r[0]), -r[3], r[1]))
         return best[1], best[2]
 
 
-def pruned(rules: list[tuple[frozenset, str, float, float]]) -> list[tuple[frozenset, str, float, float]]:
-    """Rules that no rule for the same label with fewer of their tokens matches in confidence."""
-    kept: dict[tuple, float] = {}
-    out = []
-    for rule in sorted(rules, key=lambda r: (len(r[0]), sorted(r[0]), r[1])):
-        tokens, label, confidence, _ = rule
-        parts = [frozenset(p) for p in _parts(sorted(tokens)) if len(p) < len(tokens)]
-        if not any(kept.get((p, label), -1) >= confidence for p in parts):
-            out.append(rule)
-        kept[tokens, label] = confidence
-    return out
+def together(labelled: DataFrame, least: int) -> dict[str, str]:
+    """Tokens of ``least`` rows or more, each with the first of the tokens that stand in exactly the same rows.
 
+    Rows are told apart by their tokens; two 64-bit hashes and the count of a token's rows stand for the set of them. A
+    row has few tokens, so there are at most its mean length times rows / ``least`` of them.
+    """
+    kinds = labelled.groupBy("tokens").agg(F.count(F.lit(1)).alias("n"))
+    each = kinds.select("n", F.xxhash64("tokens").alias("a"), F.xxhash64(F.lit(1), "tokens").alias("b"), F.explode(F.array_distinct("tokens")).alias("token"))
+    places = each.groupBy("token").agg(F.sum("n").alias("n"), F.bit_xor("a").alias("a"), F.bit_xor("b").alias("b")).where(F.col("n") >= least)
+    first: dict[tuple, str] = {}
+    return {r.token: first.setdefault((r.n, r.a, r.b), r.token) for r in sorted(places.collect(), key=lambda r: r.token)}
 
-def _parts(tokens: list[str]) -> list[tuple]:
-    if len(tokens) > 12:  # rules this long are compared with parts one token shorter only
-        return [tuple(tokens[:i] + tokens[i + 1 :]) for i in range(len(tokens))]
-    out: list[tuple] = [()]
-    for t in tokens:
-        out += [(*p, t) for p in out]
-    return [p for p in out if p]
+
+def pruned(found: DataFrame) -> list[tuple[frozenset, str, float, float]]:
+    """Rules that no rule for the same label with fewer of their tokens matches in confidence.
+
+    From the shortest on, executors test each length against the kept shorter rules; only kept rules reach the driver.
+    """
+    kept: list[tuple[frozenset, str, float, float]] = []
+    longest = found.agg(F.max(F.size("antecedent"))).first()[0] or 0
+    for size in range(1, longest + 1):
+        shorter = found.sparkSession.sparkContext.broadcast(TokenRules.of(kept))
+
+        def run(batches, shorter=shorter):
+            index = shorter.value.index
+            for batch in batches:
+                rows = zip(*(c.to_pylist() for c in batch.columns))
+                new = [not any(r[1] == label and r[2] >= sure and r[0] <= set(own) for t in own for r in index.get(t, ())) for own, label, sure, _ in rows]
+                yield batch.filter(pa.array(new, pa.bool_()))
+
+        layer = found.where(F.size("antecedent") == size).mapInArrow(run, found.schema)
+        kept += [(frozenset(r.antecedent), r.label, r.confidence, r.support) for r in layer.collect()]
+    return kept
 
 
 def mine(labelled: DataFrame, support: float = SUPPORT, confidence: float = CONFIDENCE) -> TokenRules:
-    """Rules from rows of (tokens array, label string). No rows or no frequent set: the default alone."""
-    mark = "label="
-    baskets = labelled.select(F.array_union("tokens", F.array(F.concat(F.lit(mark), "label"))).alias("items"))
+    """Rules from rows of (tokens array, label string). No rows or no frequent set: the default alone.
+
+    Tokens that always stand together are mined as one item: a rule with any of them says the same.
+    """
     rows = labelled.count()
-    while rows:
-        model = FPGrowth(itemsCol="items", minSupport=support, minConfidence=confidence).fit(baskets)
-        found = model.associationRules.where(F.col("consequent")[0].startswith(mark) & ~F.exists("antecedent", lambda t: t.startswith(mark)))
-        held = found.limit(MOST_RULES + 1).collect()
-        if len(held) <= MOST_RULES:
-            rules = [(frozenset(r.antecedent), r.consequent[0].removeprefix(mark), r.confidence, r.support) for r in held]
-            return TokenRules.of(pruned(rules))
-        support *= 2
-    return TokenRules.of([])
+    if not rows:
+        return TokenRules.of([])
+    mark = "label="
+    first = together(labelled, math.ceil(support * rows))
+
+    def run(batches):
+        for batch in batches:
+            items = [[*sorted({first[t] for t in own if t in first}), mark + label] for own, label in zip(*(c.to_pylist() for c in batch.columns))]
+            yield pa.RecordBatch.from_arrays([pa.array(items, pa.list_(pa.string()))], names=["items"])
+
+    baskets = labelled.select("tokens", "label").mapInArrow(run, "items array<string>")
+    model = FPGrowth(itemsCol="items", minSupport=support, minConfidence=confidence).fit(baskets)
+    found = model.associationRules.where(F.col("consequent")[0].startswith(mark) & ~F.exists("antecedent", lambda t: t.startswith(mark)))
+    label = F.substring(F.col("consequent")[0], len(mark) + 1, 1 << 30).alias("label")
+    written = cut(found.select("antecedent", label, "confidence", "support"), "rules")
+    return TokenRules.of(pruned(written), same={t: f for t, f in first.items() if t != f})
 
 
 def parsed(pages: DataFrame, rules=RULES) -> DataFrame:
@@ -152,7 +174,7 @@ def parsed(pages: DataFrame, rules=RULES) -> DataFrame:
 
 def judged(pages: DataFrame, model: TokenRules, rules=RULES) -> DataFrame:
     """page_id, host, path, rule, verdict, and confidence of the mined rule where one decided. A null url is judged too."""
-    shared = pages.sparkSession.sparkContext.broadcast(model)  # at most MOST_RULES rules
+    shared = pages.sparkSession.sparkContext.broadcast(model)  # pruned rules only
     schema = "page_id long, host string, path string, rule string, verdict string, confidence double"
 
     def run(batches):

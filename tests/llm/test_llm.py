@@ -471,6 +471,15 @@ def test_rules_against_trying_all(spark):
     assert model.judge(["t1", "t2", "t9"])[0] == "block" and urlrules.mine(spark.createDataFrame([], "tokens array<string>, label string")).judge(["a"]) == ("allow", None)
 
 
+def test_a_long_template_costs_no_rare_rule(spark):
+    template = [f"p:w{i:02d}" for i in range(18)]
+    rows = [(template, "allow")] * 100 + [(["h:rare", "h:x"], "block")] * 10 + [([f"f:{i}", "h:x"], "allow") for i in range(190)]
+    model = urlrules.mine(spark.createDataFrame(rows, "tokens array<string>, label string"), 0.02, 0.6)
+    assert model.judge(["h:rare", "h:y"]) == ("block", 1.0)
+    assert all(model.judge([t]) == ("allow", 1.0) for t in template) and model.judge(["h:new"]) == ("allow", None)
+    assert sum(len(own) for own in model.index.values()) == 3
+
+
 def test_url_query(spark, sf):
     pages = {r.page_id: r.url for r in spark.read.parquet(f"{sf}/pages.parquet").select("page_id", "url").collect()}
     got = urlrules.op8_url_rules(spark, sf).collect()
