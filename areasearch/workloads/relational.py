@@ -272,16 +272,20 @@ query("agg_a9_max_by", f"{EV} select cell, arg_max(post_id, (ts, post_id)) as la
 )
 
 
+def _with_both(hits, blocks=64):
+    """Number of posts with two terms from (post_id, term): bitmaps of row numbers per block and bucket, joined by bitwise and."""
+    own = hits.distinct().withColumn("block", F.pmod(F.xxhash64("post_id"), F.lit(blocks)))
+    ids = own.withColumn("nth", F.dense_rank().over(Window.partitionBy("block").orderBy("post_id"))).withColumn("bucket", F.bitmap_bucket_number("nth"))
+    maps = ids.groupBy("block", "bucket", "term").agg(F.bitmap_construct_agg(F.bitmap_bit_position("nth")).alias("bits"))
+    both = maps.groupBy("block", "bucket").agg(F.bitmap_and_agg("bits").alias("bits"), F.count(F.lit(1)).alias("terms")).where("terms = 2")
+    return both.agg(F.coalesce(F.sum(F.bitmap_count("bits")), F.lit(0)).alias("n"))
+
+
 @query("agg_a10_bitmap", f"with {S.posts('O')} select count(*) as n from p where {S.has('brand17', 'nation3')}")
 def _(s, d):
-    """Posts with both terms from bitmaps of row numbers per cell block, joined by bitwise and."""
+    """Posts with both terms from bitmaps of row numbers."""
     posts = load_posts(s, d, "O").select("post_id", terms(F.col("content")).alias("terms"))
-    at = posts.withColumn("at", F.pmod(F.xxhash64("post_id"), F.lit(1 << 40)))
-    hits = at.select("at", F.explode(F.array_intersect("terms", F.array(F.lit("brand17"), F.lit("nation3")))).alias("term")).distinct()
-    ids = hits.withColumn("nth", F.dense_rank().over(Window.partitionBy(F.pmod("at", F.lit(64))).orderBy("at"))).withColumn("block", F.pmod("at", F.lit(64)))
-    maps = ids.groupBy("block", "term").agg(F.bitmap_construct_agg(F.bitmap_bit_position("nth")).alias("bits"))
-    both = maps.groupBy("block").agg(F.bitmap_and_agg("bits").alias("bits"), F.count(F.lit(1)).alias("terms")).where("terms = 2")
-    return both.agg(F.coalesce(F.sum(F.bitmap_count("bits")), F.lit(0)).alias("n"))
+    return _with_both(posts.select("post_id", F.explode(F.array_intersect("terms", F.array(F.lit("brand17"), F.lit("nation3")))).alias("term")))
 
 
 query("agg_a11_filtered", f"{EVT} select cell, count(*) filter (where {S.has('purchase')}) as k, count(*) as n from p group by cell")(lambda s, d: A.scan_cells(e_posts(s, d), Query(("purchase",))))

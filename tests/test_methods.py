@@ -23,6 +23,7 @@ from areasearch.operators import retrieve as V
 from areasearch.plans import planner
 from areasearch.sources.posts import load_posts
 from areasearch.sources.scratch import cut
+from areasearch.workloads import relational
 
 
 def rows(df):
@@ -294,3 +295,9 @@ def test_late_posts_are_dropped_past_the_watermark(spark, sf):
     late.coalesce(1).write.mode("append").parquet(path)
     after = T.finish(T.closed_windows(T.read_stream(spark, path, 1))).agg(F.sum("n")).first()[0]
     assert before <= after <= posts.count()
+
+
+def test_bitmaps_of_more_posts_than_one_holds(spark):
+    ids = spark.range(100_000).select(F.col("id").alias("post_id"))
+    hits = ids.select("post_id", F.lit("a").alias("term")).unionByName(ids.where("post_id % 3 = 0").select("post_id", F.lit("b").alias("term")))
+    assert relational._with_both(hits, blocks=1).first().n == 33_334
