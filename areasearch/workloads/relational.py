@@ -534,7 +534,7 @@ query("geo_point_in_convex", f"{EV}, {S.GOLD} select count(*) as n from p join g
 query("geo_wkt", f"with {S.GOLD} select query_id, poly_id, printf('POLYGON((%d.0 %d.0, %d.0 %d.0, %d.0 %d.0, %d.0 %d.0, %d.0 %d.0))', x0, y0, x1, y0, x1, y1, x0, y1, x0, y0) as wkt from gold")(
     lambda s, d: _rings(s).select("query_id", "poly_id", G.to_wkt(F.col("ring")).alias("wkt"))
 )
-query("geo_hull_area_aggregate")(lambda s, d: e_cells(s, d).where("cell in (7580, 7981, 8021, 4950)").groupBy("cell").agg(G.hull_area_of("x", "y").alias("area")))
+query("geo_hull_area_aggregate")(lambda s, d: e_cells(s, d).groupBy("cell").agg(G.hull_area_of("x", "y").alias("area")))
 
 # functions callable from SQL
 

@@ -9,6 +9,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
+from areasearch import workloads
 from areasearch.functions import geometry as G
 from areasearch.functions.scores import log_p_value, score
 from areasearch.functions.time import dyadic_cover
@@ -301,3 +302,24 @@ def test_bitmaps_of_more_posts_than_one_holds(spark):
     ids = spark.range(100_000).select(F.col("id").alias("post_id"))
     hits = ids.select("post_id", F.lit("a").alias("term")).unionByName(ids.where("post_id % 3 = 0").select("post_id", F.lit("b").alias("term")))
     assert relational._with_both(hits, blocks=1).first().n == 33_334
+
+
+def test_hull_areas_of_every_cell(spark, sf):
+    points = {}
+    for r in relational.e_cells(spark, sf).select("cell", "x", "y").collect():
+        points.setdefault(r.cell, set()).add((r.x, r.y))
+
+    def half(ps):
+        out = []
+        for p in ps:
+            while len(out) > 1 and (out[-1][0] - out[-2][0]) * (p[1] - out[-2][1]) <= (out[-1][1] - out[-2][1]) * (p[0] - out[-2][0]):
+                out.pop()
+            out.append(p)
+        return out[:-1]
+
+    def area(ps):
+        ring = half(sorted(ps)) + half(sorted(ps, reverse=True))
+        return abs(sum(a[0] * b[1] - b[0] * a[1] for a, b in zip(ring, ring[1:] + ring[:1]))) / 2
+
+    got = {r.cell: r.area for r in workloads.queries()["geo_hull_area_aggregate"](spark, sf).collect()}
+    assert got == pytest.approx({c: area(ps) for c, ps in points.items()}) and len(got) > 4
