@@ -1,8 +1,10 @@
-"""Arrow batches of texts in bounded pieces, and words hashed without a loop over words."""
+"""Arrow batches of texts in bounded pieces, and words as keyed hashes of their bytes."""
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -26,26 +28,22 @@ def slices(batches, column: str = "text", limit: int = PIECE) -> Iterator[pa.Rec
         yield batch.slice(start)
 
 
-#: Odd multiplier of the word hash and its inverse modulo 2**64.
-BASE = 0x9E3779B97F4A7C15
-_INVERSE = pow(BASE, -1, 1 << 64)
+#: Key of the word hash, and words that a worker remembers: those it met first, the common ones.
+KEY = b"areasearch words"
+REMEMBERED = 400_000
 
 
-def _powers(base: int, n: int) -> np.ndarray:
-    out = np.full(n, base, dtype=np.uint64)
-    if n:
-        out[0] = 1
-    return np.multiply.accumulate(out)
+class _Known(dict):
+    """Words to the keyed 64-bit hash of their bytes."""
 
+    def __missing__(self, word: bytes) -> int:
+        value = int.from_bytes(hashlib.blake2b(word, digest_size=8, key=KEY).digest(), "little")
+        if len(self) < REMEMBERED:
+            self[word] = value
+        return value
 
-_CACHE: dict[str, np.ndarray] = {}
 
-
-def _grown(key: str, n: int) -> np.ndarray:
-    if key not in _CACHE or len(_CACHE[key]) < n:
-        base = BASE if key == "up" else _INVERSE
-        _CACHE[key] = _powers(base, max(n, PIECE * 2))
-    return _CACHE[key][:n]
+_KNOWN = _Known()
 
 
 def scrambled(x: np.ndarray) -> np.ndarray:
@@ -58,24 +56,19 @@ def scrambled(x: np.ndarray) -> np.ndarray:
     return x
 
 
-def words_of(texts: list[bytes], lower: bool = True) -> tuple[np.ndarray, np.ndarray]:
-    """64-bit hashes of all words of ``texts`` in order, and the number of words of each text.
-
-    Words are runs of bytes other than 0x20 and 0x09-0x0D; ``lower`` maps A-Z to a-z first.
-    """
-    joined = b" ".join(texts) + b" "
-    raw = np.frombuffer(joined.lower() if lower else joined, dtype=np.uint8)
-    space = (raw == 32) | ((raw >= 9) & (raw <= 13))
-    edge = np.flatnonzero(space[1:] != space[:-1]) + 1
-    if not space[0]:
-        edge = np.concatenate(([0], edge))
-    begin, end = edge[0::2], edge[1::2]
-    sums = np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * _grown("up", len(raw)), dtype=np.uint64)
-    total = sums[end - 1] - np.where(begin > 0, sums[begin - 1], np.uint64(0))
-    hashes = scrambled(total * _grown("down", len(raw))[begin])
-    ends = np.cumsum([len(t) + 1 for t in texts])
-    upto = np.searchsorted(begin, ends)
-    return hashes, np.diff(upto, prepend=0)
+def split_words(text: bytes) -> list[bytes]:
+    """A-Z lower-cased runs of bytes other than 0x20 and 0x09-0x0D, in order."""
+    return text.lower().split()
+
+
+def hashed(words: list[bytes]) -> np.ndarray:
+    return np.fromiter(map(_KNOWN.__getitem__, words), dtype=np.uint64, count=len(words))
+
+
+def words_of(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hashes of all words of ``texts`` in order, and the number of words of each text."""
+    split = [split_words(t) for t in texts]
+    return hashed(list(chain.from_iterable(split))), np.array([len(w) for w in split], dtype=np.int64)
 
 
 def grams(hashes: np.ndarray, k: int) -> np.ndarray:

@@ -77,24 +77,29 @@ def fresh(df: DataFrame, *stems: str) -> list[str]:
     return out
 
 
-#: Bits of a map of hashed ids, 64 to a row: what is broadcast has at most MAP_BITS / 64 rows.
-MAP_BITS = 1 << 24
+#: Least and most bits of a map of hashed ids, 64 to a row: what is broadcast has at most MOST_BITS / 64 rows.
+LEAST_BITS, MOST_BITS = 1 << 20, 1 << 26
 
 
 def _bit(spot: Column) -> Column:
     return F.call_function("shiftleft", F.lit(1).cast("long"), (spot % 64).cast("int"))
 
 
-def id_map(ids: DataFrame) -> DataFrame:
-    """(part, mask) of the hashed ``doc_id`` of ``ids``, written."""
-    spot = F.pmod(F.xxhash64("doc_id"), F.lit(MAP_BITS))
-    spots = ids.select(spot.alias("spot")).groupBy(F.floor(F.col("spot") / 64).cast("long").alias("part"))
-    return cut(spots.agg(F.bit_or(_bit(F.col("spot"))).alias("mask")), "map")
+def id_map(ids: DataFrame, name: str = "doc_id") -> tuple[DataFrame, int]:
+    """(part, mask) of the hashed ``name`` of ``ids``, written, and its number of bits: sixteen an id, within the bounds."""
+    bits = LEAST_BITS
+    wanted = 16 * ids.count()
+    while bits < min(wanted, MOST_BITS):
+        bits *= 2
+    spots = ids.select(F.pmod(F.xxhash64(name), F.lit(bits)).alias("spot")).groupBy(F.floor(F.col("spot") / 64).cast("long").alias("part"))
+    return cut(spots.agg(F.bit_or(_bit(F.col("spot"))).alias("mask")), "map"), bits
 
 
-def marked_by(docs: DataFrame, mapped: DataFrame, name: str) -> DataFrame:
-    """``docs`` with a flag that is off only where the row's doc_id is surely not among the mapped ids."""
+def marked_by(docs: DataFrame, mapped: tuple[DataFrame, int], name: str, id_name: str = "doc_id") -> DataFrame:
+    """``docs`` with a flag that is off only where the row's id is surely not among the mapped ids. Beyond MOST_BITS / 16
+    ids the map refuses fewer and fewer rows: more is shuffled then, and nothing is lost."""
+    table, bits = mapped
     at, part, mask = fresh(docs, "at", "part", "mask")
-    own = docs.withColumn(at, F.pmod(F.xxhash64("doc_id"), F.lit(MAP_BITS))).withColumn(part, F.floor(F.col(at) / 64).cast("long"))
-    found = own.join(F.broadcast(mapped.toDF(part, mask)), part, "left")
+    own = docs.withColumn(at, F.pmod(F.xxhash64(id_name), F.lit(bits))).withColumn(part, F.floor(F.col(at) / 64).cast("long"))
+    found = own.join(F.broadcast(table.toDF(part, mask)), part, "left")
     return found.withColumn(name, F.coalesce(F.col(mask).bitwiseAND(_bit(F.col(at))) != 0, F.lit(False))).drop(at, part, mask)

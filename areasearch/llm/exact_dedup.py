@@ -46,18 +46,20 @@ def winners(docs: DataFrame, salts: int) -> DataFrame:
 
 
 def _judged(docs: DataFrame, best: DataFrame, salts: int) -> DataFrame:
-    """doc_id, keep_id, group_size, kept and digest of each row, from the winners."""
+    """doc_id, keep_id, group_size, kept and digest of each row, from the winners. Rows that are alike in id and text are
+    counted before they are matched and listed again afterwards."""
     spread = best.withColumn("salt", F.explode("salts")).drop("salts")
-    slim = _keyed(docs.select("doc_id", "text"), salts).select("doc_id", "digest", "second", "chars", "salt")
-    same_row = Window.partitionBy("digest", "second", "salt", "doc_id", "chars").orderBy(F.lit(1))
+    slim = _keyed(docs.select("doc_id", "text"), salts).groupBy("doc_id", "digest", "second", "chars", "salt").agg(F.count(F.lit(1)).alias("rows"))
     is_best = F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("chars") == F.col("keep_chars"))
-    joined = slim.join(spread, ["digest", "second", "salt"]).withColumn("copy", F.row_number().over(same_row))
+    joined = slim.join(spread, ["digest", "second", "salt"]).withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), F.col("rows"))))
     return joined.select("doc_id", "keep_id", "group_size", (is_best & (F.col("copy") == 1)).alias("kept"), "digest")
 
 
 def exact_groups(docs: DataFrame, salts: int | None = None) -> DataFrame:
     """Per row of ``docs``: doc_id, keep_id, group_size, kept, text_sha256.
 
+    A null text counts as empty, and all empty texts are equal. Of fully repeated rows one is kept. A null doc_id loses
+    ties; an empty table gives no rows.
     ``salts`` splits the rows of one text over so many keys, in the merge and in the way back; default: the session's
     shuffle partitions.
     """
@@ -73,7 +75,8 @@ def keep_distinct(docs: DataFrame, salts: int | None = None) -> DataFrame:
     salts = salts or max(8, partitions(docs.sparkSession))
     digest, second, copy, suspect = fresh(docs, "digest", "second", "copy", "suspect")
     best = cut(winners(docs, salts), "winners")
-    marked = marked_by(docs, id_map(_judged(docs, best, salts).where("not kept")), suspect)
+    dropped = cut(_judged(docs, best, salts).where("not kept").select("doc_id"), "dropped")
+    marked = marked_by(docs, id_map(dropped), suspect)
     norm = F.regexp_replace(text_or_empty(), f"{SPACE}+", "")
     keyed = marked.where(F.col(suspect)).select(*docs.columns).withColumns({digest: F.sha2(norm, 256), second: F.xxhash64(norm)})
     first = best.select(F.col("digest").alias("__d"), F.col("second").alias("__s"), F.col("keep_id").alias("__k"), F.col("keep_chars").alias("__c"))

@@ -1,13 +1,15 @@
 """Exact set-similarity join of word shingles by partitioning the shingle universe.
 
-Sizes fall into bands. In a band the hash space is cut into as many segments as two linked sets can differ in elements,
-plus one, so linked sets agree on one segment at least. A set gives each segment a budget: 0 leaves it out, 1 asks for an
-equal segment, 2 for one that differs in one element at most (found by one-deletion neighbourhoods); budgets that sum to
-one more than the largest possible difference lose no pair. Budgets are spent by cost: segments with few elements are
-common and are left out first, paid for by slack of the band or by a budget of 2 on a well-filled segment.
+Sizes fall into bands. In a band the hash space is cut into more segments than two linked sets can differ in elements. A
+set gives each segment a budget: 0 leaves it out, 1 asks for an equal segment, 2 for one that differs in one element at
+most (found by one-deletion neighbourhoods); budgets that sum to one more than the largest possible difference lose no
+pair. Budgets are spent by cost: segments with few elements are common and are left out first, paid for by the segments
+that a band has beyond its need, by slack of the band, or by a budget of 2 on a well-filled segment.
 
 Buckets of equal keys are joined first as stars around their smallest set, then, where a bucket still holds several
-components, between those; pairs inside one component are never listed. Every pair is verified on its whole texts.
+components, between those; pairs inside one component are never listed. Sizes and parities of the elements refuse most
+pairs; what is left is decided by the shingles themselves, word by word. Only rows with one text, by a 128-bit digest of
+their words, are linked without that.
 """
 
 from __future__ import annotations
@@ -20,8 +22,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .batches import grams, scrambled, slices, texts_of, words_of
-from .common import cut, documents, partitions
+from .batches import grams, scrambled, slices, split_words, texts_of, words_of
+from .common import cut, documents, id_map, marked_by
 from .graph import components
 
 SHINGLE = 4
@@ -33,6 +35,11 @@ DELETION_SEGMENTS = 2
 #: Sets held by more than this share of all rows are indexed once; at most 1 / HOT_SHARE of them exist.
 HOT_SHARE = 0.001
 BITS = 512
+#: Segments of a band beyond its need, as a part of the need: so many of the emptiest are left out for nothing.
+SPARE = 12
+#: Rows of segments with one element or none are dealt over so many salts: only those can be common to many sets.
+SALTS = 16
+ROW = "__row"
 INDEXED, PROBING = 1, 2
 
 
@@ -52,7 +59,8 @@ def bands(percent: int, upto: int) -> tuple[tuple[int, int, int], ...]:
     while low <= upto:
         high = max(low, int(low * BAND_RATIO))
         total = np.arange(2, 2 * high + 1, dtype=np.int64)
-        out.append((low, high, int((total + 2 * (-percent * total // (100 + percent))).max()) + 1))
+        need = int((total + 2 * (-percent * total // (100 + percent))).max()) + 1
+        out.append((low, high, need + need // SPARE))
         low = high + 1
     return tuple(out)
 
@@ -105,8 +113,9 @@ def shingle_sets(texts: list[bytes], k: int = SHINGLE) -> list[np.ndarray]:
     return out
 
 
-def signatures(elements: np.ndarray, percent: int) -> list[tuple[np.ndarray, int]]:
-    """(keys, roles) of one set: its segments, and the one-deletion neighbourhoods that its budgets or its index ask for."""
+def signatures(elements: np.ndarray, percent: int) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(keys, roles, sparse) of one set: its segments, and the one-deletion neighbourhoods that its budgets or its index
+    ask for. ``sparse`` tells the keys that stand for one element or none."""
     out = []
     mixed = scrambled(elements * np.uint64(0x9FB21C651E98DF25) + np.uint64(1))
     for band, segments, need, roles in plan_of(len(elements), percent):
@@ -117,136 +126,155 @@ def signatures(elements: np.ndarray, percent: int) -> list[tuple[np.ndarray, int
         label = np.arange(segments, dtype=np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F) + np.uint64(band * 0x165667B19E3779F9 & (1 << 64) - 1)
         keys = scrambled(sums + label)
         budget = budgets(sizes, need)
-        probed = budget > 0
-        if roles & INDEXED:
-            out += [(keys[probed], INDEXED | PROBING), (keys[~probed], INDEXED)]
-        else:
-            out.append((keys[probed], PROBING))
+        role = np.where(budget > 0, PROBING, 0).astype(np.int8) | np.int8(roles & INDEXED)
+        used = role > 0
+        out.append((keys[used], role[used], sizes[used] <= 1))
         for i in range(min(DELETION_SEGMENTS, segments)):
-            role = (roles & INDEXED) | (PROBING if budget[i] == 2 else 0)
-            if role and sizes[i]:
-                out.append((scrambled(sums[i] - mixed[segment == i] + label[i]), role))
+            own = (roles & INDEXED) | (PROBING if budget[i] == 2 else 0)
+            if own and sizes[i]:
+                near = scrambled(sums[i] - mixed[segment == i] + label[i])
+                out.append((near, np.full(len(near), own, dtype=np.int8), np.full(len(near), sizes[i] <= 2)))
     return out
 
 
-def set_key(elements: np.ndarray) -> int:
-    return int.from_bytes(hashlib.blake2b(elements.tobytes(), digest_size=8).digest(), "little", signed=True)
+def digest_of(text: bytes) -> bytes:
+    """128 bits of the words of a text."""
+    return hashlib.blake2b(b" ".join(split_words(text)), digest_size=16).digest()
 
 
 _WORDS = [f"w{i}" for i in range(BITS // 64)]
 
 
-def described(docs: DataFrame, k: int) -> DataFrame:
-    """doc_id, n, key of the set, and the parity of its elements in each of ``BITS`` classes.
+def parity(elements: np.ndarray, bits: int) -> np.ndarray:
+    """Parity of the number of elements in each of ``bits`` classes, packed in bytes."""
+    return np.packbits((np.bincount((elements & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1).astype(np.uint8), bitorder="little")
+
+
+def wide_parity(elements: np.ndarray) -> bytes | None:
+    """Parities in four classes or more for each element; none where ``BITS`` classes do."""
+    bits = 1 << (4 * len(elements) - 1).bit_length() if len(elements) else 0
+    return parity(elements, bits).tobytes() if bits > BITS else None
+
+
+def parities_differ(one: bytes, two: bytes) -> int:
+    """Classes in which two wide parities differ, the longer one folded to the length of the shorter."""
+    a, b = (np.frombuffer(x, dtype=np.uint64) for x in sorted((one, two), key=len))
+    return int(np.bitwise_count(a ^ np.bitwise_xor.reduce(b.reshape(-1, len(a)), axis=0)).sum())
+
+
+def described(rows: DataFrame, k: int) -> DataFrame:
+    """Row, doc_id, n, digest of the words, and the parity of the set's elements in each of ``BITS`` classes and more.
 
     Two parities differ in no more bits than the sets differ in elements, so they refuse pairs without loss.
     """
-    schema = "doc_id long, n long, key long, " + ", ".join(f"{w} long" for w in _WORDS)
+    schema = f"{ROW} long, doc_id long, n long, digest binary, " + ", ".join(f"{w} long" for w in _WORDS) + ", wide binary"
 
     def run(batches):
         for batch in slices(batches):
-            sets = shingle_sets(texts_of(batch), k)
-            parity = np.zeros((len(sets), BITS), dtype=np.uint8)
-            for row, s in zip(parity, sets):
-                row += (np.bincount((s & np.uint64(BITS - 1)).astype(np.int64), minlength=BITS) & 1).astype(np.uint8)
-            words = np.packbits(parity, axis=1).view(np.int64)
-            arrays = [batch.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_key(s) for s in sets], pa.int64())]
-            yield pa.RecordBatch.from_arrays([*arrays, *(pa.array(words[:, i].copy()) for i in range(len(_WORDS)))], names=["doc_id", "n", "key", *_WORDS])
+            texts = texts_of(batch)
+            sets = shingle_sets(texts, k)
+            words = np.array([parity(s, BITS) for s in sets], dtype=np.uint8).view(np.int64)
+            facts = [pa.array([len(s) for s in sets], pa.int64()), pa.array([digest_of(t) for t in texts], pa.binary())]
+            columns = [*batch.columns[:2], *facts, *(pa.array(words[:, i].copy()) for i in range(len(_WORDS))), pa.array([wide_parity(s) for s in sets], pa.binary())]
+            yield pa.RecordBatch.from_arrays(columns, names=[ROW, "doc_id", "n", "digest", *_WORDS, "wide"])
 
-    return docs.mapInArrow(run, schema)
+    return rows.select(ROW, "doc_id", "text").mapInArrow(run, schema)
 
 
-def buckets(docs: DataFrame, k: int, percent: int, hot: dict[int, int]) -> DataFrame:
-    """(sig, doc_id, role, leader) of all keys that two rows or more share and one of them probes. ``hot``: set key to the
-    one document that stands for the set."""
-    spark = docs.sparkSession
+def buckets(rows: DataFrame, k: int, percent: int, hot: dict[bytes, int]) -> DataFrame:
+    """(sig, row, role, leader) of all keys that two rows or more share and one of them probes. ``hot``: digest to the
+    one row that stands for the text."""
+    spark = rows.sparkSession
     shared = spark.sparkContext.broadcast(hot)  # at most 1 / HOT_SHARE entries
 
     def run(batches):
         once = shared.value
         for batch in slices(batches):
-            ids = batch.column(0).to_pylist()
-            keys, owner, role = [], [], []
-            for doc_id, elements in zip(ids, shingle_sets(texts_of(batch), k)):
-                if not len(elements) or once and once.get(set_key(elements), doc_id) != doc_id:
+            texts = texts_of(batch)
+            columns: list[list] = [[], [], [], []]
+            for row, text, elements in zip(batch.column(0).to_pylist(), texts, shingle_sets(texts, k)):
+                if not len(elements) or once and once.get(digest_of(text), row) != row:
                     continue
-                for own, r in signatures(elements, percent):
-                    keys.append(own)
-                    owner.append(np.full(len(own), doc_id, dtype=np.int64))
-                    role.append(np.full(len(own), r, dtype=np.int8))
-            if keys:
-                columns = [np.concatenate(keys).view(np.int64), np.concatenate(owner), np.concatenate(role)]
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["sig", "doc_id", "role"])
-
-    rows = docs.mapInArrow(run, "sig long, doc_id long, role byte")
-    same = Window.partitionBy("sig")
+                for keys, roles, sparse in signatures(elements, percent):
+                    salt = np.where(sparse, 1 + row % SALTS, 0).astype(np.int8)
+                    for column, values in zip(columns, (keys, np.full(len(keys), row, dtype=np.int64), roles, salt)):
+                        column.append(values)
+            if columns[0]:
+                own = [np.concatenate(c) for c in columns]
+                yield pa.RecordBatch.from_arrays([pa.array(own[0].view(np.int64)), *map(pa.array, own[1:])], names=["sig", ROW, "role", "salt"])
+
+    found = rows.select(ROW, "text").mapInArrow(run, f"sig long, {ROW} long, role byte, salt byte")
+    same = Window.partitionBy("sig", "salt")
     indexed = F.col("role").bitwiseAND(F.lit(INDEXED)) > 0
     probing = F.col("role").bitwiseAND(F.lit(PROBING)) > 0
-    led = rows.withColumns({"leader": F.min(F.when(indexed, F.col("doc_id"))).over(same), "probes": F.max(F.when(probing, 1)).over(same), "size": F.count(F.lit(1)).over(same)})
-    return led.where("size > 1 and probes = 1 and leader is not null").select("sig", "doc_id", "role", "leader")
-
-
-FILTER_BITS = 1 << 24
+    facts = {"leader": F.min(F.when(indexed, F.col(ROW))).over(same), "probes": F.max(F.when(probing, 1).otherwise(0)).over(same), "size": F.count(F.lit(1)).over(same)}
+    live = "size > 1 and probes = 1 and leader is not null"
+    led = cut(found.withColumns(facts).where(f"salt > 0 or ({live})"), "buckets")
+    # a sparse key's salts are put together here: one row a salt is aggregated, then handed back to the key's rows
+    parts = led.where("salt > 0").groupBy("sig", "salt").agg(F.first("leader").alias("leader"), F.first("probes").alias("probes"), F.first("size").alias("size"))
+    whole = parts.groupBy("sig").agg(F.min("leader").alias("leader"), F.max("probes").alias("probes"), F.sum("size").alias("size")).where(live).select("sig", "leader")
+    sparse = led.where("salt > 0").select("sig", ROW, "role").join(whole, "sig")
+    return led.where("salt = 0").select("sig", ROW, "role", "leader").unionByName(sparse)
 
 
-def _needed(ids: DataFrame) -> np.ndarray:
-    """Bit map of fixed size over hashed ids: rows whose bit is off are surely not needed."""
-    at = F.pmod(F.xxhash64("doc_id"), F.lit(FILTER_BITS)) + 1  # bitmap functions count from one
-    parts = ids.select(at.alias("at")).groupBy(F.bitmap_bucket_number("at").alias("part")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("at")).alias("bits"))
-    out = np.zeros((FILTER_BITS // 32768, 4096), dtype=np.uint8)
-    for part, bits in parts.collect():
-        out[part - 1] = np.frombuffer(bytes(bits), dtype=np.uint8)
-    return out.reshape(-1)
-
-
-def _facts(info: DataFrame, side: str, doc: str = "doc_id") -> DataFrame:
-    """Size, key and parity of each document with names that end in ``side``."""
-    return info.select(F.col("doc_id").alias(doc), *(F.col(c).alias(f"{c}_{side}") for c in ("n", "key", *_WORDS)))
+def _facts(info: DataFrame, side: str) -> DataFrame:
+    """Size, digest and parity of each row with names that end in ``side``; the row is called ``side``."""
+    return info.select(F.col(ROW).alias(side), *(F.col(c).alias(f"{c}_{side}") for c in ("n", "digest", *_WORDS)))
 
 
 def _close(percent: int, one: str, two: str):
-    """Whether sizes and parities allow a link, and whether all is equal."""
+    """Whether sizes and parities allow a link, and the most elements that linked sets of these sizes differ in."""
     total = F.col(f"n_{one}") + F.col(f"n_{two}")
     least = F.expr(f"((n_{one} + n_{two}) * {percent} + {99 + percent}) div {100 + percent}")
     apart = sum((F.bit_count(F.col(f"{w}_{one}").bitwiseXOR(F.col(f"{w}_{two}"))) for w in _WORDS), F.lit(0))
-    near = (F.least(f"n_{one}", f"n_{two}") >= least) & (apart <= total - 2 * least)
-    return near, (F.col(f"key_{one}") == F.col(f"key_{two}")) & (F.col(f"n_{one}") == F.col(f"n_{two}")) & (apart == 0)
+    most = total - 2 * least
+    return (F.least(f"n_{one}", f"n_{two}") >= least) & (apart <= most), most
 
 
-def linked(pairs: DataFrame, info: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
-    """The pairs (a, b) that are linked: by size and parity if those refuse, by key if all is equal, else on the texts."""
-    left, right = _facts(info, "a", "a"), _facts(info, "b", "b")
-    near, same = _close(percent, "a", "b")
-    hopeful = cut(pairs.join(left, "a").join(right, "b").where(near).select("a", "b", same.alias("same")), "hopeful")
-    open_pairs = hopeful.where("not same").select("a", "b")
-    sure = hopeful.where("same").select("a", "b")
-    needed = docs.sparkSession.sparkContext.broadcast(_needed(open_pairs.select(F.col("a").alias("doc_id")).union(open_pairs.select("b"))))
+def shingles_of(text: bytes, k: int) -> set[tuple]:
+    """The shingles themselves, as tuples of words."""
+    words = split_words(text)
+    return set(zip(*(words[i:] for i in range(k)))) if len(words) >= k else {tuple(words)} - {()}
 
-    def pick(batches):
-        bits = needed.value
-        for batch in batches:
-            at = batch.column(2).to_numpy()
-            keep = (bits[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1
-            yield pa.RecordBatch.from_arrays(batch.columns[:2], names=["doc_id", "text"]).filter(pa.array(keep))
 
-    hashed = docs.withColumn("at", F.pmod(F.xxhash64("doc_id"), F.lit(FILTER_BITS)))
-    texts = hashed.mapInArrow(pick, "doc_id long, text string").dropDuplicates(["doc_id"])
+def _hopeful(pairs: DataFrame, info: DataFrame) -> DataFrame:
+    """Of pairs (a, b, most) those whose wide parities differ in ``most`` classes at most."""
+    wide = info.where("wide is not null").select(F.col(ROW).alias("a"), F.col("wide").alias("one"))
+    both = pairs.join(wide, "a", "left").join(wide.toDF("b", "two"), "b", "left").select("a", "b", "most", "one", "two")
+
+    def run(batches):
+        for batch in batches:
+            rows = zip(*(batch.column(i).to_pylist() for i in (2, 3, 4)))
+            keep = [one is None or two is None or parities_differ(one, two) <= most for most, one, two in rows]
+            yield pa.RecordBatch.from_arrays(batch.columns[:2], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+    return both.mapInArrow(run, "a long, b long")
+
+
+def linked(pairs: DataFrame, info: DataFrame, rows: DataFrame, k: int, percent: int) -> DataFrame:
+    """The pairs (a, b) that are linked: by sizes and parities if those refuse, by the digest if the words are equal, else
+    by the shingles of both texts."""
+    near, most = _close(percent, "a", "b")
+    met = pairs.join(_facts(info, "a"), "a").join(_facts(info, "b"), "b").where(near)
+    close = cut(met.select("a", "b", most.alias("most"), (F.col("digest_a") == F.col("digest_b")).alias("same")), "close")
+    open_pairs = cut(_hopeful(close.where("not same"), info), "open")
+    ends = open_pairs.select(F.col("a").alias(ROW)).union(open_pairs.select("b"))
+    texts = marked_by(rows.select(ROW, "text"), id_map(ends, ROW), "wanted", ROW).where("wanted").select(ROW, "text").dropDuplicates([ROW])
     both = open_pairs.join(texts.toDF("a", "text_a"), "a").join(texts.toDF("b", "text_b"), "b").select("a", "b", "text_a", "text_b")
 
     def compare(batches):
         for whole in batches:
             for batch in slices([whole], "text_b"):
-                second = shingle_sets(texts_of(batch, "text_b"), k)
-                firsts = texts_of(batch, "text_a")
-                distinct = list(dict.fromkeys(firsts))
-                first = dict(zip(distinct, shingle_sets(distinct, k)))
-                keep = []
-                for t, s in zip(firsts, second):
-                    common = len(np.intersect1d(first[t], s, assume_unique=True))
-                    keep.append(100 * common >= percent * (len(first[t]) + len(s) - common) and common > 0)
+                keep, last, first = [], None, set()
+                for text, other in zip(texts_of(batch, "text_a"), texts_of(batch, "text_b")):
+                    if text != last:
+                        last, first = text, shingles_of(text, k)
+                    second = shingles_of(other, k)
+                    common = len(first & second)
+                    keep.append(100 * common >= percent * (len(first) + len(second) - common) and common > 0)
                 yield pa.RecordBatch.from_arrays(batch.columns[:2], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return sure.unionByName(both.mapInArrow(compare, "a long, b long"))
+    return close.where("same").select("a", "b").unionByName(both.mapInArrow(compare, "a long, b long"))
 
 
 def _cross(live: DataFrame, roots: DataFrame, info: DataFrame, percent: int) -> DataFrame:
@@ -255,14 +283,14 @@ def _cross(live: DataFrame, roots: DataFrame, info: DataFrame, percent: int) ->
     Sizes and parities are part of the join's condition, so a bucket of many sets that are alike but not linked lists
     next to nothing.
     """
-    label = roots.toDF("doc_id", "component")
-    rows = live.select("sig", "doc_id", "role").join(label, "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
+    label = roots.toDF(ROW, "component")
+    rows = live.select("sig", ROW, "role").join(label, ROW, "left").withColumn("component", F.coalesce("component", ROW))
     ends = rows.groupBy("sig").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("sig")
     mixed = cut(rows.join(ends, "sig", "left_semi"), "mixed")
 
     def side(role: int, name: str) -> DataFrame:
-        own = mixed.where(F.col("role").bitwiseAND(F.lit(role)) > 0).select("sig", F.col("doc_id").alias(name), F.col("component").alias(f"component_{name}"))
-        return own.join(_facts(info, name, name), name)
+        own = mixed.where(F.col("role").bitwiseAND(F.lit(role)) > 0).select("sig", F.col(ROW).alias(name), F.col("component").alias(f"component_{name}"))
+        return own.join(_facts(info, name), name)
 
     one, two = side(PROBING, "p"), side(INDEXED, "i").withColumnRenamed("sig", "sig_i")
     near, _ = _close(percent, "p", "i")
@@ -270,36 +298,69 @@ def _cross(live: DataFrame, roots: DataFrame, info: DataFrame, percent: int) ->
     return met.select(F.least("p", "i").alias("a"), F.greatest("p", "i").alias("b")).distinct()
 
 
-def near_duplicates(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
-    """Per row: doc_id, n_shingles, component_id (the smallest doc_id that links reach; the row's own without links).
+def _told_apart(docs: DataFrame, k: int) -> tuple[DataFrame, DataFrame, bool]:
+    """Rows with an id and a number of their own, what is known of each, and whether the number is the doc_id itself.
 
-    A null or empty text has no shingles and no links. Rows that repeat a doc_id count as that one document. Empty tables
-    give no rows.
+    It is, unless a doc_id stands in several rows: then the rows are written with new numbers.
     """
-    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
-    info = cut(described(slim, k), "sets")
-    rows = info.count()
-    held = info.where("n > 0").groupBy("key", "n", *_WORDS).agg(F.count(F.lit(1)).alias("rows"), F.min("doc_id").alias("first"))
-    hot = {r.key: r.first for r in held.where(F.col("rows") > max(50, rows * HOT_SHARE)).select("key", "first").collect()}
-    copies = info.join(F.broadcast(docs.sparkSession.createDataFrame(list(hot.items()), "key long, first long")), "key").where("doc_id <> first and n > 0").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))
-    live = cut(buckets(slim, k, percent, hot), "buckets")
-    star = live.where((F.col("role").bitwiseAND(F.lit(PROBING)) > 0) & (F.col("doc_id") != F.col("leader")))
-    stars = star.select(F.least("doc_id", "leader").alias("a"), F.greatest("doc_id", "leader").alias("b")).distinct()
-    facts = info.where("n > 0").dropDuplicates(["doc_id"])
-    first = cut(linked(stars, facts, slim, k, percent).unionByName(copies), "links")
+    named = docs.withColumn("doc_id", F.col("doc_id").cast("long")).where("doc_id is not null")
+    rows = named.withColumn(ROW, F.col("doc_id"))
+    info = cut(described(rows, k), "sets")
+    if info.groupBy("doc_id").count().where("count > 1").isEmpty():
+        return rows, info, True
+    rows = cut(named.withColumn(ROW, F.monotonically_increasing_id()), "rows")
+    return rows, cut(described(rows, k), "sets"), False
+
+
+def _classes(rows: DataFrame, info: DataFrame, unique: bool, k: int, percent: int) -> DataFrame:
+    """Row, doc_id, n and component, the smallest doc_id that links reach. Rows of one doc_id are one document."""
+    spark = rows.sparkSession
+    total = info.count()
+    full = info.where("n > 0")
+    held = full.groupBy("digest").agg(F.count(F.lit(1)).alias("rows"), F.min(ROW).alias("first"))
+    hot = {bytes(r.digest): r.first_row for r in held.where(F.col("rows") > max(50, total * HOT_SHARE)).select("digest", F.col("first").alias("first_row")).collect()}
+    once = F.broadcast(spark.createDataFrame(list(hot.items()), "digest binary, a long"))
+    copies = full.join(once, "digest").where(F.col(ROW) != F.col("a")).select("a", F.col(ROW).alias("b"))
+    live = cut(buckets(rows, k, percent, hot), "live")
+    star = live.where((F.col("role").bitwiseAND(F.lit(PROBING)) > 0) & (F.col(ROW) != F.col("leader")))
+    stars = star.select(F.least(ROW, "leader").alias("a"), F.greatest(ROW, "leader").alias("b")).distinct()
+    if not unique:
+        firsts = info.groupBy("doc_id").agg(F.min(ROW).alias("a"))
+        copies = copies.unionByName(info.select("doc_id", F.col(ROW).alias("b")).join(firsts, "doc_id").where("a <> b").select("a", "b"))
+    first = cut(linked(stars, full, rows, k, percent).unionByName(copies), "links")
     roots = components(first)
-    second = cut(linked(_cross(live, roots, facts, percent), facts, slim, k, percent), "links")
+    second = cut(linked(_cross(live, roots, full, percent), full, rows, k, percent), "links")
     if not second.isEmpty():
         roots = components(first.unionByName(second))
-    return info.select("doc_id", F.col("n").alias("n_shingles")).join(roots.toDF("doc_id", "component"), "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"))
+    told = info.select(ROW, "doc_id", "n").join(roots.toDF(ROW, "component"), ROW, "left").withColumn("component", F.coalesce("component", ROW))
+    if unique:
+        return told
+    least = told.groupBy("component").agg(F.min("doc_id").alias("least"), F.min_by(ROW, F.struct("doc_id", ROW)).alias("best"))
+    return cut(told.join(least, "component").select(ROW, "doc_id", "n", F.col("least").alias("component"), "best"), "told")
 
 
-def keep_first(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
-    """The rows of ``docs`` whose doc_id is the smallest of its component; rows without an id stay."""
-    from .common import fresh
+def near_duplicates(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
+    """Per row: doc_id, n_shingles, component_id (the smallest doc_id that links reach; the row's own without links).
+
+    A null or empty text has no shingles and no links. Rows of one doc_id are one document, whose links are those of all
+    its rows. A row without an id is listed with no component. Empty tables give no rows.
+    """
+    rows, info, unique = _told_apart(docs.select("doc_id", "text"), k)
+    told = _classes(rows, info, unique, k, percent).select("doc_id", F.col("n").alias("n_shingles"), F.col("component").alias("component_id"))
+    bare = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is null").withColumn(ROW, F.lit(0).cast("long"))
+    nameless = described(bare, k).select("doc_id", F.col("n").alias("n_shingles"), F.lit(None).cast("long").alias("component_id"))
+    return told.unionByName(nameless)
+
 
-    gone = near_duplicates(docs, k, percent).where("doc_id <> component_id").select(F.col("doc_id").alias("__gone_id"))
-    return docs.join(gone, F.col("doc_id") == F.col("__gone_id"), "left_anti")
+def keep_first(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
+    """One row of each component of ``docs``, that with its smallest doc_id; rows without an id stay."""
+    rows, info, unique = _told_apart(docs, k)
+    told = _classes(rows, info, unique, k, percent)
+    if unique:
+        gone = told.where("doc_id <> component").select(F.col("doc_id").alias("__gone_id"))
+        return docs.join(gone, F.col("doc_id") == F.col("__gone_id"), "left_anti")
+    held = rows.join(told.where(F.col(ROW) == F.col("best")).select(ROW), ROW, "left_semi").select(*docs.columns)
+    return docs.where("doc_id is null").unionByName(held)
 
 
 def op6_jaccard_join(spark, sf_dir: str) -> DataFrame:
