@@ -1,9 +1,11 @@
 """Adaptive context-mixing range coder for token ids, many independent blocks side by side.
 
-Each block starts from the same empty state. A context of two ids and one of one id each predict one id, with a measured
-chance of being right; order 0 spreads what is left over bit-length classes with adaptive shares and evenly inside a
-class. The three are mixed into one interval, which a 48-bit range coder narrows, 16 bits at a time. Blocks are lanes of
-NumPy arrays: one step codes one id of every block.
+A frame begins with a seed: its ids in the order of their frequency with their counts, how often ids of one size follow
+ids of another, and the likeliest successor of its common ids. Each block of the frame starts from that state, so any
+block can be read with the seed alone. Order 0 codes the bit length of an id's rank, with shares that adapt in the context
+of the rank before, and the rank inside its class by its count; orders 1 and 2 predict one id each from the one or two
+ids before, with a measured chance of being right. The three are mixed into one interval, which a 48-bit range coder
+narrows, 16 bits at a time. Blocks are lanes of NumPy arrays: one step codes one id of every block.
 """
 
 from __future__ import annotations
@@ -13,16 +15,22 @@ import zlib
 
 import numpy as np
 
-MAGIC = b"TKM1"
+MAGIC = b"TKM2"
 BLOCK = 4096
 LANES = 2048
-_ONE_BITS, _TWO_BITS = 10, 11
-_CLASSES = 18
+_ONE_BITS, _TWO_BITS = 12, 13
+_CLASSES = 19
+_MOST_IDS = (1 << _CLASSES - 1) - 1
+#: Classes up to this one are coded by counts, the rare ids beyond evenly.
+_COUNTED = 14
 _FULL = 1 << 15
 _U = np.uint64
 #: An interval is cut into 2**31 units: 2**16 for predictions and classes, each of 2**15 for the ids of a class.
 _TOTAL, _FINE = _U(31), 15
+#: Units that each class has at least, so that the even ones have a place for every id.
+_LEAST = 8
 _SHORT = _U(1 << 32)
+_SUCCESSORS = 1 << _ONE_BITS
 
 
 def _pulls() -> np.ndarray:
@@ -32,36 +40,106 @@ def _pulls() -> np.ndarray:
 
 
 _PULLS = _pulls()
-_STEPS = np.arange(_CLASSES + 1)
+_STEPS = np.arange(_CLASSES + 1) * _LEAST
+
+
+def _portions(counts: np.ndarray, whole: int) -> np.ndarray:
+    """Integers of at least one that sum to ``whole``, near the parts that ``counts`` make of it."""
+    out = counts * (whole - len(counts)) // max(1, int(counts.sum())) + 1
+    out[0] += whole - int(out.sum())
+    return out
+
+
+class Seed:
+    """What all blocks of a frame start from."""
+
+    def __init__(self, by_rank: np.ndarray, counts: np.ndarray, moves: np.ndarray, successors: np.ndarray) -> None:
+        if len(by_rank) > _MOST_IDS:
+            raise ValueError(f"more than {_MOST_IDS} different ids in a frame")
+        self.by_rank, self.counts, self.moves, self.successors = by_rank, counts, moves, successors
+        shares = [np.r_[0, np.cumsum(_portions(row + 1, _FULL))] for row in moves.astype(np.int64)]
+        self.shares = np.array(shares, dtype=np.int32)
+        # where a rank begins and how wide it is in its class's 2**15 units, and the rank at each unit
+        self.begin = np.zeros(len(by_rank) + 1, dtype=np.int64)
+        self.width = np.ones(len(by_rank) + 1, dtype=np.int64)
+        self.at = np.zeros((_COUNTED + 1, _FULL), dtype=np.int32)
+        for k in range(_COUNTED + 1):
+            lo, hi = (1 << k - 1, min(1 << k, len(by_rank) + 1)) if k else (0, 1)
+            if lo < hi:
+                own = _portions(counts[lo - 1 : hi - 1].astype(np.int64) if k else np.ones(1, dtype=np.int64), _FULL)
+                self.width[lo:hi], self.begin[lo:hi] = own, np.cumsum(own) - own
+                self.at[k] = np.repeat(np.arange(lo, hi), own)
+
+    @classmethod
+    def of(cls, arrays: list[np.ndarray]) -> tuple[Seed, list[np.ndarray]]:
+        """The seed of a frame's blocks, and the blocks as ranks from 1."""
+        ids = np.concatenate(arrays) if arrays else np.zeros(0, dtype=np.int64)
+        distinct, where, counts = np.unique(ids, return_inverse=True, return_counts=True)
+        order = np.lexsort((distinct, -counts))
+        rank = np.empty(len(order), dtype=np.int64)
+        rank[order] = np.arange(1, len(order) + 1)
+        ranks = np.split(rank[where.reshape(-1)], np.cumsum([len(a) for a in arrays])[:-1]) if arrays else []
+        flat = rank[where.reshape(-1)]
+        kinds = _classes(flat)
+        moves = np.bincount(kinds[:-1] * _CLASSES + kinds[1:], minlength=_CLASSES**2)[: _CLASSES**2].reshape(_CLASSES, _CLASSES) if len(flat) else np.zeros((_CLASSES, _CLASSES), dtype=np.int64)
+        successors = np.zeros(min(len(distinct) + 1, _SUCCESSORS), dtype=np.uint32)
+        common = flat[:-1] < _SUCCESSORS
+        pairs, seen = np.unique(flat[:-1][common] << 20 | flat[1:][common], return_counts=True)
+        best = np.lexsort((pairs, seen))  # the last of a rank is its most frequent
+        successors[pairs[best] >> 20] = pairs[best] & (1 << 20) - 1
+        return cls(distinct[order], counts[order], moves, successors), ranks
+
+    def to_bytes(self) -> bytes:
+        parts = [self.by_rank.astype("<u4"), self.counts.astype("<u4"), self.moves.astype("<u4"), self.successors.astype("<u4")]
+        body = zlib.compress(b"".join(np.ascontiguousarray(p).view(np.uint8).reshape(-1, 4).T.tobytes() for p in parts), 9)
+        return struct.pack("<III", len(self.by_rank), len(self.successors), len(body)) + body
+
+    @classmethod
+    def read(cls, frame: bytes, at: int) -> tuple[Seed, int]:
+        """The seed written at ``at``, and where it ends."""
+        n, m, size = struct.unpack_from("<III", frame, at)
+        try:
+            raw = zlib.decompress(frame[at + 12 : at + 12 + size])
+        except zlib.error as e:
+            raise ValueError("a frame's seed is damaged") from e
+        parts, spot = [], 0
+        for count in (n, n, _CLASSES**2, m):
+            own = np.frombuffer(raw, dtype=np.uint8, count=4 * count, offset=spot).reshape(4, count).T
+            parts.append(np.ascontiguousarray(own).view("<u4").reshape(-1).astype(np.int64))
+            spot += 4 * count
+        return cls(parts[0], parts[1], parts[2].reshape(_CLASSES, _CLASSES), parts[3]), at + 12 + size
 
 
 class _Model:
     """Predictions and shares of ``lanes`` blocks, updated alike by both directions.
 
-    A table entry is eight times the predicted id plus how sure it is (0 to 7).
+    A table entry is eight times the predicted rank plus how sure it is (0 to 7).
     """
 
-    def __init__(self, lanes: int) -> None:
+    def __init__(self, lanes: int, seed: Seed) -> None:
         self.row = np.arange(lanes, dtype=np.int64)
-        self.row_one, self.row_two, self.row_sure = self.row << _ONE_BITS, self.row << _TWO_BITS, self.row << 3
-        self.one = np.zeros(lanes << _ONE_BITS, dtype=np.int32)
+        self.row_one, self.row_two, self.row_sure, self.row_kind = self.row << _ONE_BITS, self.row << _TWO_BITS, self.row << 3, self.row * _CLASSES
+        first = np.zeros(1 << _ONE_BITS, dtype=np.int32)
+        first[: len(seed.successors)] = seed.successors << 3
+        self.one = np.tile(first, lanes)
         self.two = np.zeros(lanes << _TWO_BITS, dtype=np.int32)
-        self.chance_one = np.tile((np.arange(8) * 5000 + 1500).astype(np.int32), lanes)
+        self.chance_one = np.tile((np.arange(8) * 5000 + 4000).astype(np.int32), lanes)
         self.chance_two = np.tile((np.arange(8) * 6000 + 3000).astype(np.int32), lanes)
-        self.shares = np.tile((np.arange(_CLASSES + 1) * _FULL // _CLASSES).astype(np.int32), (lanes, 1))
+        self.shares = np.tile(seed.shares, (lanes, 1))
         self.last = np.zeros(lanes, dtype=np.int64)
         self.before = np.zeros(lanes, dtype=np.int64)
+        self.kind = np.zeros(lanes, dtype=np.int64)
 
     def narrow(self, lanes: int) -> None:
         """Only the first ``lanes`` blocks go on."""
         if lanes < len(self.row):
-            for name in ("row", "row_one", "row_two", "row_sure", "last", "before", "shares"):
+            for name in ("row", "row_one", "row_two", "row_sure", "row_kind", "last", "before", "kind"):
                 setattr(self, name, getattr(self, name)[:lanes])
 
     def predict(self) -> None:
-        mixed = self.last * 0x9E3779B1
-        self.at_one = (mixed >> 14 & (1 << _ONE_BITS) - 1) + self.row_one
-        self.at_two = ((self.before * 0x85EBCA6B ^ mixed) >> 13 & (1 << _TWO_BITS) - 1) + self.row_two
+        self.at_one = (self.last & (1 << _ONE_BITS) - 1) + self.row_one
+        self.at_two = ((self.before * 0x85EBCA6B ^ self.last * 0x9E3779B1) >> 13 & (1 << _TWO_BITS) - 1) + self.row_two
+        self.now_kind = self.row_kind + self.kind
         one, two = self.one.take(self.at_one), self.two.take(self.at_two)
         self.id_one, self.id_two = one >> 3, two >> 3
         self.sure_one, self.sure_two = one & 7, two & 7
@@ -73,12 +151,12 @@ class _Model:
         self.rest = 65536 - self.known
 
     def edge(self, lanes: np.ndarray, k: np.ndarray) -> np.ndarray:
-        """Where class ``k`` begins in each of ``lanes``; every class has one unit at least."""
-        return self.known[lanes] + k + ((self.rest[lanes] - _CLASSES) * self.shares[lanes, k] >> 15)
+        """Where class ``k`` begins in each of ``lanes``; every class has ``_LEAST`` units at least."""
+        return self.known[lanes] + k * _LEAST + ((self.rest[lanes] - _CLASSES * _LEAST) * self.shares[self.now_kind[lanes], k] >> 15)
 
     def edges(self, lanes: np.ndarray) -> np.ndarray:
         """Where every class begins, and the end, one row per lane."""
-        return ((self.rest[lanes] - _CLASSES)[:, None] * self.shares[lanes] >> 15) + (self.known[lanes][:, None] + _STEPS)
+        return ((self.rest[lanes] - _CLASSES * _LEAST)[:, None] * self.shares[self.now_kind[lanes]] >> 15) + (self.known[lanes][:, None] + _STEPS)
 
     def update(self, ids: np.ndarray, hit_one: np.ndarray, hit_two: np.ndarray, classes: np.ndarray, gone: np.ndarray) -> None:
         new = ids.astype(np.int32)
@@ -89,11 +167,22 @@ class _Model:
             # a miss halves the sureness, and an unsure guess gives way; a hit adds one
             guess = np.where(sure > 1, guess, new)
             table[at] = (guess << 3) + np.where(hit, np.minimum(sure + 1, 7), sure >> 1)
-            chance[slot] = now + ((hit * np.int32(62700) + np.int32(300)) - now >> 4)
+            chance[slot] = now + ((hit * np.int32(61000) + np.int32(300)) - now >> 5)
         if len(gone):
-            now = self.shares[gone]
-            self.shares[gone] = now + (_PULLS[classes] - now >> 5)
+            at = self.now_kind[gone]
+            now = self.shares[at]
+            self.shares[at] = now + (_PULLS[classes] - now >> 6)
         self.before, self.last = self.last, ids
+        self.kind = _classes(ids)
+
+
+def _parts(seed: Seed, ranks: np.ndarray, classes: np.ndarray, units: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Begin and size of ranks in the ``units`` of their classes, in fine units."""
+    counted = classes <= _COUNTED
+    extra = np.maximum(classes - 1, 0)
+    even = (units << _FINE) >> extra
+    begin = np.where(counted, units * seed.begin[ranks], even * (ranks & (1 << extra) - 1))
+    return begin, np.where(counted, units * seed.width[ranks], even)
 
 
 def _classes(ids: np.ndarray) -> np.ndarray:
@@ -101,18 +190,18 @@ def _classes(ids: np.ndarray) -> np.ndarray:
     return np.frexp(ids.astype(np.float64))[1].astype(np.int64)
 
 
-def encode_blocks(blocks: list[np.ndarray]) -> list[bytes]:
-    """Code each array of ids below 2**17 on its own."""
+def encode_blocks(blocks: list[np.ndarray], seed: Seed) -> list[bytes]:
+    """Code each array of ranks on its own."""
     order = sorted(range(len(blocks)), key=lambda i: -len(blocks[i]))
     out: list[bytes] = [b""] * len(blocks)
     for start in range(0, len(order), LANES):
         group = order[start : start + LANES]
-        for i, coded in zip(group, _encode([blocks[i] for i in group])):
+        for i, coded in zip(group, _encode([blocks[i] for i in group], seed)):
             out[i] = coded
     return out
 
 
-def _encode(blocks: list[np.ndarray]) -> list[bytes]:
+def _encode(blocks: list[np.ndarray], seed: Seed) -> list[bytes]:
     """Blocks come longest first, so the lanes still at work are a prefix."""
     lengths = np.array([len(b) for b in blocks])
     lanes, steps = len(blocks), int(lengths[0]) if len(blocks) else 0
@@ -121,7 +210,7 @@ def _encode(blocks: list[np.ndarray]) -> list[bytes]:
         ids[: len(b), i] = b
     width = steps * 2 + 16
     words = np.zeros(lanes * width, dtype=np.int64)
-    model = _Model(lanes)
+    model = _Model(lanes, seed)
     put = np.arange(lanes, dtype=np.int64) * width + 1
     low = np.zeros(lanes, dtype=_U)
     span = np.full(lanes, (1 << 48) - 1, dtype=_U)
@@ -138,10 +227,9 @@ def _encode(blocks: list[np.ndarray]) -> list[bytes]:
         classes = _classes(x[gone])
         if len(gone):
             first = model.edge(gone, classes)
-            extra = np.maximum(classes - 1, 0)
-            part = (model.edge(gone, classes + 1) - first << _FINE) >> extra
+            begin, part = _parts(seed, x[gone], classes, model.edge(gone, classes + 1) - first)
             size[gone] = part
-            base[gone] = (first << _FINE) + part * (x[gone] & (1 << extra) - 1)
+            base[gone] = (first << _FINE) + begin
         unit = own_span >> _TOTAL
         own_low += unit * base.astype(_U)
         np.multiply(unit, size.astype(_U), out=own_span)
@@ -178,17 +266,17 @@ def _flush(words: np.ndarray, put: np.ndarray, low: np.ndarray, span: np.ndarray
         short = short[span[short] < _SHORT]
 
 
-def decode_blocks(coded: list[bytes], lengths: list[int]) -> list[np.ndarray]:
+def decode_blocks(coded: list[bytes], lengths: list[int], seed: Seed) -> list[np.ndarray]:
     order = sorted(range(len(coded)), key=lambda i: -lengths[i])
     out: list[np.ndarray] = [np.zeros(0, dtype=np.int64)] * len(coded)
     for start in range(0, len(order), LANES):
         group = order[start : start + LANES]
-        for i, ids in zip(group, _decode([coded[i] for i in group], np.array([lengths[i] for i in group]))):
+        for i, ids in zip(group, _decode([coded[i] for i in group], np.array([lengths[i] for i in group]), seed)):
             out[i] = ids
     return out
 
 
-def _decode(coded: list[bytes], lengths: np.ndarray) -> list[np.ndarray]:
+def _decode(coded: list[bytes], lengths: np.ndarray, seed: Seed) -> list[np.ndarray]:
     lanes, steps = len(coded), int(lengths[0]) if len(coded) else 0
     width = max(map(len, coded), default=0) // 2 + 16
     words = np.zeros((lanes, width), dtype=_U)
@@ -198,7 +286,7 @@ def _decode(coded: list[bytes], lengths: np.ndarray) -> list[np.ndarray]:
     words = words.reshape(-1)
     take = np.arange(lanes, dtype=np.int64) * width + 3
     span = np.full(lanes, (1 << 48) - 1, dtype=_U)
-    model = _Model(lanes)
+    model = _Model(lanes, seed)
     ids = np.zeros((steps, lanes), dtype=np.int64)
     for step in range(steps):
         n = int(np.searchsorted(-lengths, -step, side="left"))
@@ -220,12 +308,14 @@ def _decode(coded: list[bytes], lengths: np.ndarray) -> list[np.ndarray]:
             classes = (edges <= at[gone, None]).sum(axis=1) - 1
             lane = np.arange(len(gone))
             first = edges[lane, classes]
+            units, inside = edges[lane, classes + 1] - first, fine[gone] - (first << _FINE)
             extra = np.maximum(classes - 1, 0)
-            part = (edges[lane, classes + 1] - first << _FINE) >> extra
-            low = np.minimum((fine[gone] - (first << _FINE)) // part, (1 << extra) - 1)
+            counted = seed.at[np.minimum(classes, _COUNTED), inside // units]
+            ranks = np.where(classes <= _COUNTED, counted, (1 << extra) + np.minimum(inside // ((units << _FINE) >> extra), (1 << extra) - 1))
+            begin, part = _parts(seed, np.minimum(ranks, len(seed.by_rank)), classes, units)
             size[gone] = part
-            base[gone] = (first << _FINE) + part * low
-            x[gone] = np.where(classes > 0, (1 << extra) + low, 0)
+            base[gone] = (first << _FINE) + begin
+            x[gone] = ranks
         own_value -= unit * base.astype(_U)
         np.multiply(unit, size.astype(_U), out=own_span)
         _refill(words, own_take, own_value, own_span)
@@ -244,40 +334,42 @@ def _refill(words: np.ndarray, take: np.ndarray, value: np.ndarray, span: np.nda
 
 
 def write_frames(frames: list[np.ndarray], block: int = BLOCK) -> list[bytes]:
-    """Each array of ids as one self-contained frame: magic, block length, blocks with their length, size and CRC-32."""
-    cuts = [[f[i : i + block] for i in range(0, len(f), block)] for f in frames]
-    coded = iter(encode_blocks([b for c in cuts for b in c]))
+    """Each array of ids as one self-contained frame: magic, block length, seed, blocks with their length, size and CRC-32.
+
+    A frame of more than 262 143 different ids raises ValueError.
+    """
     out = []
-    for blocks in cuts:
-        bodies = [next(coded) for _ in blocks]
-        heads = [struct.pack("<III", len(b), len(body), zlib.crc32(b.astype("<u4").tobytes())) for b, body in zip(blocks, bodies)]
-        out.append(MAGIC + struct.pack("<II", block, len(blocks)) + b"".join(heads) + b"".join(bodies))
+    for ids in frames:
+        cuts = [ids[i : i + block] for i in range(0, len(ids), block)]
+        seed, ranks = Seed.of(cuts)
+        bodies = encode_blocks(ranks, seed)
+        heads = [struct.pack("<III", len(b), len(body), zlib.crc32(b.astype("<u4").tobytes())) for b, body in zip(cuts, bodies)]
+        out.append(MAGIC + struct.pack("<II", block, len(cuts)) + seed.to_bytes() + b"".join(heads) + b"".join(bodies))
     return out
 
 
 def read_frames(frames: list[bytes]) -> list[np.ndarray]:
     """Ids of each frame as unsigned 32-bit integers; a block whose checksum fails raises ValueError."""
-    coded, lengths, sums, counts = [], [], [], []
+    out = []
     for frame in frames:
         if frame[:4] != MAGIC:
             raise ValueError("not a frame of token ids")
         _, n = struct.unpack_from("<II", frame, 4)
-        at = 12 + 12 * n
+        seed, head = Seed.read(frame, 12)
+        at = head + 12 * n
+        coded, lengths, sums = [], [], []
         for i in range(n):
-            length, size, crc = struct.unpack_from("<III", frame, 12 + 12 * i)
+            length, size, crc = struct.unpack_from("<III", frame, head + 12 * i)
             coded.append(frame[at : at + size])
             lengths.append(length)
             sums.append(crc)
             at += size
         if at != len(frame):
             raise ValueError("a frame of another length than it says")
-        counts.append(n)
-    blocks = [b.astype("<u4") for b in decode_blocks(coded, lengths)]
-    for b, crc in zip(blocks, sums):
-        if zlib.crc32(b.tobytes()) != crc:
-            raise ValueError("a block's checksum differs")
-    out, at = [], 0
-    for n in counts:
-        out.append(np.concatenate(blocks[at : at + n]) if n else np.zeros(0, dtype="<u4"))
-        at += n
+        known = np.r_[0, seed.by_rank].astype("<u4")
+        blocks = [known[np.minimum(b, len(known) - 1)] for b in decode_blocks(coded, lengths, seed)]
+        for b, crc in zip(blocks, sums):
+            if zlib.crc32(b.tobytes()) != crc:
+                raise ValueError("a block's checksum differs")
+        out.append(np.concatenate(blocks) if n else np.zeros(0, dtype="<u4"))
     return out

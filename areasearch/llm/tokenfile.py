@@ -1,8 +1,9 @@
 """Token ids of whole documents in checksummed, context-mixed blocks, as a table of frames.
 
-Documents are range-partitioned and sorted by doc_id. Each partition writes frames: whole documents in order, coded in
-blocks that start afresh and carry a checksum. Any frame can be read alone, so readers split and retry freely; one row
-of a frame also tells its documents and where its ids begin inside the partition.
+Documents are range-partitioned by doc_id, into as many partitions as their bytes ask for, and sorted. Each partition
+writes frames: whole documents in order, coded in blocks of one length that start afresh from the frame's seed and carry a
+checksum. Any frame can be read alone, so readers split and retry freely; one row of a frame also tells its documents and
+where its ids begin inside the partition.
 """
 
 from __future__ import annotations
@@ -17,59 +18,51 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .batches import slices
-from .common import documents, lean_batches, partitions, shared_dir
-from .rangecoder import BLOCK, read_frames, write_frames
+from .common import documents, lean_batches, shared_dir, text_or_empty
+from .rangecoder import read_frames, write_frames
 from .tokens import default_vocabulary, encoder
 
-#: Ids that a frame aims at, and ids that are coded side by side.
-FRAME_IDS = 1 << 16
-BATCH_IDS = 1 << 22
+#: Bytes of text that a partition aims at, and ids after which a frame is closed.
+PARTITION_BYTES = 1 << 23
+FRAME_IDS = 1 << 22
 FRAMES = "part int, frame long, first long, n_ids long, doc_ids array<long>, doc_tokens array<long>, payload binary"
 
 
 def write_tokens(docs: DataFrame, path: str, vocabulary: str | None = None) -> None:
-    """Write the ids of all texts (null: empty) and an end id each, in ascending doc_id order, nulls last."""
+    """Write the ids of all texts (null: empty) and an end id each, in ascending doc_id order, nulls last.
+
+    Rows of one doc_id stand in the order of a hash of their texts. An empty table gives a table without frames.
+    """
     vocabulary = vocabulary or default_vocabulary()
-    order = F.col("doc_id").asc_nulls_last()
-    lined = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").repartitionByRange(partitions(docs.sparkSession), order).sortWithinPartitions(order, "text")
+    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    size = slim.agg(F.sum(F.octet_length(text_or_empty()).cast("long"))).first()[0] or 0
+    order = [F.col("doc_id").asc_nulls_last(), F.xxhash64("text")]
+    lined = slim.repartitionByRange(max(1, -(-size // PARTITION_BYTES)), *order, F.monotonically_increasing_id()).sortWithinPartitions(*order)
 
     def run(batches):
         own, part = encoder(vocabulary), TaskContext.get().partitionId()
-        held: list[tuple[list, list, list]] = []
-        first = frame = total = 0
-        open_frame: tuple[list, list, list] = ([], [], [])
-        size = 0
+        first = frame = size = 0
+        held: tuple[list, list, list] = ([], [], [])
 
         def coded():
-            nonlocal first, frame
-            arrays = [np.frombuffer(b"".join(ids), dtype="<u4").astype(np.int64) for _, _, ids in held]
-            block = min(BLOCK, max(256, 1 << (sum(map(len, arrays)) // 512).bit_length()))
-            payloads = write_frames(arrays, block)
-            rows = {name: [] for name in ("part", "frame", "first", "n_ids", "doc_ids", "doc_tokens", "payload")}
-            for (doc_ids, counts, _), ids, payload in zip(held, arrays, payloads):
-                for name, value in zip(rows, (part, frame, first, len(ids), doc_ids, counts, payload)):
-                    rows[name].append(value)
-                first, frame = first + len(ids), frame + 1
+            doc_ids, counts, ids = held
+            (payload,) = write_frames([np.frombuffer(b"".join(ids), dtype="<u4").astype(np.int64)])
+            row = (part, frame, first, size, doc_ids, counts, payload)
             kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary()]
-            return pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(rows.values(), kinds)], names=list(rows))
+            names = ["part", "frame", "first", "n_ids", "doc_ids", "doc_tokens", "payload"]
+            return pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(row, kinds)], names=names)
 
         for batch in slices(batches):
             for doc_id, ids in zip(batch.column(0).to_pylist(), own.encode(batch.column(1).to_pylist())):
                 n = len(ids) // 4
-                for column, value in zip(open_frame, (doc_id, n, ids)):
+                for column, value in zip(held, (doc_id, n, ids)):
                     column.append(value)
                 size += n
-                total += n
                 if size >= FRAME_IDS:
-                    held.append(open_frame)
-                    open_frame, size = ([], [], []), 0
-            if total >= BATCH_IDS and held:
-                yield coded()
-                held, total = [], size
-        if open_frame[0]:
-            held.append(open_frame)
+                    yield coded()
+                    first, frame, size, held = first + size, frame + 1, 0, ([], [], [])
         own.trim()
-        if held:
+        if size:
             yield coded()
 
     lean_batches(docs.sparkSession)
@@ -88,18 +81,15 @@ def read_documents(spark: SparkSession, path: str, with_ids: bool = False) -> Da
 
     def run(batches):
         for whole in batches:
-            step = max(1, BATCH_IDS // FRAME_IDS)
-            for lo in range(0, whole.num_rows, step):
-                batch = whole.slice(lo, step)
+            for i in range(whole.num_rows):
+                part, at, own_ids, own_counts, payload = (whole.column(c)[i].as_py() for c in range(5))
                 rows: list[list] = [[], [], [], [], [], []]
-                parts, firsts, doc_ids, counts, payloads = (batch.column(i).to_pylist() for i in range(5))
-                for part, at, own_ids, own_counts, ids in zip(parts, firsts, doc_ids, counts, read_frames(payloads)):
-                    raw, spot = ids.tobytes(), 0
-                    for doc_id, n in zip(own_ids, own_counts):
-                        own = raw[spot * 4 : (spot + n) * 4]
-                        for column, value in zip(rows, (part, doc_id, at + spot, n, zlib.crc32(own), own)):
-                            column.append(value)
-                        spot += n
+                raw, spot = read_frames([payload])[0].tobytes(), 0
+                for doc_id, n in zip(own_ids, own_counts):
+                    own = raw[spot * 4 : (spot + n) * 4]
+                    for column, value in zip(rows, (part, doc_id, at + spot, n, zlib.crc32(own), own)):
+                        column.append(value)
+                    spot += n
                 kinds = [pa.int32(), *[pa.int64()] * 4] + [pa.binary()] * with_ids
                 names = ["part", "doc_id", "at", "n_tokens", "ids_crc32"] + ["ids"] * with_ids
                 yield pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(rows, kinds)], names=names)
