@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -18,7 +19,8 @@ SAMPLE_CHARS = 20_000
 SIZES = (3, 4)
 SLOT_BITS = 20
 PROBES = 3
-LONGEST = 1 << 18
+#: N-grams that are hashed at once.
+CHUNK = 1 << 20
 #: Least share of a text's n-grams that its language must hold for the text to count as known. On held-out rows of the given
 #: tables clean texts hold 0.49 or more of theirs, random letters less than 0.05, unlearned scripts none.
 LEAST_SHARE = 0.2
@@ -36,37 +38,33 @@ def _letters() -> np.ndarray:
     return _LETTERS[0]
 
 
-def ngram_hashes(texts: list[str]) -> tuple[list[tuple[np.ndarray, np.ndarray]], np.ndarray]:
-    """For each n-gram size, hashes and the number of the text of each; and the letters of each text.
+def ngram_hashes(texts: list[str], chunk: int = CHUNK) -> tuple[Iterator[tuple[np.ndarray, np.ndarray]], np.ndarray]:
+    """Hashes of all n-grams and the number of the text of each, in pieces of ``chunk`` at most; and the letters of each text.
 
-    Texts are lower-cased, runs of other characters than letters become one space. Longer texts are read in pieces of
-    ``LONGEST`` characters; n-grams across two pieces are left out.
+    Texts are lower-cased, runs of other characters than letters become one space.
     """
-    pieces, owner = [], []
-    for i, text in enumerate(texts):
-        for at in range(0, len(text), LONGEST):
-            pieces.append(" " + text[at : at + LONGEST].lower() + " ")
-            owner.append(i)
+    pieces = [" " + text.lower() + " " for text in texts]
     if not pieces:
-        return [], np.zeros(len(texts), dtype=np.int64)
+        return iter(()), np.zeros(0, dtype=np.int64)
     codes = _letters()[np.frombuffer("".join(pieces).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)]
-    piece = np.repeat(np.arange(len(pieces)), [len(p) for p in pieces])
+    owner = np.repeat(np.arange(len(pieces), dtype=np.int32), [len(p) for p in pieces])
     keep = np.ones(len(codes), dtype=bool)
-    keep[1:] = (codes[1:] != 32) | (codes[:-1] != 32) | (piece[1:] != piece[:-1])
-    codes, piece = codes[keep].astype(np.uint64), piece[keep]
-    owners = np.array(owner)
-    letters = np.bincount(owners[piece], weights=codes != 32, minlength=len(texts)).astype(np.int64)
-    out = []
-    for n in SIZES:
-        count = len(codes) - n + 1
-        if count <= 0:
-            continue
-        mixed = np.full(count, n, dtype=np.uint64)
-        for i in range(n):
-            mixed = mixed * np.uint64(0x100000001B3) + codes[i : i + count]
-        whole = piece[:count] == piece[n - 1 :]
-        out.append((scrambled(mixed[whole]), owners[piece[:count][whole]]))
-    return out, letters
+    keep[1:] = (codes[1:] != 32) | (codes[:-1] != 32) | (owner[1:] != owner[:-1])
+    codes, owner = codes[keep], owner[keep]
+    letters = np.bincount(owner[codes != 32], minlength=len(texts)).astype(np.int64)
+
+    def hashes():
+        for n in SIZES:
+            for at in range(0, len(codes) - n + 1, chunk):
+                count = min(chunk, len(codes) - n + 1 - at)
+                mixed = np.full(count, n, dtype=np.uint64)
+                for i in range(n):
+                    mixed = mixed * np.uint64(0x100000001B3) + codes[at + i : at + i + count]
+                own = owner[at : at + count]
+                whole = own == owner[at + n - 1 : at + n - 1 + count]
+                yield scrambled(mixed[whole]), own[whole]
+
+    return hashes(), letters
 
 
 @dataclass
@@ -153,14 +151,23 @@ def fit(docs: DataFrame, texts_per_language: int = SAMPLE_TEXTS) -> LanguageFilt
     """Filter fitted on a bounded, repeatable sample of the labelled rows of ``docs`` that are not held out."""
     usable = docs.where(F.col("text").isNotNull() & F.col("lang").isNotNull() & ~held_out() & (F.length("text") <= SAMPLE_CHARS) & F.col("doc_id").isNotNull())
     mark = F.crc32(F.col("doc_id").cast("string").cast("binary"))
-    ids = usable.select("doc_id", "lang", mark.alias("mark")).withColumn("nth", F.row_number().over(Window.partitionBy("lang").orderBy("mark", "doc_id")))
+    marked = usable.select("doc_id", "lang", mark.alias("mark"))
+    # low marks only, some three times as many as are wanted, so that no task sees a language's rows
+    rate = F.least(F.lit(1.0), F.lit(3.0 * texts_per_language) / F.count(F.lit(1)))
+    low = F.broadcast(marked.groupBy("lang").agg((rate * F.lit(float(1 << 32))).alias("limit")))  # one row a label
+    few = marked.join(low, "lang").where(F.col("mark") <= F.col("limit"))
+    ids = few.withColumn("nth", F.row_number().over(Window.partitionBy("lang").orderBy("mark", "doc_id")))
     chosen = ids.where(F.col("nth") <= texts_per_language).select("doc_id").distinct()
     rows = usable.select("doc_id", "text", "lang").join(F.broadcast(chosen), "doc_id", "left_semi").orderBy("doc_id", "text", "lang").collect()
     return build_filter([r.text for r in rows], [r.lang for r in rows])
 
 
 def identify(docs: DataFrame, model: LanguageFilter, pred: str = "lang_pred", score: str = "score") -> DataFrame:
-    """``docs`` with predicted language and score added; only the text is looked at."""
+    """``docs`` with predicted language and score added; only the text is looked at.
+
+    A null text, or one without a letter, is ``und`` with score 0; repeated rows get the same answer; an empty table stays
+    empty. Arrow batches of the session are made small from here on, as whole texts are sent.
+    """
     lean_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model)  # of the size of the slots, whatever the data
     schema = docs.select("*", F.lit("").alias(pred), F.lit(0.0).alias(score)).schema
