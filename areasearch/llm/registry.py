@@ -26,6 +26,7 @@ def queries() -> dict:
 def oracle_sql() -> dict:
     return {
         "op4_mixing": mixing.OP4_SQL,
+        "op5_sharding": sharding.OP5_SQL,
         "op6_jaccard_join": jaccard.OP6_SQL,
         "op9_exact_dedup": exact_dedup.OP9_SQL,
         "op10_suffix_repeats": repeats.OP10_SQL,

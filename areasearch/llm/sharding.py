@@ -16,6 +16,8 @@ from .common import cut, documents, partitions
 
 PRIME = (1 << 31) - 1
 ROUNDS = 6
+#: The reversed polynomial of CRC-32, and its first and last mask.
+POLYNOMIAL, ALL_ONES = 0xEDB88320, 0xFFFFFFFF
 
 
 def round_keys(seed: int) -> list[tuple[int, int]]:
@@ -118,18 +120,24 @@ def _sql() -> str:
     for a, c in round_keys(17):
         y = f"((r * {a} + {c}) % {PRIME})"
         body = f"(select g, r as l, xor(l, ({y} * {y}) % {PRIME} & m) as r, b, m, n from {body})"
+    # CRC-32 byte by byte: the table of its remainders, then one look-up a byte
     return f"""
-with recursive d as (
-  select doc_id, strlen(coalesce(text, '')) + 1 as size, row_number() over (order by doc_id nulls last) - 1 as g from documents),
+with recursive t as (
+  select list_transform(range(256), lambda n: list_reduce(list_concat([n], range(8)), lambda x, i: case when x & 1 = 1 then xor(x >> 1, {POLYNOMIAL}) else x >> 1 end)) as crc),
+d as (
+  select doc_id, strlen(coalesce(text, '')) + 1 as size, row_number() over (order by doc_id nulls last) - 1 as g,
+    xor(list_reduce(list_concat([{ALL_ONES}::bigint], list_transform(regexp_extract_all(hex(encode(coalesce(text, ''))), '..'), lambda v: ('0x' || v)::bigint)),
+      lambda x, y: xor(x >> 8, crc[(xor(x, y) & 255) + 1])), {ALL_ONES}) as text_crc32
+  from documents, t),
 k as (
   select count(*) as n, greatest(1, (length(bin(greatest(count(*), 2) - 1)) + 1) // 2) as b from documents),
 w as (
   select d.g, d.g as x, k.b, (1::bigint << k.b) - 1 as m, k.n, true as fresh from d, k
   union all
   select g, (l << b) | r as x, b, m, n, false as fresh from {body})
-select d.doc_id, d.size, (w.x % 8)::int as shard, w.x // 8 as slot
+select d.doc_id, d.size, d.text_crc32, 'rows' as law, (w.x % 8)::int as shard, w.x // 8 as slot, null::int as grown_shard
 from w join d using (g) where not fresh and x < n
 """
 
 
-OP5_SQL_PLACES = _sql()
+OP5_SQL = _sql()

@@ -173,7 +173,11 @@ def parsed(pages: DataFrame, rules=RULES) -> DataFrame:
 
 
 def judged(pages: DataFrame, model: TokenRules, rules=RULES) -> DataFrame:
-    """page_id, host, path, rule, verdict, and confidence of the mined rule where one decided. A null url is judged too."""
+    """page_id, host, path, rule, verdict, and confidence of the mined rule where one decided.
+
+    A null url, or one without ``://``, has an empty host and path and gets the default; repeated rows are judged each; an
+    empty table gives no rows.
+    """
     shared = pages.sparkSession.sparkContext.broadcast(model)  # pruned rules only
     schema = "page_id long, host string, path string, rule string, verdict string, confidence double"
 
