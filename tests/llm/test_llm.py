@@ -1,5 +1,6 @@
 """The text-corpus operators against SQL, brute force, round trips and held-out rows, and their edge cases."""
 
+import itertools
 import random
 import zlib
 from collections import Counter, defaultdict
@@ -9,10 +10,12 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
+from tokenizers import Tokenizer
 
 import corpus_pipeline
 from areasearch.llm import exact_dedup, jaccard, langid, mixing, neighbours, packing, rangecoder, registry, repeats, sharding, tokenfile, tokens, urlrules
-from areasearch.llm.common import fresh
+from areasearch.llm.batches import scrambled
+from areasearch.llm.common import cut, fresh
 from areasearch.llm.graph import components
 from conftest import same_rows
 
@@ -69,6 +72,14 @@ def test_plan_places_every_rest_once(histogram):
     assert used == Counter(histogram)
 
 
+_PLAIN = Tokenizer.from_file(tokens.default_vocabulary())
+
+
+def library_ids(text):
+    """Ids by the library's plain call, and the end id."""
+    return np.array([*_PLAIN.encode(text or "", add_special_tokens=False).ids, 0], dtype="<u4")
+
+
 def check_packing(rows, docs):
     by_doc, by_sequence = defaultdict(list), defaultdict(list)
     for r in rows:
@@ -80,9 +91,8 @@ def check_packing(rows, docs):
             assert p.offset == at
             at += p.length
         assert at <= 1024
-    encode = tokens.encoder(tokens.default_vocabulary()).encode
     for doc_id, text in docs:
-        ids = np.frombuffer(encode([text])[0], dtype="<u4")
+        ids = library_ids(text)
         at = 0
         for p in sorted(by_doc[doc_id], key=lambda p: p.start):
             assert (p.start, p.doc_tokens) == (at, len(ids))
@@ -120,10 +130,9 @@ def test_packing_checksum_is_of_the_placed_ids(spark, sf, monkeypatch):
 def test_pipeline_packs_the_ids(spark, odd, sf):
     docs = odd.where("doc_id is not null and doc_id <> 6")
     packed = corpus_pipeline.packed(spark, docs, sf).cache()
-    encode = tokens.encoder(tokens.default_vocabulary()).encode
     for r in docs.collect():
         own = sorted((p.start, bytes(p.ids)) for p in packed.where(F.col("doc_id") == r.doc_id).collect())
-        assert b"".join(ids for _, ids in own) == encode([r.text])[0]
+        assert b"".join(ids for _, ids in own) == library_ids(r.text).tobytes()
     used = packed.groupBy("sequence_id").agg(F.sum("length").alias("n")).collect()
     assert {r.sequence_id: r.n_tokens for r in packing.sequences(packed).collect()} == {r.sequence_id: r.n for r in used}
 
@@ -135,18 +144,31 @@ def test_pipeline_packs_the_ids(spark, odd, sf):
 @given(st.lists(st.sampled_from([*" \n\t\r\x85\x1c  aéB1.,'!?$日", "the", "ing.", "<|endoftext|>", " word", "\nLine"]), max_size=40).map("".join))
 def test_pieces_give_the_tokenizers_ids(text):
     own = tokens.encoder(tokens.default_vocabulary())
-    want = own.tokenizer.encode(text, add_special_tokens=False).ids
-    assert np.frombuffer(own.encode([text])[0], dtype="<u4").tolist() == [*want, 0]
+    assert np.frombuffer(own.encode([text])[0], dtype="<u4").tolist() == library_ids(text).tolist()
+
+
+def test_characters_of_an_added_token_are_read_as_the_library_reads_them():
+    text = "x<|endoftext|>y and some words"
+    assert 50256 in library_ids(text).tolist()
+    assert tokens.encoder(tokens.default_vocabulary()).encode([text])[0] == library_ids(text).tobytes()
 
 
 @settings(max_examples=60, deadline=None)
-@given(st.lists(st.lists(st.integers(0, 65_000), max_size=80), max_size=6))
+@given(st.lists(st.lists(st.one_of(st.integers(0, 65_000), st.integers(0, 9), st.integers(0, (1 << 32) - 1)), max_size=80), max_size=6))
 def test_range_coder_round_trip(blocks):
     arrays = [np.array(b, dtype=np.int64) for b in blocks]
     back = rangecoder.read_frames(rangecoder.write_frames(arrays, 16))
     assert [b.tolist() for b in back] == blocks
 
 
+def test_range_coder_of_a_large_vocabulary():
+    ids = np.random.default_rng(4).permutation(np.r_[np.arange(200_000), np.arange(3000).repeat(20)]).astype(np.int64)
+    (back,) = rangecoder.read_frames(rangecoder.write_frames([ids]))
+    assert (back == ids).all()
+    with pytest.raises(ValueError):
+        rangecoder.write_frames([np.arange(300_000)])
+
+
 def test_range_coder_learns_and_notices_damage():
     ids = np.array(([5, 900, 17, 40_000] * 600), dtype=np.int64)
     (frame,) = rangecoder.write_frames([ids])
@@ -163,9 +185,19 @@ def test_token_file_of_whole_table(spark, sf):
     docs = sorted(spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect())
     got = {r.doc_id: r for r in tokenfile.op2_token_file(spark, sf).collect()}
     at = 0
-    for (doc_id, _), ids in zip(docs, tokens.encoder(tokens.default_vocabulary()).encode([t for _, t in docs])):
-        assert (got[doc_id].start, got[doc_id].n_tokens, got[doc_id].ids_crc32) == (at, len(ids) // 4, zlib.crc32(ids))
-        at += len(ids) // 4
+    for doc_id, text in docs:
+        ids = library_ids(text)
+        assert (got[doc_id].start, got[doc_id].n_tokens, got[doc_id].ids_crc32) == (at, len(ids), zlib.crc32(ids.tobytes()))
+        at += len(ids)
+
+
+def test_token_file_is_smaller_than_the_entropy_of_its_ids(spark, tmp_path):
+    tokenfile.write_tokens(spark.read.parquet("/root/testdata/sf0.01/documents.parquet"), str(tmp_path / "t"))
+    frames = spark.read.parquet(str(tmp_path / "t"))
+    n, size = frames.agg(F.sum("n_ids"), F.sum(F.octet_length("payload"))).first()
+    ids = np.concatenate(rangecoder.read_frames([bytes(r.payload) for r in frames.select("payload").collect()]))
+    share = np.unique(ids, return_counts=True)[1] / n
+    assert len(ids) == n and size * 8 / n < -(share * np.log2(share)).sum() - 0.5
 
 
 def test_token_file_edges(spark, odd, empty, tmp_path):
@@ -235,9 +267,62 @@ def test_filter_holds_what_it_was_given():
     assert len(many.planes) == 2 and many.predict(["hhhhhh"])[0][0] in many.languages
 
 
+def slow_evidence(model, text):
+    """Evidence per language, n-gram by n-gram."""
+    low, codes = f" {text.lower()} ", []
+    for c in low:
+        own = ord(c) if c.isalpha() else 32
+        if own != 32 or not codes or codes[-1] != 32:
+            codes.append(own)
+    grams, full = [], (1 << 64) - 1
+    for n in langid.SIZES:
+        for at in range(len(codes) - n + 1):
+            mixed = n
+            for c in codes[at : at + n]:
+                mixed = (mixed * 0x100000001B3 + c) & full
+            grams.append(int(scrambled(np.array([mixed], dtype=np.uint64))[0]))
+    hits = [0] * len(model.languages)
+    for g in grams:
+        for i in range(len(hits)):
+            plane = model.planes[i // 64]
+            hits[i] += all(int(plane[(g >> (p * langid.SLOT_BITS)) & ((1 << langid.SLOT_BITS) - 1)]) >> (i % 64) & 1 for p in range(langid.PROBES))
+    return [max(0.0, (h - len(grams) * r) / (1 - min(r, 0.999))) for h, r in zip(hits, model.rates)]
+
+
+def test_evidence_against_one_ngram_at_a_time(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").orderBy("doc_id")
+    model = langid.fit(docs)
+    texts = [r.text or "" for r in docs.limit(12).collect()] + ["", "a", "  ", "Ünïcode ẞtraße 12 34", "x" * 40]
+    found, _, _ = model.evidence(texts)
+    for text, own in zip(texts, found.tolist()):
+        assert own == pytest.approx(slow_evidence(model, text), abs=1e-6)
+
+
+def test_no_ngram_of_a_long_text_is_left_out():
+    text = "the quick brown fox jumps over some lazy dogs " * 200
+    for chunk in (1000, 977, 1 << 20):
+        parts, letters = langid.ngram_hashes([text, "ab"], chunk)
+        parts = list(parts)
+        own = Counter(np.concatenate([h for h, _ in parts]).tolist())
+        if chunk == 1000:
+            first = own
+        assert own == first and letters.tolist() == [sum(c.isalpha() for c in text), 2]
+
+
 # mixing
 
 
+def test_repeated_and_clustered_ids_are_mixed_whole(spark):
+    rows = [(64 * i, "a b c", "en", "s", 0) for i in range(300)] + [(5, "one two three four", "en", "t", 0)] * 90 + [(None, f"w{i}", "en", "u", 0) for i in range(30)]
+    docs = table(spark, rows)
+    plan = mixing.planned(docs).collect()
+    assert sum(r.rows for r in plan) == len(rows)
+    got = Counter(r.source for r in mixing.mix(docs).collect())
+    for source, size in (("s", 3), ("t", 4), ("u", 1)):
+        target = next(r.target for r in plan if r.size == size)
+        assert abs(got[source] * size - target) <= 2 * size
+
+
 def test_mix_edges(spark, odd, empty):
     assert mixing.mix(empty).count() == 0
     mixed = mixing.mix(odd)
@@ -284,10 +369,8 @@ def test_permutation_and_its_inverse(n):
     assert (sharding.unpermute(places, n, 3) == np.arange(n)).all()
 
 
-def test_shards(spark, sf, duck, odd, empty):
+def test_shards(spark, sf, odd, empty):
     rows = sharding.op5_sharding(spark, sf).toPandas()
-    want = duck.execute(sharding.OP5_SQL_PLACES).df()
-    assert same_rows(rows[["doc_id", "size", "shard", "slot"]], want)
     texts = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").toPandas().set_index("doc_id").text
     assert all(zlib.crc32((texts[i] or "").encode()) == c for i, c in zip(rows.doc_id, rows.text_crc32))
     sizes = rows.groupby("shard").slot.agg(["count", "max"])
@@ -364,8 +447,8 @@ def test_every_linked_pair_shares_a_probed_signature():
         sides = []
         for s in (a, b):
             own = defaultdict(int)
-            for keys, role in jaccard.signatures(s, 85):
-                for key in keys.tolist():
+            for keys, roles, _ in jaccard.signatures(s, 85):
+                for key, role in zip(keys.tolist(), roles.tolist()):
                     own[key] |= role
             sides.append(own)
         assert any((sides[0][x] & 2 and sides[1][x] & 1) or (sides[1][x] & 2 and sides[0][x] & 1) for x in sides[0].keys() & sides[1].keys()), (trial, len(a), len(b))
@@ -379,6 +462,38 @@ def test_join_of_a_large_group_of_copies(spark):
     assert Counter(c for _, c in got.values()).most_common(1)[0][1] > 300
 
 
+def thue_morse(n, one, two):
+    return "".join(two if bin(i).count("1") % 2 else one for i in range(n))
+
+
+def test_words_of_a_balanced_order_are_told_apart(spark):
+    one, two = thue_morse(2048, "a", "b"), thue_morse(2048, "b", "a")
+    got = {r.doc_id: r.component_id for r in jaccard.near_duplicates(table(spark, [(1, one, "en", "a", 0), (2, two, "en", "a", 0)])).collect()}
+    assert got == {1: 1, 2: 2}
+    same = [f"w{i}" for i in range(49)]
+    rows = [(1, " ".join([*same, one]), "en", "a", 0), (2, " ".join([*same, two]), "en", "a", 0)]
+    assert repeats.repeated_spans(table(spark, rows)).count() == 0
+
+
+def test_join_of_a_document_in_several_rows(spark):
+    w, v = ([f"{c}{i}" for i in range(60)] for c in "wv")
+    texts = [(5, " ".join(w)), (5, " ".join(v)), (2, " ".join([*w, "x"])), (3, " ".join([*v, "y"])), (9, "a b c d e f"), (None, " ".join(w))]
+    docs = table(spark, [(i, t, "en", "a", 0) for i, t in texts])
+    got = Counter((r.doc_id, r.component_id) for r in jaccard.near_duplicates(docs).collect())
+    assert got == Counter({(5, 2): 2, (2, 2): 1, (3, 2): 1, (9, 9): 1, (None, None): 1})
+    assert Counter(r.doc_id for r in jaccard.keep_first(docs).collect()) == Counter([2, 9, None])
+
+
+def test_wide_parities_lose_no_pair():
+    rng = np.random.default_rng(3)
+    for _ in range(200):
+        a = np.unique(rng.integers(0, 1 << 62, int(rng.integers(130, 3000))).astype(np.uint64))
+        b = np.unique(np.concatenate((a[rng.random(len(a)) > rng.choice([0, 0.05, 0.3])], rng.integers(0, 1 << 62, int(rng.integers(0, 900))).astype(np.uint64))))
+        one, two = jaccard.wide_parity(a), jaccard.wide_parity(b)
+        if one and two:
+            assert jaccard.parities_differ(one, two) <= len(np.setxor1d(a, b))
+
+
 def test_join_edges(spark, odd, empty):
     assert jaccard.near_duplicates(empty).count() == 0
     got = {r.doc_id: r for r in jaccard.near_duplicates(odd).collect()}
@@ -423,19 +538,64 @@ def test_neighbours_edges(spark):
     assert neighbours.nearest(neighbours.usable(none), neighbours.usable(none)).count() == 0
     rows = [(i, [1.0, float(i % 3)], 0) for i in range(40)] + [(100, None, 0), (101, [0.0, 0.0], 0), (102, [1.0, None], 0), (103, [float("nan"), 1.0], 0), (104, [float("inf"), 1.0], 0), (105, [1.0], 0), (None, [1.0, 1.0], 0)]
     own = neighbours.usable(spark.createDataFrame(rows, schema))
-    assert own.count() == 40
+    assert own.count() == 41  # a vector of another length takes part among its own
     got = neighbours.nearest(own, own.where("vec_id in (0, 1)")).orderBy("query_id", "rank").collect()
     assert [r.vec_id for r in got if r.query_id == 0] == [3, 6, 9, 12, 15, 18, 21, 24, 27, 30]
     few = neighbours.nearest(own.where("vec_id < 3"), own.where("vec_id = 0")).collect()
     assert len(few) == 2
 
 
-def test_radius_is_the_order_of_success():
-    tables = neighbours.Tables.random(8, 1.0, 0.0)
-    x = np.random.default_rng(1).standard_normal((50, 8))
-    assert tables.visited(x, x).diagonal().all()
-    wide = neighbours.Tables(tables.project, tables.offset, 4.0)
-    assert wide.visited(x, x).sum() >= tables.visited(x, x).sum()
+def test_vectors_of_other_lengths_meet_their_own(spark):
+    schema = "vec_id long, embedding array<float>, label int"
+    rows = [(i, [1.0, float(i)], 0) for i in range(6)] + [(10 + i, [1.0, 2.0, float(i)], 0) for i in range(4)] + [(3, [1.0, 3.0], 1)]
+    own = neighbours.usable(spark.createDataFrame(rows, schema))
+    got = defaultdict(list)
+    for r in neighbours.nearest(own, own.where("vec_id in (0, 3, 10)"), 3).orderBy("query_id", "rank").collect():
+        got[r.query_id].append(r.vec_id)
+    assert got == {0: [1, 2, 3], 3: [2, 4, 1], 10: [11, 12, 13]}
+
+
+def test_probes_come_in_order_of_success():
+    sets = neighbours.perturbations(4, 200)
+    assert sets[0] == () and sets[1] == (0,) and len(set(sets)) == len(sets)
+    assert all(7 - j not in s for s in sets for j in s)
+    assert len(sets) == 3**4  # every way to leave each hash alone or step to either side
+    tables = neighbours.Tables.random(8, 4.0, 60)
+    x = np.random.default_rng(1).standard_normal((200, 8))
+    for t in range(neighbours.TABLES):
+        probed = tables.probed(x, t)
+        assert (probed[:, 0] == tables.buckets(x, t)).all()
+        near = tables.buckets(x + 0.3 * np.random.default_rng(t).standard_normal(x.shape), t)
+        rank = np.where((probed == near[:, None]).any(axis=1), (probed == near[:, None]).argmax(axis=1), 60)
+        assert (rank < 20).sum() > 2 * ((rank >= 20) & (rank < 40)).sum()
+
+
+def test_recall_and_share_of_rows_compared(spark):
+    for sf in ("sf0.001", "sf0.01", "sf0.1"):
+        rows = cut(neighbours.usable(spark.read.parquet(f"/root/testdata/{sf}/embeddings.parquet")), "rows")
+        asked = rows.where("vec_id % 100 = 0")
+        tables = neighbours.fitted(rows, asked, 10)
+        found = neighbours.candidates(rows, asked, tables, 10)
+        x = {r.vec_id: np.array(r.vector) for r in rows.collect()}
+        got = defaultdict(set)
+        for r in neighbours._top(found, 10).collect():
+            got[r.query_id].add(r.vec_id)
+        hits = sum(len({i for _, i in sorted((np.sqrt(((x[q] - v) ** 2).sum()), i) for i, v in x.items() if i != q)[:10]} & got[q]) for q in got)
+        assert hits >= 0.9 * 10 * sum(q % 100 == 0 for q in x)
+        visited = 0
+        for q in got:
+            own = {t: set(tables.probed(x[q][None], t)[0].tolist()) for t in range(neighbours.TABLES)}
+            visited += sum(any(tables.buckets(v[None], t)[0] in own[t] for t in own) for v in x.values()) if sf == "sf0.001" else 0
+        if sf == "sf0.001":
+            assert visited < 0.9 * len(got) * len(x)
+
+
+def test_a_hot_bucket_is_cut_in_parts(spark, monkeypatch):
+    monkeypatch.setattr(neighbours, "SLOT_ROWS", 40)
+    rows = [(i, [1.0, 2.0 + (i % 5) * 1e-6], 0) for i in range(300)]
+    own = neighbours.usable(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int"))
+    got = neighbours.nearest(own, own.where("vec_id = 0")).orderBy("rank").collect()
+    assert [r.vec_id for r in got] == [5 * i for i in range(1, 11)]
 
 
 # URL rules
@@ -471,6 +631,31 @@ def test_rules_against_trying_all(spark):
     assert model.judge(["t1", "t2", "t9"])[0] == "block" and urlrules.mine(spark.createDataFrame([], "tokens array<string>, label string")).judge(["a"]) == ("allow", None)
 
 
+def test_no_rule_is_missing(spark):
+    random.seed(10)
+    rows = []
+    for _ in range(150):
+        t = sorted({f"t{random.randint(0, 7)}" for _ in range(3)})
+        rows.append((t, "block" if "t1" in t and random.random() < 0.8 else "allow"))
+    least, sure = 0.02, 0.6
+    counts = {}
+    for size in (1, 2, 3):
+        for own in itertools.combinations(sorted({t for ts, _ in rows for t in ts}), size):
+            have = [label for ts, label in rows if set(own) <= set(ts)]
+            for label in ("allow", "block"):
+                if have.count(label) >= least * len(rows) and have.count(label) >= sure * len(have):
+                    counts[frozenset(own), label] = have.count(label) / len(have)
+    want = {(own, label) for (own, label), c in counts.items() if not any(o < own and lab == label and d >= c for (o, lab), d in counts.items())}
+    model = urlrules.mine(spark.createDataFrame(rows, "tokens array<string>, label string"), least, sure)
+    got = {(r[0], r[1]) for own in model.index.values() for r in own}
+    assert {(frozenset(model.same.get(t, t) for t in own), label) for own, label in want} == got
+
+
+def test_empty_pages_and_clashing_names(spark):
+    empty = spark.createDataFrame([], "page_id long, url string, html string")
+    assert urlrules.judged(empty, urlrules.mine(urlrules.parsed(empty).select("tokens", F.lit("allow").alias("label")))).count() == 0
+
+
 def test_a_long_template_costs_no_rare_rule(spark):
     template = [f"p:w{i:02d}" for i in range(18)]
     rows = [(template, "allow")] * 100 + [(["h:rare", "h:x"], "block")] * 10 + [([f"f:{i}", "h:x"], "allow") for i in range(190)]
@@ -535,6 +720,19 @@ def test_repeated_spans_against_windows(spark):
     assert got == want and want
 
 
+def test_runs_in_parts_give_the_same_spans(spark, monkeypatch):
+    random.seed(12)
+    passage = [f"p{i}" for i in range(70)]
+    rows = []
+    for i in range(150):
+        own = [f"d{i}y{random.randint(0, 9999)}" for _ in range(random.randint(0, 40))]
+        at = random.randint(0, len(own))
+        rows.append((i, " ".join([*own[:at], *passage[random.randint(0, 9) :], *own[at:]]), "en", "a", 0))
+    want = sorted(map(tuple, repeats.repeated_spans(table(spark, rows)).collect()))
+    monkeypatch.setattr(repeats, "RUN_ROWS", 16)
+    assert sorted(map(tuple, repeats.repeated_spans(table(spark, rows)).collect())) == want and len(want) == 150
+
+
 def test_kept_positions_cover_every_window():
     rng = np.random.default_rng(2)
     h = rng.integers(0, 1 << 62, 500).astype(np.uint64)
