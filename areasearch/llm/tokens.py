@@ -2,8 +2,9 @@
 
 The vocabulary's pre-tokens never reach across a space or a line end that stands between other characters than white
 space, so such a text is the sum of its space-led words and line starts. Each distinct one goes through the tokenizer once
-per worker, many in one call, and is remembered in a table of bounded size. Texts with other runs of white space go through
-the tokenizer whole.
+per worker, many in one call, and is remembered in a table of bounded size. Texts with other runs of white space, or with
+the characters of one of the vocabulary's added tokens, go through the tokenizer whole: the ids are those of its plain call
+without special tokens added, which reads such characters as the added token.
 """
 
 from __future__ import annotations
@@ -15,9 +16,9 @@ from itertools import islice, repeat
 import numpy as np
 
 END_ID = 0
-REMEMBERED = 900_000
+REMEMBERED = 450_000
 #: Words that stay for the worker's next task: those it met first, the common ones.
-CARRIED = 300_000
+CARRIED = 250_000
 #: Words per call: one string that the tokenizer cuts at line ends.
 JOINED = 100
 #: Marks that a word may end with; the vocabulary cuts before them.
@@ -45,12 +46,13 @@ class Encoder:
         from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_file(vocabulary)
-        self.tokenizer.encode_special_tokens = True
         self.by_line, self.letters = Tokenizer.from_file(vocabulary), Tokenizer.from_file(vocabulary)
         bytewise = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
         for own, rest in ((self.by_line, self.tokenizer.pre_tokenizer), (self.letters, bytewise)):
-            own.encode_special_tokens = True
             own.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.Split("\n", "isolated"), rest])
+        for own in (self.tokenizer, self.by_line, self.letters):
+            own.model._resize_cache(0)  # words are remembered here
+        self.added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         (self.line_id,) = self.tokenizer.encode("\n", add_special_tokens=False).ids
         self.known: dict[str, bytes] = {}
         self.marks: dict[str, bytes] = {}
@@ -107,7 +109,7 @@ class Encoder:
         """Ids of each text and the end id; null counts as empty. The table is trimmed rather than grown past its bound."""
         out: list[bytes] = [self.end] * len(texts)
         plain, heads, rests = [], [], []
-        odd = [i for i, t in enumerate(texts) if t and _odd(t)]
+        odd = [i for i, t in enumerate(texts) if t and (_odd(t) or any(a in t for a in self.added))]
         skip = set(odd)
         for i, text in enumerate(texts):
             if text and i not in skip:
