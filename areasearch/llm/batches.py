@@ -30,7 +30,7 @@ def slices(batches, column: str = "text", limit: int = PIECE) -> Iterator[pa.Rec
 
 #: Key of the word hash, and words that a worker remembers: those it met first, the common ones.
 KEY = b"areasearch words"
-REMEMBERED = 400_000
+REMEMBERED = 100_000
 
 
 class _Known(dict):
