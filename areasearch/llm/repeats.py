@@ -14,7 +14,6 @@ parts are extended apart and their windows are put together by a 128-bit digest
 from __future__ import annotations
 
 import hashlib
-from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
@@ -22,14 +21,14 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .batches import grams, hashed, scrambled, slices, split_words, texts_of, words_of
+from .batches import grams, scrambled, slices, split_words, texts_of, words_of
 from .common import cut, documents, id_map, marked_by
 
 SPAN = 50
 SLIDE = 26
 GRAM = 6
 #: Rows of a run that are looked at together.
-RUN_ROWS = 5000
+RUN_ROWS = 2000
 #: Odd multiplier of the hash of a run of words, and its inverse modulo 2**64.
 BASE = 0x9E3779B97F4A7C15
 _INVERSE = pow(BASE, -1, 1 << 64)
@@ -50,13 +49,22 @@ def run_hashes(hashes: np.ndarray, n: int) -> np.ndarray:
     return scrambled((sums[ends] - sums[:-1]) * down[: len(hashes)])
 
 
-def kept_positions(hashes: np.ndarray, slide: int = SLIDE, gram: int = GRAM) -> np.ndarray:
-    """Positions that hold the lowest gram (the first of equals) of any ``slide`` successive positions of one text."""
-    n = len(hashes) - gram + 1
-    if n < slide:
-        return np.zeros(0, dtype=np.int64)
-    views = np.lib.stride_tricks.sliding_window_view(grams(hashes, gram)[:n], slide)
-    return np.unique(views.argmin(axis=1) + np.arange(len(views)))
+def kept_positions(hashes: np.ndarray, counts: np.ndarray, slide: int = SLIDE, gram: int = GRAM) -> np.ndarray:
+    """Positions that hold the lowest gram (the first of equals) of any ``slide`` successive positions of one text.
+
+    ``counts`` are the words of each text. The lowest of a window comes from the lowest of ever longer ones; a position's
+    number in the lower bits of its gram's hash tells where it stands and settles ties.
+    """
+    bits = max(24, int(len(hashes)).bit_length())
+    low = np.uint64((1 << bits) - 1)
+    best = (grams(hashes, gram) & ~low) | np.arange(len(hashes), dtype=np.uint64)
+    reach = 1
+    while reach < slide:
+        step = min(reach, slide - reach)
+        best = np.minimum(best[:-step], best[step:]) if len(best) > step else best[:0]
+        reach += step
+    last = np.repeat(np.cumsum(counts), counts)[: len(best)] - (slide + gram - 1)
+    return np.unique(best[np.arange(len(best)) <= last] & low).astype(np.int64)
 
 
 def suffixes(docs: DataFrame, span: int = SPAN, slide: int = SLIDE) -> DataFrame:
@@ -66,19 +74,12 @@ def suffixes(docs: DataFrame, span: int = SPAN, slide: int = SLIDE) -> DataFrame
     def run(batches):
         for batch in slices(batches):
             hashes, counts = words_of(texts_of(batch))
-            heads = run_hashes(hashes, size)
-            out, owner, spot, at = [], [], [], 0
-            for doc_id, n in zip(batch.column(0).to_pylist(), counts.tolist()):
-                if n >= span:
-                    kept = kept_positions(hashes[at : at + n], slide)
-                    kept = kept[kept + size <= n]
-                    out.append(heads[at + kept])
-                    owner.append(np.full(len(kept), doc_id, dtype=np.int64))
-                    spot.append(kept.astype(np.int32))
-                at += n
-            if out:
-                columns = [np.concatenate(out).view(np.int64), np.concatenate(owner), np.concatenate(spot)]
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["head", "doc_id", "at"])
+            kept = kept_positions(hashes, counts, slide)
+            text = np.searchsorted(np.cumsum(counts), kept, side="right")
+            at = kept - (np.cumsum(counts) - counts)[text]
+            whole = (at + size <= counts[text]) & (counts[text] >= span)
+            columns = [run_hashes(hashes, size)[kept[whole]].view(np.int64), batch.column(0).to_numpy()[text[whole]], at[whole].astype(np.int32)]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["head", "doc_id", "at"])
 
     return docs.mapInArrow(run, "head long, doc_id long, at int")
 
@@ -127,16 +128,16 @@ def neighbours(kept: DataFrame) -> DataFrame:
 
 
 def matched_suffixes(kept: DataFrame) -> DataFrame:
-    """(doc_id, at, salt) of the suffixes whose head stands in another document too."""
+    """(head, doc_id, at, salt) of the suffixes whose head stands in another document too."""
     near = cut(neighbours(kept), "neighbours")
-    ends = near.where("border").groupBy("head").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"))
-    open_heads = F.broadcast(ends.where("low <> high").select("head"))  # two heads a partition at most
-    return near.where("not border").unionByName(near.where("border").join(open_heads, "head", "left_semi")).select("doc_id", "at", "salt")
+    ends = near.where("border").groupBy("head").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low <> high")
+    open_heads = [r.head for r in ends.select("head").collect()]  # two a partition at most
+    return near.where(~F.col("border") | F.col("head").isin(open_heads)).select("head", "doc_id", "at", "salt")
 
 
 def in_context(docs: DataFrame, matched: DataFrame, span: int = SPAN, slide: int = SLIDE) -> DataFrame:
     """(head, salt, before, after, doc_id, at) of matched suffixes: up to slide - 1 words before and ``span`` words from it on."""
-    spots = matched.groupBy("doc_id").agg(F.collect_set(F.struct("at", "salt")).alias("spots"))
+    spots = matched.groupBy("doc_id").agg(F.collect_set(F.struct("head", "at", "salt")).alias("spots"))
     likely = marked_by(docs, id_map(cut(matched.select("doc_id").distinct(), "matched")), "likely").where("likely").drop("likely")  # other texts are not shuffled
     joined = likely.join(spots, "doc_id").select("doc_id", "text", "spots")
     size = span - slide + 1
@@ -144,13 +145,12 @@ def in_context(docs: DataFrame, matched: DataFrame, span: int = SPAN, slide: int
     def run(batches):
         for batch in slices(batches):
             out: list[list] = [[], [], [], [], [], []]
-            for doc_id, text, own in zip(batch.column(0).to_pylist(), texts_of(batch), batch.column(2).to_pylist()):
+            for doc_id, text, own in zip(batch.column(0).to_pylist(), texts_of(batch), batch.column(2)):
                 words = split_words(text)
-                heads = run_hashes(hashed(words), size).view(np.int64)
-                for spot in own:
-                    at = spot["at"]
+                heads, spot, salts = (own.values.field(name).to_pylist() for name in ("head", "at", "salt"))
+                for head, at, salt in zip(heads, spot, salts):
                     if at + size <= len(words):
-                        row = (heads[at], spot["salt"], b" ".join(words[max(0, at - slide + 1) : at]), b" ".join(words[at : at + span]), doc_id, at)
+                        row = (head, salt, b" ".join(words[max(0, at - slide + 1) : at]), b" ".join(words[at : at + span]), doc_id, at)
                         for column, value in zip(out, row):
                             column.append(value)
             kinds = [pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.int64(), pa.int32()]
@@ -177,11 +177,11 @@ class _Context:
         """First and last start, from the suffix, of windows with at most ``left`` words before and ``right`` from it on."""
         return -left, -max(0, span - right)
 
-    def windows(self, span: int):
-        """(start from the suffix, words) of each window around it."""
-        words = self.before + self.after
-        for i in range(min(len(self.before), len(words) - span) + 1):
-            yield i - len(self.before), b" ".join(words[i : i + span])
+    def windows(self, span: int, first: int | None = None, last: int = 0):
+        """(start from the suffix, words) of the windows around it that start from ``first`` to ``last``."""
+        words, lead = self.before + self.after, len(self.before)
+        for i in range(0 if first is None else lead + first, min(lead + last, len(words) - span) + 1):
+            yield i - lead, b" ".join(words[i : i + span])
 
 
 def _common(a, b) -> int:
@@ -193,10 +193,21 @@ def _common(a, b) -> int:
     return n
 
 
+def _longest(keys: list[list[bytes]]) -> list[int]:
+    """For each list of words, the most first words it shares with another: that is one of its neighbours in order."""
+    order = sorted(range(len(keys)), key=keys.__getitem__)
+    shared = [0] + [_common(keys[i], keys[j]) for i, j in zip(order, order[1:])] + [0]
+    out = [0] * len(keys)
+    for place, i in enumerate(order):
+        out[i] = max(shared[place], shared[place + 1])
+    return out
+
+
 def extended(run: list[_Context], span: int) -> list[tuple[int, int, int, int]]:
     """(doc_id, first start, last start, least doc_id) of the windows of a run that stand in two documents.
 
-    Two neighbours are extended word by word; among more, a window is looked for in all of them.
+    Neighbours in the order of the words that follow, and of those before, tell how far each suffix extends to the right
+    and to the left. Of two that is all; among more, each window within that reach is looked for in the others.
     """
     ends = [c.ends() for c in run]
     least, most = min(lo for lo, _ in ends), max(hi for _, hi in ends)
@@ -211,22 +222,25 @@ def extended(run: list[_Context], span: int) -> list[tuple[int, int, int, int]]:
     for c, (lo, hi) in zip(run, ends):
         if lo != hi:
             tell(c, *c.starts(len(c.before), len(c.after), span), lo)
+    if len(run) < 2:
+        return out
+    right, left = _longest([c.after for c in run]), _longest([c.before[::-1] for c in run])
+    reach = [c.starts(b, a, span) for c, a, b in zip(run, right, left)]
     if len(run) == 2:
-        one, two = run
-        left, right = _common(one.before[::-1], two.before[::-1]), _common(one.after, two.after)
-        for c in run:
-            tell(c, *c.starts(left, right, span), least)
-    elif len(run) > 2:
-        found: dict[bytes, tuple[int, int]] = {}
-        for c, (lo, hi) in zip(run, ends):
-            for _, window in c.windows(span):
-                a, b = found.get(window, (lo, hi))
-                found[window] = min(a, lo), max(b, hi)
-        for c in run:
-            for start, window in c.windows(span):
-                lo, hi = found[window]
-                if lo != hi:
-                    tell(c, start, start, lo)
+        for c, (first, last) in zip(run, reach):
+            tell(c, first, last, least)
+        return out
+    windows = [list(c.windows(span, first, last)) if first <= last else [] for c, (first, last) in zip(run, reach)]
+    found: dict[bytes, tuple[int, int]] = {}
+    for own, (lo, hi) in zip(windows, ends):
+        for _, window in own:
+            a, b = found.get(window, (lo, hi))
+            found[window] = min(a, lo), max(b, hi)
+    for c, own in zip(run, windows):
+        for start, window in own:
+            lo, hi = found[window]
+            if lo != hi:
+                tell(c, start, start, lo)
     return out
 
 
@@ -250,14 +264,11 @@ def repeated_starts(context: DataFrame, span: int = SPAN, slide: int = SLIDE) ->
                 column.clear()
             return made
 
-        for (_, salt, _), own in groupby(rows(batches), key=lambda r: (r[0], r[1], tuple(r[3].split()[:size]))):  # neighbours, by their words
-            contexts: list[_Context] = []
-            last = None
-            for _, _, before, after, doc_id, at in own:
-                if (before, after) != last:
-                    contexts.append(_Context(before, after))
-                    last = (before, after)
-                contexts[-1].add(doc_id, at)
+        contexts: list[_Context] = []
+        known = last = prefix = None
+
+        def told():
+            salt = known[1]
             if not salt:
                 found = [(*r, None, 0) for r in extended(contexts, span)]
             else:
@@ -266,8 +277,22 @@ def repeated_starts(context: DataFrame, span: int = SPAN, slide: int = SLIDE) ->
             for r in found:
                 for column, value in zip(out, r):
                     column.append(value)
-            if len(out[0]) > 5000:
-                yield flushed()
+
+        for head, salt, before, after, doc_id, at in rows(batches):
+            # neighbours belong together if their first words are the same, whatever their hashes say
+            if known != (head, salt) or not (after == prefix or after.startswith(prefix + b" ")):
+                if contexts:
+                    told()
+                    if len(out[0]) > 5000:
+                        yield flushed()
+                contexts, known, last = [], (head, salt), None
+                prefix = b" ".join(after.split(None, size)[:size])
+            if (before, after) != last:
+                contexts.append(_Context(before, after))
+                last = (before, after)
+            contexts[-1].add(doc_id, at)
+        if contexts:
+            told()
         if out[0]:
             yield flushed()
 

@@ -736,10 +736,17 @@ def test_runs_in_parts_give_the_same_spans(spark, monkeypatch):
 def test_kept_positions_cover_every_window():
     rng = np.random.default_rng(2)
     h = rng.integers(0, 1 << 62, 500).astype(np.uint64)
-    kept = repeats.kept_positions(h)
-    for at in range(len(h) - 50 + 1):
-        assert ((kept >= at) & (kept < at + repeats.SLIDE)).any()
+    counts = np.array([200, 0, 30, 31, 239])
+    kept = repeats.kept_positions(h, counts)
+    begin = 0
+    for n in counts.tolist():
+        own = kept[(kept >= begin) & (kept < begin + n)] - begin
+        for at in range(n - 50 + 1):
+            assert ((own >= at) & (own < at + repeats.SLIDE)).any()
+        assert own.tolist() == repeats.kept_positions(h[begin : begin + n], np.array([n])).tolist()
+        begin += n
     assert len(kept) < len(h) / 4
+    assert repeats.kept_positions(np.full(60, 7, dtype=np.uint64), np.array([60])).tolist() == list(range(60 - 5 - repeats.SLIDE + 1))
 
 
 def test_repeats_edges(odd, empty):
