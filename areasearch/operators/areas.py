@@ -16,15 +16,23 @@ from .ranking import drop_sparse, keep_mass, merge_cells, scored, top_cells, wit
 from .retrieve import relevant_posts, within
 
 
-def scan_cells(posts: DataFrame, query: Query, partition=GRID) -> DataFrame:
-    """(cell, k, n) of all cells with posts, relevant ones and all counted in one pass; only counts are shuffled."""
-    base = within(posts, query.region)
-    if query.denominator == "window":
-        base = base.where(in_window(F.col("ts"), query.window))
+def is_relevant(query: Query):
+    """Whether a post (content, ts) holds all keywords at a time inside the window."""
     hit = in_window(F.col("ts"), query.window)
-    if query.terms:
-        hit = hit & contains_all(terms(F.col("content")), query.terms)
-    return partition.assign(base).groupBy("cell").agg(F.count_if(hit).alias("k"), F.count(F.lit(1)).alias("n"))
+    return hit & contains_all(terms(F.col("content")), query.terms) if query.terms else hit
+
+
+def counted_posts(posts: DataFrame, query: Query) -> DataFrame:
+    """The posts that a query's denominators count: those of its region, and of its window if it says so."""
+    base = within(posts, query.region)
+    return base.where(in_window(F.col("ts"), query.window)) if query.denominator == "window" else base
+
+
+def scan_cells(posts: DataFrame, query: Query, partition=GRID) -> DataFrame:
+    """(cell, k, n) of all cells with posts, relevant ones and all counted in one pass; only counts are shuffled. Posts
+    outside the partition are in no cell."""
+    placed = partition.assign(counted_posts(posts, query)).where(F.col("cell").isNotNull())
+    return placed.groupBy("cell").agg(F.count_if(is_relevant(query)).alias("k"), F.count(F.lit(1)).alias("n"))
 
 
 def ranked_cells(cells: DataFrame, query: Query) -> DataFrame:
@@ -41,11 +49,13 @@ def search_batch(posts: DataFrame, queries: dict[str, Query], measures, partitio
     """(query_id, measure, cell, k, n, score) of step one for many queries and measures in one pass over the posts.
 
     Every post names the queries it is relevant for; counts per query and cell are combined before they are shuffled. The
-    queries share k, mass and threshold; regions and window denominators are for single searches.
+    queries share k, mass and threshold; regions and window denominators are for single searches. Others raise ValueError.
     """
     one = next(iter(queries.values()))
+    if any((q.k, q.mass, q.min_relevant) != (one.k, one.mass, one.min_relevant) or q.region or q.denominator != "all" for q in queries.values()):
+        raise ValueError("the queries of a batch share k, mass and threshold, and have no region and no window denominator")
     found = F.array(*(F.when(_hit(q), F.lit(name)) for name, q in queries.items()))
-    placed = partition.assign(posts.select("x", "y", "ts", terms(F.col("content")).alias("terms"))).select("cell", F.array_compact(found).alias("names"))
+    placed = partition.assign(posts.select("x", "y", "ts", terms(F.col("content")).alias("terms"))).where(F.col("cell").isNotNull()).select("cell", F.array_compact(found).alias("names"))
     counts = placed.groupBy("cell", "names").agg(F.count(F.lit(1)).alias("m"))
     everything = Window.partitionBy()
     stats = counts.groupBy("cell").agg(F.sum("m").alias("n")).withColumn("total", F.sum("n").over(everything))
@@ -95,14 +105,16 @@ def drop_small(areas: DataFrame, min_area: float) -> DataFrame:
 
 
 def score_areas(areas: DataFrame, posts: DataFrame, cells: DataFrame, query: Query, partition=GRID) -> DataFrame:
+    """``areas`` with their own counts and score. Posts are counted where they lie, as often as they stand in ``posts``, out of
+    those that the query's region and denominator ask for."""
     axis = lambda a: F.transform("ring", lambda p: p[a])
     boxed = areas.select("area_id", "ring", "group_id", *(f(axis(a)).alias(f"{n}_{a}") for a in ("x", "y") for n, f in (("low", F.array_min), ("high", F.array_max))))
     near = F.broadcast(boxed.join(merge_cells(cells, query.neighbours, partition.columns), "group_id").drop("group_id"))
     in_box = F.col("x").between(F.col("low_x"), F.col("high_x")) & F.col("y").between(F.col("low_y"), F.col("high_y"))
-    inside = partition.assign(posts).join(near, "cell").where(in_box).where(point_in_convex(F.col("ring"), F.col("x"), F.col("y")))
-    hit = relevant_posts(posts.select("post_id", "content", "ts", "x", "y"), query).select("post_id", F.lit(1).alias("hit"))
-    counted = inside.select("area_id", "post_id").join(hit, "post_id", "left").groupBy("area_id").agg(F.count("hit").alias("k"), F.count(F.lit(1)).alias("n"))
-    totals = relevant_posts(posts, query).agg(F.count(F.lit(1)).alias("tot")).crossJoin(posts.agg(F.count(F.lit(1)).alias("total")))
+    base = counted_posts(posts, query)
+    inside = partition.assign(base).join(near, "cell").where(in_box).where(point_in_convex(F.col("ring"), F.col("x"), F.col("y")))
+    counted = inside.groupBy("area_id").agg(F.count_if(is_relevant(query)).alias("k"), F.count(F.lit(1)).alias("n"))
+    totals = partition.assign(base).where(F.col("cell").isNotNull()).agg(F.count_if(is_relevant(query)).alias("tot"), F.count(F.lit(1)).alias("total"))
     own = areas.join(counted, "area_id", "left").na.fill(0, ["k", "n"]).crossJoin(F.broadcast(totals))
     k, n, tot, N = (F.col(c).cast("double") for c in ("k", "n", "tot", "total"))
     return own.select("area_id", "group_id", "posts", "k", "n", "area2", score(query.measure, k, n, tot, N).alias("score"), "ring", to_wkt(F.col("ring")).alias("wkt")).orderBy(F.col("score").desc(), F.col("k").desc(), "area_id")
@@ -116,6 +128,5 @@ def rectangle_counts(posts: DataFrame, rectangles: DataFrame, query: Query, part
     cells = rectangles.withColumn("cx", F.explode(xs)).withColumn("cy", F.explode(ys)).withColumn("cell", (F.col("cy") * columns + F.col("cx") + 1).cast("int"))
     ring = rect_ring(F.col("x0"), F.col("y0"), F.col("x1") - 1, F.col("y1") - 1)
     near = F.broadcast(cells.select("query_id", "cell", ring.alias("ring")))
-    marked = partition.assign(posts).join(relevant_posts(posts, query).select("post_id", F.lit(1).alias("hit")), "post_id", "left")
-    inside = marked.join(near, "cell").where(point_in_convex(F.col("ring"), F.col("x"), F.col("y")))
-    return inside.groupBy("query_id").agg(F.count("hit").alias("k"), F.count(F.lit(1)).alias("n"))
+    inside = partition.assign(counted_posts(posts, query)).join(near, "cell").where(point_in_convex(F.col("ring"), F.col("x"), F.col("y")))
+    return inside.groupBy("query_id").agg(F.count_if(is_relevant(query)).alias("k"), F.count(F.lit(1)).alias("n"))

@@ -13,7 +13,7 @@ from .retrieve import relevant_posts
 
 def naive_cells(posts: DataFrame, query: Query, partition=GRID) -> DataFrame:
     """Every post is parsed and tested: (cell, k)."""
-    return relevant_posts(partition.assign(posts), query).groupBy("cell").agg(F.count(F.lit(1)).alias("k"))
+    return relevant_posts(partition.assign(posts), query).where("cell is not null").groupBy("cell").agg(F.count(F.lit(1)).alias("k"))
 
 
 def plain_postings(posts: DataFrame) -> DataFrame:
@@ -24,7 +24,7 @@ def plain_postings(posts: DataFrame) -> DataFrame:
 def plain_index_cells(postings: DataFrame, posts: DataFrame, wanted, partition=GRID) -> DataFrame:
     """Ids from the lists, then a lookup of each post's place, then counts: (cell, k)."""
     ids = postings.where(F.col("term").isin(list(wanted))).groupBy("post_id").agg(F.count_distinct("term").alias("m")).where(F.col("m") == len(set(wanted)))
-    return partition.assign(posts.select("post_id", "x", "y")).join(ids, "post_id").groupBy("cell").agg(F.count(F.lit(1)).alias("k"))
+    return partition.assign(posts.select("post_id", "x", "y")).where("cell is not null").join(ids, "post_id").groupBy("cell").agg(F.count(F.lit(1)).alias("k"))
 
 
 def top_posts(posts: DataFrame, wanted, k: int = 10) -> DataFrame:
@@ -35,7 +35,7 @@ def top_posts(posts: DataFrame, wanted, k: int = 10) -> DataFrame:
 
 def heat_map(posts: DataFrame, partition=GRID) -> DataFrame:
     """Cells by activity alone: (cell, n)."""
-    return partition.assign(posts.select("x", "y")).groupBy("cell").agg(F.count(F.lit(1)).alias("n"))
+    return partition.assign(posts.select("x", "y")).where("cell is not null").groupBy("cell").agg(F.count(F.lit(1)).alias("n"))
 
 
 def poi_search(poi: DataFrame, wanted) -> DataFrame:

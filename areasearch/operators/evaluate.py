@@ -9,12 +9,16 @@ from ..functions.geometry import cell_rect, convex_intersects, rect_overlap, rec
 
 
 def marked_cells(results: DataFrame, gold: DataFrame, width: int = 3000, columns: int = 100) -> DataFrame:
-    """``results`` (query_id, measure, cell, ...) with right: the cell shares inner points with a polygon of its query."""
+    """``results`` (query_id, measure, cell, ...) with right: the cell shares inner points with a polygon of its query.
+
+    The annotated boxes, a table made by hand, are broadcast one row per query; results are read once.
+    """
+    sides = ("x0", "y0", "x1", "y1")
+    boxes = gold.groupBy(F.col("query_id").alias("__q")).agg(F.collect_list(F.struct(*sides)).alias("__boxes"))
     box = cell_rect(F.col("cell"), width, width, columns)
-    targets = gold.select(F.col("query_id").alias("__q"), *(F.col(c).alias(f"__{c}") for c in ("x0", "y0", "x1", "y1")))
-    hit = (F.col("query_id") == F.col("__q")) & rect_overlap(box, {c: F.col(f"__{c}") for c in ("x0", "y0", "x1", "y1")})
-    right = results.join(F.broadcast(targets), hit, "left_semi").withColumn("right", F.lit(True))
-    return results.join(right.select("query_id", "measure", "cell", "right"), ["query_id", "measure", "cell"], "left").na.fill(False, ["right"])
+    hit = F.exists("__boxes", lambda b: rect_overlap(box, {c: b[c] for c in sides}))
+    joined = results.join(F.broadcast(boxes), F.col("query_id") == F.col("__q"), "left")
+    return joined.withColumn("right", F.coalesce(hit, F.lit(False))).drop("__q", "__boxes")
 
 
 def precision(marked: DataFrame) -> DataFrame:
@@ -44,7 +48,9 @@ def judged_precision(results: DataFrame, judgments: DataFrame) -> DataFrame:
 def average_table(per_query: DataFrame) -> DataFrame:
     """(query_id, one column per measure) and the measures' averages in a last row."""
     from ..model import MEASURES
+    from ..sources.scratch import cut
 
+    per_query = cut(per_query, "per-query")
     wide = per_query.groupBy("query_id").pivot("measure", list(MEASURES)).agg(F.round(F.avg("precision"), 9))
     mean = per_query.groupBy().pivot("measure", list(MEASURES)).agg(F.round(F.avg("precision"), 9)).select(F.lit("average").alias("query_id"), *MEASURES)
     return wide.select("query_id", *MEASURES).unionByName(mean)

@@ -22,14 +22,23 @@ class GridPartition:
     def columns(self) -> int:
         return -(-(self.region.x1 - self.region.x0) // self.width)
 
+    def inside(self, x: Column, y: Column) -> Column:
+        r = self.region
+        return (x >= r.x0) & (x < r.x1) & (y >= r.y0) & (y < r.y1)
+
     def cell(self, x: Column, y: Column) -> Column:
+        """The cell's number; null for a point outside the region or without coordinates."""
         row = F.floor((y - self.region.y0) / self.height)
         col = F.floor((x - self.region.x0) / self.width)
-        return (row * self.columns + col + 1).cast("int")
+        return F.when(self.inside(x, y), (row * self.columns + col + 1).cast("int"))
 
     def assign(self, df: DataFrame, name: str = "cell") -> DataFrame:
         return df.withColumn(name, self.cell(F.col("x"), F.col("y")))
 
+    def outside(self, df: DataFrame) -> DataFrame:
+        """(n): how many posts are in no cell."""
+        return df.agg(F.count_if(~F.coalesce(self.inside(F.col("x"), F.col("y")), F.lit(False))).alias("n"))
+
 
 GRID = GridPartition()
 

@@ -51,14 +51,15 @@ def finish(stream: DataFrame, mode: str = "append") -> DataFrame:
 
 
 def index_segments(posts: DataFrame, path: str) -> None:
-    """Keep an index up to date from a stream. A batch's days are added once: a batch that is run again changes nothing."""
+    """Keep an index up to date from a stream, late posts included. A batch is named by its number: run again, it changes
+    nothing, and a failed one is written anew."""
     spark = posts.sparkSession
     empty = spark.createDataFrame([], POST)
     write_index(build_index(empty), path)
     state = fresh_path(spark, "state")
 
     def add(batch: DataFrame, batch_id: int) -> None:
-        append_segment(spark, path, batch.select(*POST.names))
+        append_segment(spark, path, batch.select(*POST.names), f"stream-{batch_id}")
 
     posts.writeStream.foreachBatch(add).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
 

@@ -328,7 +328,7 @@ def _(spark, d):
     from ..sources.scratch import fresh_path
 
     path = fresh_path(spark, "index")
-    I.write_index(I.build_index(load_posts(spark, d, "O")), path)
+    I.write_index(I.build_index(load_posts(spark, d, "O"), keep=True), path)
     return I.read_index(spark, path).postings.agg(F.count(F.lit(1)).alias("clusters"), F.sum("n").alias("postings"), F.count_distinct("term").alias("terms"))
 
 

@@ -139,7 +139,7 @@ def _(spark, d):
     """An index stored once for the first days and then added to, against the full build; a repeated day changes nothing."""
     posts = load_posts(spark, d, "E")
     path, cutoff = fresh_path(spark, "index"), F.lit("2024-01-20").cast("timestamp_ntz")
-    I.write_index(I.build_index(posts.where(F.col("ts") < cutoff)), path)
+    I.write_index(I.build_index(posts.where(F.col("ts") < cutoff), keep=True), path)
     I.append_segment(spark, path, posts.where(F.col("ts") >= cutoff))
     I.append_segment(spark, path, posts.where(F.col("ts") >= cutoff))
     return I.read_index(spark, path).postings.groupBy("term", "cell").agg(F.sum("n").alias("n"))

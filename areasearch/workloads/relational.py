@@ -492,7 +492,7 @@ def _(s, d):
     from ..sources.index_source import register
 
     path = fresh_path(s, "index")
-    write_index(build_index(e_posts(s, d)), path)
+    write_index(build_index(e_posts(s, d), keep=True), path)
     register(s)
     return s.read.format("area_index").option("path", path).load().where("term = 'error'").groupBy("cell").agg(F.sum("n").alias("n"))
 

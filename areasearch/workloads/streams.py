@@ -25,8 +25,11 @@ def _naive(*columns):
 
 @query("stream_st1_segments", f"{EVT}, w as (select unnest(terms) as term, cell from p) select term, cell, count(*) as n from w group by term, cell")
 def _(spark, d):
-    path = fresh_path(spark, "index")
-    T.index_segments(_stream(spark, d), path)
+    """Batches of two files, of which every second one brings posts of days that are there already."""
+    path, feed = fresh_path(spark, "index"), fresh_path(spark, "feed")
+    posts = load_posts(spark, d, "E").withColumn("late", (F.col("post_id") % 7 == 0).cast("int"))
+    posts.repartitionByRange(6, "late", "ts").sortWithinPartitions("late", "ts").drop("late").write.parquet(feed)
+    T.index_segments(T.read_stream(spark, feed, 2), path)
     return read_index(spark, path).postings.groupBy("term", "cell").agg(F.sum("n").alias("n"))
 
 

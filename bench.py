@@ -56,7 +56,7 @@ def main() -> None:
     times: dict[str, float] = {}
     posts = cut(load_posts(spark, SF_DIR, "O"), "posts")
     path = fresh_path(spark, "index")
-    times["index_build"] = timed(lambda: I.write_index(I.build_index(posts), path))
+    times["index_build"] = timed(lambda: I.write_index(I.build_index(posts, keep=True), path))
     index = I.read_index(spark, path)
     for name, words in (("rare", ("brand17", "nation3", "red")), ("one", ("brand17",)), ("two", ("red", "widget")), ("dense", ("small",))):
         q = Query(words)

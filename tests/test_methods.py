@@ -267,7 +267,7 @@ def test_plans(spark, sf, tmp_path):
     text = plan_text(A.search_cells(posts, Query(("purchase",))))
     assert "CartesianProduct" not in text and "Python" not in text and "MapIn" not in text
     path = str(tmp_path / "index")
-    I.write_index(I.build_index(posts), path)
+    I.write_index(I.build_index(posts, keep=True), path)
     looked = plan_text(V.lookup(I.read_index(spark, path), "error").groupBy("cell").agg(F.sum("n")))
     assert "PartitionFilters: [isnotnull(tbucket" in looked and "EqualTo(term,error)" in looked and "seqs" not in looked.split("ReadSchema")[1]
     heat = plan_text(B.heat_map(posts))
@@ -277,25 +277,100 @@ def test_plans(spark, sf, tmp_path):
 def test_stored_index_survives_compaction(spark, sf, tmp_path):
     posts = load_posts(spark, sf, "E")
     path = str(tmp_path / "index")
-    I.write_index(I.build_index(posts), path)
+    I.write_index(I.build_index(posts, keep=True), path)
     I.compact(spark, path, str(tmp_path / "compact"))
     one, two = (I.read_index(spark, str(tmp_path / p)).postings for p in ("index", "compact"))
     assert rows(one.select("term", "cell", "seg", "n")) == rows(two.select("term", "cell", "seg", "n"))
 
 
-def test_late_posts_are_dropped_past_the_watermark(spark, sf):
+def test_late_posts_are_dropped_past_the_watermark(spark):
+    from areasearch.sources.posts import POST
     from areasearch.sources.scratch import fresh_path
     from areasearch.streaming import posts_stream as T
 
+    def rows_at(*days):
+        return spark.createDataFrame([(i, "a", 1, 1, f"2024-01-{d:02d} 12:00:00") for i, d in enumerate(days)], "post_id long, content string, x int, y int, ts string").withColumn("ts", F.col("ts").cast("timestamp_ntz")).to(POST)
+
+    path, state, out = (fresh_path(spark, n) for n in ("feed", "state", "out"))
+    for days in ((1, 1, 2, 9), (1, 2, 10), (20,)):
+        rows_at(*days).coalesce(1).write.mode("append").parquet(path)
+        stream = T.closed_windows(T.read_stream(spark, path, 1))
+        stream.writeStream.format("parquet").option("checkpointLocation", state).outputMode("append").trigger(availableNow=True).start(out).awaitTermination()
+    got = {(r.start.day, r.n) for r in spark.read.parquet(out).collect()}
+    assert got == {(1, 2), (2, 1), (9, 1), (10, 1)}  # the second batch's posts of days 1 and 2 came too late
+
+
+# areas of repeated posts, and indexes that grow
+
+
+def test_repeated_posts_count_as_often_as_they_stand(spark, sf):
+    posts = load_posts(spark, sf, "E")
+    q = Query(("purchase",), min_relevant=2)
+    cells = cut(A.search_cells(posts, q), "cells")
+    areas = cut(A.search_areas(posts, q, cells=cells).select("area_id", "group_id", "posts", "area2", "ring"), "areas")
+    once = {r.area_id: r for r in A.score_areas(areas, posts, cells, q).collect()}
+    twice = {r.area_id: r for r in A.score_areas(areas, posts.unionByName(posts), cells, q).collect()}
+    assert once and all((2 * r.k, 2 * r.n) == (twice[i].k, twice[i].n) and abs(r.score - twice[i].score) < 1e-12 for i, r in once.items())
+    box = spark.createDataFrame([("all", 0, 0, 300_000, 300_000)], "query_id string, x0 int, y0 int, x1 int, y1 int")
+    (r,) = A.rectangle_counts(posts.unionByName(posts), box, q).collect()
+    assert (r.k, r.n) == (2 * V.relevant_posts(posts, q).count(), 2 * posts.count())
+
+
+def test_areas_are_scored_within_region_and_window(spark, sf):
+    from areasearch.model import Region
+
+    posts = load_posts(spark, sf, "E")
+    region, window = Region(0, 150_000, 300_000, 300_000), TimeWindow.weekdays(0, 1, 2)
+    q = Query(("purchase",), window, region, "lr", min_relevant=2, denominator="window")
+    cells = cut(A.search_cells(posts, q), "cells")
+    inside = V.within(posts, region).where("weekday(ts) < 3")
+    for a in A.search_areas(posts, q, cells=cells).collect():
+        ring = [(p.x, p.y) for p in a.ring]
+        own = [r for r in inside.select("x", "y", "content").collect() if all(G._turn(ring[i], ring[(i + 1) % len(ring)], (r.x, r.y)) >= 0 for i in range(len(ring)))]
+        if len(ring) > 2:
+            assert a.n == len(own) and a.k == sum("purchase" in r.content for r in own) and abs(a.score - a.k / a.n) < 1e-12
+
+
+def test_points_outside_the_grid_are_in_no_cell(spark):
+    from areasearch.operators.partition import GRID
+
+    df = spark.createDataFrame([(300_000, 0), (-1, 3000), (0, 300_000), (None, 5), (299_999, 299_999), (0, 0)], "x int, y int")
+    assert [r.cell for r in GRID.assign(df).collect()] == [None, None, None, None, 10_000, 1]
+    assert GRID.outside(df).first().n == 4 and B.heat_map(df).count() == 2
+
+
+def test_a_batch_of_unlike_queries_is_refused(spark, sf):
     posts = load_posts(spark, sf, "E")
-    path = fresh_path(spark, "feed")
-    first, late = cut(posts.where("post_id >= 100"), "a"), cut(posts.where("post_id < 100"), "b")
-    first.coalesce(1).write.parquet(path)
-    stream = T.closed_windows(T.read_stream(spark, path, 1))
-    before = T.finish(stream).agg(F.sum("n")).first()[0]
-    late.coalesce(1).write.mode("append").parquet(path)
-    after = T.finish(T.closed_windows(T.read_stream(spark, path, 1))).agg(F.sum("n")).first()[0]
-    assert before <= after <= posts.count()
+    for other in (Query(("view",), k=3), Query(("view",), denominator="window")):
+        with pytest.raises(ValueError):
+            A.search_batch(posts, {"a": Query(("click",)), "b": other}, ("hm",))
+
+
+def test_late_repeated_and_failed_batches(spark, sf, tmp_path, monkeypatch):
+    posts = load_posts(spark, sf, "E")
+    path = str(tmp_path / "index")
+    odd, even = posts.where("post_id % 2 = 1"), posts.where("post_id % 2 = 0")
+    I.write_index(I.build_index(even, keep=True), path)
+    plain = I.stats_of
+    monkeypatch.setattr(I, "stats_of", lambda df: 1 / 0)
+    with pytest.raises(ZeroDivisionError):
+        I.append_segment(spark, path, odd, "b1")  # fails after lists and posts are written
+    assert I.read_index(spark, path).posts.count() == even.count()
+    monkeypatch.setattr(I, "stats_of", plain)
+    I.append_segment(spark, path, odd, "b1")
+    I.append_segment(spark, path, odd, "b1")
+    I.append_segment(spark, path, posts)
+    grown, whole = I.read_index(spark, path), I.build_index(posts)
+    count = lambda ix: rows(ix.postings.groupBy("term", "cell", "seg").agg(F.sum("n")))
+    assert count(grown) == count(whole) and rows(grown.cell_stats) == rows(whole.cell_stats)
+    assert grown.posts.select("cell", "seg", "seq").distinct().count() == posts.count()
+    for terms in (("error",), ("click", "u7")):
+        q = Query(terms, min_relevant=1)
+        assert rows(V.cell_counts_of(grown, q)) == rows(B.naive_cells(posts, q))
+    I.compact(spark, path, str(tmp_path / "compact"))
+    small = I.read_index(spark, str(tmp_path / "compact"))
+    assert small.postings.groupBy("term", "cell", "seg").count().where("count > 1").isEmpty() and count(small) == count(whole)
+    assert rows(small.term_stats) == rows(whole.term_stats)
 
 
 def test_bitmaps_of_more_posts_than_one_holds(spark):
