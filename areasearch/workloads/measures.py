@@ -215,17 +215,20 @@ def _(spark, d):
 
 _W4 = f"""with {results_sql('D', TONGUES, ('gr', 'hm'))}
     select query_id, measure, cell, k from res
-    union all (with tx as (select *, post_id in (select doc_id from labels where toxic = 1) as toxic from p), {S.scored('hm', 'toxic', base='tx', least=5)}, {S.kept()} select 'toxic', 'hm', cell, k from r)"""
+    union all (with tx as (select *, post_id in (select doc_id from labels where toxic = 1) as toxic from p), {S.scored('hm', 'toxic', base='tx', least=5)}, {S.kept()} select 'toxic', 'hm', cell, k from r)
+    union all (with tx as (select *, post_id in (select doc_id from labels where quality = 1) as good from p), {S.scored('hm', 'good', base='tx', least=5)}, {S.kept()} select 'quality', 'hm', cell, k from r)"""
 
 
 @query("w4_abstract_cells", _W4)
 def _(spark, d):
     posts = load_posts(spark, d, "D")
     words = results(spark, d, "D", TONGUES, ("gr", "hm")).select("query_id", "measure", "cell", "k")
-    toxic = table(spark, d, "labels").where("toxic = 1").select(F.col("doc_id").alias("post_id")).distinct()
-    counts = GRID.assign(posts.join(toxic, "post_id", "left_semi")).groupBy("cell").agg(F.count(F.lit(1)).alias("k"))
-    own = A.ranked_cells(R.cells_of(counts, I.cell_counts(posts)), Query(("toxic",)))
-    return words.unionByName(own.select(F.lit("toxic").alias("query_id"), F.lit("hm").alias("measure"), "cell", "k"))
+    for label in ("toxic", "quality"):
+        marked = table(spark, d, "labels").where(F.col(label) == 1).select(F.col("doc_id").alias("post_id")).distinct()
+        counts = GRID.assign(posts.join(marked, "post_id", "left_semi")).groupBy("cell").agg(F.count(F.lit(1)).alias("k"))
+        own = A.ranked_cells(R.cells_of(counts, I.cell_counts(posts)), Query((label,)))
+        words = words.unionByName(own.select(F.lit(label).alias("query_id"), F.lit("hm").alias("measure"), "cell", "k"))
+    return words
 
 
 def _w6(label: str, where: str, least: int) -> str:
@@ -270,12 +273,39 @@ query("query_sizes", f"{_SIZES} select term, n from pl where {_PICK}")(
 )
 
 
-@query("w8_counts", f"{_SIZES} select term, cell, count(*) as k from w where term in (select term from pl where {_PICK}) group by term, cell")
+@query(
+    "w8_counts",
+    f"""{_SIZES}, ct as (select term, cell, count(*) as k from w where term in (select term from pl where {_PICK}) group by term, cell)
+    select method, term, cell, k from ct, (values ('lc'), ('bc'), ('ibc')) as v(method)""",
+)
+def _(spark, d):
+    """All queries counted by the pass, by bisection and by improved bisection; a shard is a query's list in a range of cells."""
+    return _counted_lists(spark, d).select("method", "term", "cell", "k")
+
+
+@query(
+    "w8_looks",
+    f"""{_SIZES}, pk as (select term, n from pl where {_PICK}),
+    sh as (select term, (cell // {K.SHARD_CELLS}) as shard, count(*) as n, count(distinct cell) as k from w where term in (select term from pk) group by term, shard)
+    select method, term, sum(n)::bigint as n, sum(k)::bigint as k, true as linear_is_n, true as within_bound, sum(k)::bigint as most_held
+    from sh, (values ('lc'), ('bc'), ('ibc')) as v(method) group by method, term""",
+)
 def _(spark, d):
-    """All queries counted at once by improved bisection; a shard is a query's list in a range of cells."""
+    """Cost of the experiment's counts: list length, cells, whether looks keep their bound, and entries of the result held
+    at once (memory of the order of the cells)."""
+    own = _counted_lists(spark, d).groupBy("method", "term", "shard").agg(F.first("length").alias("n"), F.first("probes").alias("looks"), F.count(F.lit(1)).alias("k"))
+    bound = F.when(F.col("method") == "lc", F.col("n").cast("double")).when(F.col("method") == "bc", F.col("k") * (F.ceil(F.log2("n")) + 2.0)).otherwise(F.col("k") * (1 + F.log2(F.col("n") / F.col("k"))) + 2)
+    sums = own.withColumn("kept", F.col("looks") <= bound).withColumn("whole", (F.col("method") != "lc") | (F.col("looks") == F.col("n")))
+    return sums.groupBy("method", "term").agg(
+        F.sum("n").alias("n"), F.sum("k").alias("k"), F.bool_and("whole").alias("linear_is_n"), F.bool_and("kept").alias("within_bound"), F.sum("k").alias("most_held")
+    )
+
+
+def _counted_lists(spark, d):
+    """(method, term, shard, cell, k, probes, length) of the experiment's queries under the three counters."""
     index = I.build_index(load_posts(spark, d, "O"))
     rows = index.postings.where(F.col("term").isin(query_terms(index))).select("term", "cell", F.explode("seqs").alias("seq"))
-    lists = rows.groupBy("term", F.floor(F.col("cell") / K.SHARD_CELLS).alias("shard")).agg(F.array_sort(F.collect_list("cell")).alias("cells"))
+    lists = rows.groupBy("term", F.floor(F.col("cell") / K.SHARD_CELLS).cast("int").alias("shard")).agg(F.array_sort(F.collect_list("cell")).alias("cells"))
 
     def run(batches):
         import numpy as np
@@ -283,12 +313,13 @@ def _(spark, d):
 
         for batch in batches:
             out = []
-            for term, cells in zip(batch["term"], batch["cells"]):
-                found, sizes, _ = K.count_improved(np.asarray(cells))
-                out += [(term, c, n) for c, n in zip(found, sizes)]
-            yield pd.DataFrame(out, columns=["term", "cell", "k"])
+            for term, shard, cells in zip(batch["term"], batch["shard"], batch["cells"]):
+                for method, kernel in K.KERNELS.items():
+                    found, sizes, looks = kernel(np.asarray(cells))
+                    out += [(method, term, shard, c, n, looks, len(cells)) for c, n in zip(found, sizes)]
+            yield pd.DataFrame(out, columns=["method", "term", "shard", "cell", "k", "probes", "length"])
 
-    return lists.select("term", "cells").mapInPandas(run, "term string, cell int, k long")
+    return lists.mapInPandas(run, "method string, term string, shard int, cell int, k long, probes long, length long")
 
 
 @query(

@@ -114,14 +114,12 @@ query("post_numbering", f"with {S.posts('D', terms=False)}, {_NUMBERED} select p
 
 @query(
     "index_postings",
-    f"""with {S.posts('D')}, {_NUMBERED}, w as (select unnest(terms) as term, cell, seg, seq from num),
-    f as (select term from w group by term having count(*) >= 2)
-    select term, cell, seg, count(*)::int as n, min(seq) as first_seq, max(seq) as last_seq from w join f using (term) group by term, cell, seg""",
+    f"""with {S.posts('D')}, {_NUMBERED}, w as (select unnest(terms) as term, cell, seg, seq from num)
+    select term, cell, seg, count(*)::int as n, min(seq) as first_seq, max(seq) as last_seq from w group by term, cell, seg""",
 )
 def _(spark, d):
     index = I.build_index(load_posts(spark, d, "D"))
-    common = index.term_stats.where("df >= 2").select("term")
-    return index.postings.join(common, "term", "left_semi").select("term", "cell", "seg", "n", F.col("seqs")[0].alias("first_seq"), F.element_at("seqs", -1).alias("last_seq"))
+    return index.postings.select("term", "cell", "seg", "n", F.col("seqs")[0].alias("first_seq"), F.element_at("seqs", -1).alias("last_seq"))
 
 
 query("cell_stats", f"with {S.posts('O', terms=False)} select cell, count(*) as n_posts from p group by cell")(lambda s, d: I.cell_counts(load_posts(s, d, "O")))

@@ -113,6 +113,14 @@ def _inside(posts, boxes):
     return GRID.assign(posts).join(F.broadcast(cells), "cell").where("x >= x0 and x < x1 and y >= y0 and y < y1")
 
 
+def _touching(posts, boxes):
+    """Posts beside the boxes (x0, y0, x1, y1) whose cells they are in, edges included."""
+    cx = F.explode(F.sequence(F.floor(F.col("x0") / 3000), F.floor(F.col("x1") / 3000)))
+    cy = F.explode(F.sequence(F.floor(F.col("y0") / 3000), F.floor(F.col("y1") / 3000)))
+    cells = boxes.withColumn("cx", cx).withColumn("cy", cy).withColumn("cell", (F.col("cy") * 100 + F.col("cx") + 1).cast("int"))
+    return GRID.assign(posts).join(F.broadcast(cells), "cell")
+
+
 @query("join_j7_cross", "select e.t as event_type, m as measure from (values ('click'), ('error')) as e(t), (values ('gr'), ('lr'), ('hm'), ('bt')) as v(m)")
 def _(s, d):
     words = s.createDataFrame([("click",), ("error",)], "event_type string")
@@ -166,17 +174,17 @@ def _(s, d):
 
 @query(
     "join_j13_as_of",
-    f"""{EV}, i as (select unnest(generate_series(timestamp '2024-01-02', timestamp '2024-01-20', interval 6 day)) as instant), h as (select * from p where cell in (select cell from p group by cell having count(*) >= 100))
-    select cell, instant, arg_max(post_id, (ts, post_id)) as post_id from h join i on ts <= instant group by cell, instant""",
+    f"""{EV}, i as (select unnest(generate_series(timestamp '2024-01-02', timestamp '2024-01-20', interval 6 day)) as instant)
+    select cell, instant, arg_max(post_id, (ts, post_id)) as post_id from p join i on ts <= instant group by cell, instant""",
 )
 def _(s, d):
-    """Latest post of each busy cell before each instant: instants and posts in one line per cell, last post carried on."""
+    """Latest post of each cell before each instant: instants and posts in one line per cell, last post carried on."""
     posts = e_cells(s, d).select("cell", "ts", "post_id")
-    busy = posts.groupBy("cell").agg(F.count(F.lit(1)).alias("n")).where("n >= 100").select("cell")
+    all_cells = posts.select("cell").distinct()
     first = F.lit("2024-01-02 00:00:00").cast("timestamp_ntz")
-    instants = busy.withColumn("ts", F.explode(F.sequence(first, F.lit("2024-01-20 00:00:00").cast("timestamp_ntz"), F.expr("interval 6 day")))).withColumn("post_id", F.lit(None).cast("long"))
+    instants = all_cells.withColumn("ts", F.explode(F.sequence(first, F.lit("2024-01-20 00:00:00").cast("timestamp_ntz"), F.expr("interval 6 day")))).withColumn("post_id", F.lit(None).cast("long"))
     line = Window.partitionBy("cell").orderBy("ts", F.col("post_id").asc_nulls_last()).rowsBetween(Window.unboundedPreceding, 0)
-    seen = posts.join(busy, "cell", "left_semi").unionByName(instants).withColumn("latest", F.last("post_id", ignorenulls=True).over(line))
+    seen = posts.unionByName(instants).withColumn("latest", F.last("post_id", ignorenulls=True).over(line))
     return seen.where("post_id is null and latest is not null").select("cell", F.col("ts").alias("instant"), F.col("latest").alias("post_id"))
 
 
@@ -235,11 +243,11 @@ def _(s, d):
 
 
 _DIMS = "coalesce(cell, -1) as cell, coalesce(weekday, -1) as weekday, coalesce(hour, -1) as hour, n"
-_CUBE = "from (select cell, (isodow(ts) - 1)::int as weekday, hour(ts)::int as hour, count(*) as n from p where cell in (7580, 7981, 8021, 4950, 4951) group by {})"
+_CUBE = "from (select cell, (isodow(ts) - 1)::int as weekday, hour(ts)::int as hour, count(*) as n from p group by {})"
 
 
 def _slots(s, d):
-    return e_cells(s, d).where(F.col("cell").isin(7580, 7981, 8021, 4950, 4951)).select("cell", F.weekday("ts").alias("weekday"), F.hour("ts").alias("hour"))
+    return e_cells(s, d).select("cell", F.weekday("ts").alias("weekday"), F.hour("ts").alias("hour"))
 
 
 def _filled(df):
@@ -253,11 +261,10 @@ query("agg_a7_grouping_sets", f"{EV} select {_DIMS} {_CUBE.format('grouping sets
 )
 query(
     "agg_a7_slot_cube",
-    f"{EVT}, w as (select unnest(terms) as term, cell, mow // 60 as slot from p) select term, cell, slot::int as slot, count(*) as n from w where term in ('error', 'view') group by term, cell, slot",
+    f"{EVT}, w as (select unnest(terms) as term, cell, mow // 60 as slot from p) select term, cell, slot::int as slot, count(*) as n from w group by term, cell, slot",
 )(
     lambda s, d: e_cells(s, d)
     .select("cell", F.floor(minute_of_week(F.col("ts")) / 60).cast("int").alias("slot"), F.explode(terms(F.col("content"))).alias("term"))
-    .where("term in ('error', 'view')")
     .groupBy("term", "cell", "slot")
     .agg(F.count(F.lit(1)).alias("n"))
 )
@@ -294,10 +301,9 @@ query("agg_a12_boxes", f"{EV} select cell, min(x) as x0, min(y) as y0, max(x) as
 )
 query(
     "agg_a13_listagg",
-    f"{EVT}, h as (select cell, split_part(content, ' ', 1) as term, count(*) as n from p where cell in (7580, 7981, 8021) group by all) select cell, string_agg(term || ':' || n, ',' order by term) as histogram from h group by cell",
+    f"{EVT}, h as (select cell, split_part(content, ' ', 1) as term, count(*) as n from p group by all) select cell, string_agg(term || ':' || n, ',' order by term) as histogram from h group by cell",
 )(
     lambda s, d: e_cells(s, d)
-    .where("cell in (7580, 7981, 8021)")
     .groupBy("cell", terms(F.col("content"))[0].alias("term"))
     .agg(F.count(F.lit(1)).alias("n"))
     .groupBy("cell")
@@ -350,14 +356,13 @@ query("win_n3_running", f"with {S.search('O', S.has('brand17'))} select cell, ro
 )
 query(
     "win_n5_islands",
-    f"{EV}, b as (select distinct ts::date as day from p where cell = 4950), g as (select day, day - (row_number() over (order by day))::int as island from b) select min(day) as first_day, max(day) as last_day, count(*) as days from g group by island",
+    f"{EV}, b as (select distinct cell, ts::date as day from p), g as (select cell, day, day - (row_number() over (partition by cell order by day))::int as island from b) select cell, min(day) as first_day, max(day) as last_day, count(*) as days from g group by cell, island",
 )(
     lambda s, d: e_cells(s, d)
-    .where("cell = 4950")
-    .select(F.to_date("ts").alias("day"))
+    .select("cell", F.to_date("ts").alias("day"))
     .distinct()
-    .withColumn("island", F.date_sub("day", F.row_number().over(Window.orderBy("day"))))
-    .groupBy("island")
+    .withColumn("island", F.date_sub("day", F.row_number().over(Window.partitionBy("cell").orderBy("day"))))
+    .groupBy("cell", "island")
     .agg(F.min("day").alias("first_day"), F.max("day").alias("last_day"), F.count(F.lit(1)).alias("days"))
     .drop("island")
 )
@@ -458,15 +463,16 @@ query("fn_tokens", f"{DO} select post_id, len(list_filter(string_split_regex(low
 # sources and sinks
 
 query("source_pages", "select page_id as post_id, ((page_id * 7919 + 101) % 300000)::int as x from pages")(lambda s, d: P.page_posts(s, d).select("post_id", "x"))
-query("source_page_text")(lambda s, d: P.page_posts(s, d).select("post_id", "content"))
+_MARKUP = r"(?is)<script\b.*?</script>|<style\b.*?</style>|<!--.*?-->|<[^>]*>"
+query("source_page_text", f"select page_id as post_id, trim(regexp_replace(regexp_replace(html, '{_MARKUP}', ' ', 'g'), '\\s+', ' ', 'g')) as content from pages")(lambda s, d: P.page_posts(s, d).select("post_id", "content"))
 query("source_conversations", "select conv_id as post_id, string_agg(text, chr(10) order by turn, text) as content from conversations group by conv_id")(lambda s, d: P.conversation_posts(s, d).select("post_id", "content"))
 for _form in ("json", "csv"):
 
-    @query(f"source_feed_{_form}", f"{EV} select post_id, content, x, y from p where cell = 4950")
+    @query(f"source_feed_{_form}", f"{EV} select post_id, content, x, y from p")
     def _(s, d, form=_form):
         """Posts written as a feed and read back with the post schema."""
         path = fresh_path(s, "feed")
-        own = e_cells(s, d).where("cell = 4950").drop("cell")
+        own = e_posts(s, d)
         (own.write.option("header", True).csv(path) if form == "csv" else own.write.json(path))
         return P.read_feed(s, path, form).where("_corrupt is null").select("post_id", "content", "x", "y")
 
@@ -529,7 +535,7 @@ query("geo_rect_overlap", _PAIR.format("a.x0 < b.x1 and b.x0 < a.x1 and a.y0 < b
     lambda s, d: _pairs(s, G.rect_overlap({c: F.col(f"a_{c}") for c in ("x0", "y0", "x1", "y1")}, {c: F.col(f"b_{c}") for c in ("x0", "y0", "x1", "y1")}))
 )
 query("geo_point_in_convex", f"{EV}, {S.GOLD} select count(*) as n from p join gold on x >= x0 and x <= x1 and y >= y0 and y <= y1 where query_id = 'purchase'")(
-    lambda s, d: e_posts(s, d).crossJoin(F.broadcast(_rings(s).where("query_id = 'purchase'").select("ring"))).where(G.point_in_convex(F.col("ring"), F.col("x"), F.col("y"))).agg(F.count(F.lit(1)).alias("n"))
+    lambda s, d: _touching(e_posts(s, d), _rings(s).where("query_id = 'purchase'")).where(G.point_in_convex(F.col("ring"), F.col("x"), F.col("y"))).agg(F.count(F.lit(1)).alias("n"))
 )
 query("geo_wkt", f"with {S.GOLD} select query_id, poly_id, printf('POLYGON((%d.0 %d.0, %d.0 %d.0, %d.0 %d.0, %d.0 %d.0, %d.0 %d.0))', x0, y0, x1, y0, x1, y1, x0, y1, x0, y0) as wkt from gold")(
     lambda s, d: _rings(s).select("query_id", "poly_id", G.to_wkt(F.col("ring")).alias("wkt"))

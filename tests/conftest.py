@@ -48,7 +48,7 @@ def same_rows(frame, other) -> bool:
         for c in p.columns:
             if p[c].dtype.kind == "f":
                 p[c] = p[c].round(7) + 0.0
-            p[c] = p[c].astype(object).where(p[c].notna(), "null").astype(str)
+            p[c] = p[c].astype(str).where(p[c].notna(), "null")
         return p.sort_values(list(p.columns)).reset_index(drop=True)
 
     return sorted(frame.columns) == sorted(other.columns) and len(frame) == len(other) and bool((plain(frame).values == plain(other).values).all())
