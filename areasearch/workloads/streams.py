@@ -76,9 +76,19 @@ def _(spark, d):
     return T.finish(T.first_seen(T.read_stream(spark, T.write_feed(posts.unionByName(posts)))).select("post_id"))
 
 
-@query("stream_st8_bursts")
+_BURSTS = f"""{EVT}, g as (
+      select cell, to_timestamp(floor(epoch(ts) / 21600) * 21600)::timestamp as start, count(*) filter (where {S.has('purchase')}) as k, count(*) as n from p group by all),
+    h as (select *, coalesce(sum(k) over w, 0)::bigint as past_k, coalesce(sum(n) over w, 0)::bigint as past_n from g
+      window w as (partition by cell order by start rows between unbounded preceding and 1 preceding)),
+    i as (select *, past_k::double as tot, past_n::double as total from h),
+    j as (select *, case when k <= 0 or tot <= 0 or tot >= total then 1.0 else {S.TAIL} end as tail from i)
+    select cell, start, k, n, past_k, past_n, {S.SCORES['bt']} as score from j"""
+
+
+@query("stream_st8_bursts", _BURSTS)
 def _(spark, d):
-    return T.finish(T.bursts(_stream(spark, d), contains_all(terms(F.col("content")), ("purchase",))))
+    found = T.finish(T.bursts(_stream(spark, d), contains_all(terms(F.col("content")), ("purchase",))))
+    return found.select("cell", *_naive("start"), "k", "n", "past_k", "past_n", "score")
 
 
 @query("stream_st9_standing", f"{EVT} select cell, count(*) filter (where {S.has('purchase')}) as k, count(*) as n from p group by cell")
