@@ -158,6 +158,12 @@ def runs_at(walk: DataFrame, level: float, min_points: int = 4) -> DataFrame:
     return runs.groupBy("group_id", "cluster").agg(F.count(F.lit(1)).alias("posts")).where(F.col("posts") >= min_points)
 
 
+def objective(found: DataFrame) -> DataFrame:
+    """(group_id, level, clusters, posts, area, value): what ``level_score`` gave the chosen level of each group."""
+    summed = found.groupBy("group_id", "level").agg(F.count(F.lit(1)).alias("clusters"), F.sum("posts").alias("posts"), (F.sum("area2") / 2).alias("area"))
+    return summed.withColumn("value", F.col("posts") / (F.greatest("area", F.lit(1.0)) * (1 + F.log("clusters"))))
+
+
 def clusters(points: DataFrame, min_points: int = 4) -> DataFrame:
     """(group_id, level, cluster_id, posts, area2, ring): the clusters of each group's best level with their hulls."""
     schema = "group_id int, level int, cluster_id int, posts long, area2 long, ring array<struct<x:double,y:double>>"

@@ -5,10 +5,10 @@ Times of the given tables have no zone; event time is their cast to a timestamp,
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.scores import bt_of, log_p_value
+from ..functions.scores import bt_of, log_p_value, score_gr, score_hm, score_lr
 from ..functions.text import terms
 from ..operators.index import append_segment, build_index, write_index
 from ..operators.partition import GRID
@@ -32,8 +32,9 @@ def read_stream(spark: SparkSession, path: str, files_per_batch: int | None = No
     return reader.parquet(path).withColumn("t", F.col("ts").cast("timestamp"))
 
 
-def finish(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """Run a bounded stream to its end. Appended rows go to files; whole results to a table of the last batch."""
+def finish(stream: DataFrame, mode: str = "append", renew=lambda batch: batch) -> DataFrame:
+    """Run a bounded stream to its end. Appended rows go to files; whole results to a table of the last batch, after
+    ``renew`` worked on it."""
     spark = stream.sparkSession
     out, state = fresh_path(spark, "out"), fresh_path(spark, "state")
     if mode == "append":
@@ -41,13 +42,15 @@ def finish(stream: DataFrame, mode: str = "append") -> DataFrame:
         return spark.read.schema(stream.schema).parquet(out)
 
     def keep(batch: DataFrame, batch_id: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{out}/{batch_id:09d}")
+        renew(batch).write.mode("overwrite").parquet(f"{out}/{batch_id:09d}")
         done.append(batch_id)
 
     done: list[int] = []
     stream.writeStream.foreachBatch(keep).option("checkpointLocation", state).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
     last = done[-1:] if mode == "complete" else done
-    return spark.read.schema(stream.schema).parquet(*(f"{out}/{i:09d}" for i in last)) if done else spark.createDataFrame([], stream.schema)
+    if not done:
+        return renew(spark.createDataFrame([], stream.schema))
+    return spark.read.parquet(*(f"{out}/{i:09d}" for i in last))
 
 
 def index_segments(posts: DataFrame, path: str) -> None:
@@ -95,6 +98,13 @@ def standing_counts(posts: DataFrame, hit) -> DataFrame:
     return GRID.assign(posts).groupBy("cell").agg(F.count_if(hit).alias("k"), F.count(F.lit(1)).alias("n"))
 
 
+def standing_scores(counts: DataFrame) -> DataFrame:
+    """``standing_counts`` of one batch with the scores gr, lr and hm of every cell; the sum runs over one row per cell."""
+    k, n, tot = F.col("k").cast("double"), F.col("n").cast("double"), F.col("tot").cast("double")
+    summed = counts.withColumn("tot", F.sum("k").over(Window.partitionBy()))
+    return summed.select("cell", "k", "n", score_gr(k, tot).alias("gr"), score_lr(k, n).alias("lr"), score_hm(k, n, tot).alias("hm"))
+
+
 def with_cell_stats(posts: DataFrame, cell_stats: DataFrame) -> DataFrame:
     """Stream posts beside the stored number of posts of their cell."""
     return GRID.assign(posts).join(cell_stats, "cell")

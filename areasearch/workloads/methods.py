@@ -316,6 +316,7 @@ query("optics_reachability")(lambda s, d: C.reachability(_points(s, d)))
 query("optics_all_points")(lambda s, d: C.reachability(_points(s, d, Query(("und",), points="all"))))
 query("cluster_levels")(lambda s, d: C.runs_at(cut(C.reachability(_points(s, d, PURCHASE, "E")), "walk"), 300.0))
 query("choose_level")(lambda s, d: C.clusters(_points(s, d)).select("group_id", "level", "cluster_id", "posts", "area2"))
+query("level_objective")(lambda s, d: C.objective(C.clusters(_points(s, d))))
 
 
 def _hulls(spark, d):

@@ -212,15 +212,15 @@ query("agg_a3_distinct", f"{EVT}, w as (select unnest(terms) as term, cell from
 )
 
 
-@query("agg_a4_sketches", f"{EV}, t as (select count(distinct cell)::double as n from p) select true as hll_close, true as theta_close, true as approx_close from t")
+@query("agg_a4_sketches", f"{EV}, t as (select count(distinct cell)::double as n from p) select n::bigint as n, true as hll_close, true as theta_close, true as approx_close from t")
 def _(s, d):
-    """Distinct cells by three sketches, each within a tenth of the true number."""
+    """Distinct cells, and by three sketches, each within a tenth of the true number."""
     cells = e_cells(s, d)
     own = cells.agg(
         F.count_distinct("cell").alias("n"), F.hll_sketch_estimate(F.hll_sketch_agg("cell")).alias("hll"), F.theta_sketch_estimate(F.theta_sketch_agg("cell")).alias("theta"), F.approx_count_distinct("cell").alias("approx")
     )
     close = lambda c: (F.abs(F.col(c) - F.col("n")) <= 0.1 * F.col("n")).alias(f"{c}_close")
-    return own.select(close("hll"), close("theta"), close("approx"))
+    return own.select("n", close("hll"), close("theta"), close("approx"))
 
 
 @query("agg_a5_top_terms", f"{EVT}, w as (select unnest(terms) as term from p) select term, count(*) as n from w where term in ('click', 'error', 'purchase', 'signup', 'view') group by term")
@@ -236,10 +236,11 @@ query("agg_a6_quantiles", f"{EV} select round(quantile_cont(x, 0.5), 3) as media
 )
 
 
-@query("agg_a6_kll", "select true as close")
+@query("agg_a6_kll", f"{EV} select count(*) as n, quantile_cont(x, 0.5) as median, true as close from p")
 def _(s, d):
-    q = e_posts(s, d).agg(F.kll_sketch_agg_bigint(F.col("x").cast("long")).alias("k"), F.percentile("x", 0.5).alias("m"))
-    return q.select((F.abs(F.kll_sketch_get_quantile_bigint("k", F.lit(0.5)) - F.col("m")) <= 15_000).alias("close"))
+    q = e_posts(s, d).agg(F.kll_sketch_agg_bigint(F.col("x").cast("long")).alias("k"), F.percentile("x", 0.5).alias("median"))
+    close = F.abs(F.kll_sketch_get_quantile_bigint("k", F.lit(0.5)) - F.col("median")) <= 15_000
+    return q.select(F.kll_sketch_get_n_bigint("k").alias("n"), "median", close.alias("close"))
 
 
 _DIMS = "coalesce(cell, -1) as cell, coalesce(weekday, -1) as weekday, coalesce(hour, -1) as hour, n"
@@ -519,12 +520,11 @@ query("geo_measures", f"with {S.GOLD} select query_id, poly_id, 2.0 * (x1 - x0)
     lambda s, d: _rings(s).select("query_id", "poly_id", G.twice_area(F.col("ring")).alias("area2"), G.perimeter(F.col("ring")).alias("around"), G.centroid(F.col("ring"))["x"].alias("cx"), G.centroid(F.col("ring"))["y"].alias("cy"))
 )
 _TOUCH = "a.x0 <= b.x1 and b.x0 <= a.x1 and a.y0 <= b.y1 and b.y0 <= a.y1"
-_PAIR = f"with {S.GOLD} select a.query_id as a, b.query_id as b, a.poly_id as i, b.poly_id as j from gold a join gold b on a.query_id < b.query_id and {{}} where a.query_id in ('click', 'error', 'the', 'und', 'nation0', 'nation7', 'brand1')"
+_PAIR = f"with {S.GOLD} select a.query_id as a, b.query_id as b, a.poly_id as i, b.poly_id as j from gold a join gold b on a.query_id < b.query_id and {{}}"
 
 
 def _pairs(s, test):
-    a = _rings(s).where("query_id in ('click', 'error', 'the', 'und', 'nation0', 'nation7', 'brand1')")
-    one = a.select(F.col("query_id").alias("a"), F.col("poly_id").alias("i"), F.col("ring").alias("ra"), *(F.col(c).alias(f"a_{c}") for c in ("x0", "y0", "x1", "y1")))
+    one = _rings(s).select(F.col("query_id").alias("a"), F.col("poly_id").alias("i"), F.col("ring").alias("ra"), *(F.col(c).alias(f"a_{c}") for c in ("x0", "y0", "x1", "y1")))
     two = _rings(s).select(F.col("query_id").alias("b"), F.col("poly_id").alias("j"), F.col("ring").alias("rb"), *(F.col(c).alias(f"b_{c}") for c in ("x0", "y0", "x1", "y1")))
     return one.crossJoin(F.broadcast(two)).where("a < b").where(test).select("a", "b", "i", "j")
 
@@ -534,8 +534,8 @@ query("geo_polygon_intersects", _PAIR.format(_TOUCH))(lambda s, d: _pairs(s, G.p
 query("geo_rect_overlap", _PAIR.format("a.x0 < b.x1 and b.x0 < a.x1 and a.y0 < b.y1 and b.y0 < a.y1"))(
     lambda s, d: _pairs(s, G.rect_overlap({c: F.col(f"a_{c}") for c in ("x0", "y0", "x1", "y1")}, {c: F.col(f"b_{c}") for c in ("x0", "y0", "x1", "y1")}))
 )
-query("geo_point_in_convex", f"{EV}, {S.GOLD} select count(*) as n from p join gold on x >= x0 and x <= x1 and y >= y0 and y <= y1 where query_id = 'purchase'")(
-    lambda s, d: _touching(e_posts(s, d), _rings(s).where("query_id = 'purchase'")).where(G.point_in_convex(F.col("ring"), F.col("x"), F.col("y"))).agg(F.count(F.lit(1)).alias("n"))
+query("geo_point_in_convex", f"{EV}, {S.GOLD} select query_id, poly_id, count(*) as n from p join gold on x >= x0 and x <= x1 and y >= y0 and y <= y1 group by all")(
+    lambda s, d: _touching(e_posts(s, d), _rings(s)).where(G.point_in_convex(F.col("ring"), F.col("x"), F.col("y"))).groupBy("query_id", "poly_id").agg(F.count(F.lit(1)).alias("n"))
 )
 query("geo_wkt", f"with {S.GOLD} select query_id, poly_id, printf('POLYGON((%d.0 %d.0, %d.0 %d.0, %d.0 %d.0, %d.0 %d.0, %d.0 %d.0))', x0, y0, x1, y0, x1, y1, x0, y1, x0, y0) as wkt from gold")(
     lambda s, d: _rings(s).select("query_id", "poly_id", G.to_wkt(F.col("ring")).alias("wkt"))
@@ -554,19 +554,33 @@ def _(s, d):
     return s.sql(f"select prefix, length from dyadic_cover({lo}, {hi})")
 
 
-@query("udf_tokens", "select unnest(['a', 'b2', 'a', 'über']) as term, unnest([0, 1, 2, 3]) as at")
+@query("udf_tokens", f"{EV}, w as (select post_id, list_filter(string_split_regex(lower(content), '[^\\p{{L}}\\p{{N}}]+'), lambda t: t <> '') as found from p) select post_id, unnest(found) as term, unnest(range(len(found)))::int as at from w")
 def _(s, d):
     from ..functions.udtf import register
 
     register(s)
-    return s.sql("select term, at from post_tokens('A, b2 -- a! Über')")
+    e_posts(s, d).createOrReplaceTempView("area_posts")
+    return s.sql("select post_id, term, at from area_posts, lateral post_tokens(content)")
 
 
-@query("udf_sql_scores", f"{EVT}, {S.scored('hm', S.has('purchase'))} select cell, round(score, 9) as score from s")
+_FOUR = ", ".join(f"{v if m == 'bt' else f'round({v}, 9)'} as {m}" for m, v in S.SCORES.items())
+
+
+@query("udf_sql_scores", f"{EVT}, {S.scored('bt', S.has('purchase'))} select cell, {_FOUR} from s0")
 def _(s, d):
-    from ..functions.udtf import register
+    """The three ratios as SQL functions, the binomial test as a column of a view."""
+    from ..functions.udtf import register, score_view
 
     register(s)
-    R.with_totals(A.scan_cells(e_posts(s, d), Query(("purchase",)))).createOrReplaceTempView("area_cells")
-    return s.sql("select cell, round(harmonic_mean(k, n, tot), 9) as score from area_cells")
+    score_view(R.with_totals(A.scan_cells(e_posts(s, d), Query(("purchase",)))))
+    return s.sql("""select cell, round(global_ratio(k, tot), 9) as gr, round(local_ratio(k, n), 9) as lr, round(harmonic_mean(k, n, tot), 9) as hm, bt
+        from area_scores""")
+
+
+@query("udf_search", f"{EVT}, {S.scored('hm', S.has('purchase', 'k7'))} select cell, k, n, round(score, 9) as score from s")
+def _(s, d):
+    """A search of two words as a table function."""
+    from ..functions.udtf import register_search
 
+    register_search(e_cells(s, d))
+    return s.sql("select cell, k, n, round(score, 9) as score from area_search(array('purchase', 'k7'), 1)")

@@ -91,9 +91,13 @@ def _(spark, d):
     return found.select("cell", *_naive("start"), "k", "n", "past_k", "past_n", "score")
 
 
-@query("stream_st9_standing", f"{EVT} select cell, count(*) filter (where {S.has('purchase')}) as k, count(*) as n from p group by cell")
+@query("stream_st9_standing", f"""{EVT}, {S.scored('hm', S.has('purchase'), least=0)}
+    select cell, k, n, {', '.join(f"round({S.SCORES[m]}, 9) as {m}" for m in ('gr', 'lr', 'hm'))} from s0""")
 def _(spark, d):
-    return T.finish(T.standing_counts(_stream(spark, d, 3), contains_all(terms(F.col("content")), ("purchase",))), "complete")
+    """The scores of a query that stands, renewed with every batch."""
+    counts = T.standing_counts(_stream(spark, d, 3), contains_all(terms(F.col("content")), ("purchase",)))
+    kept = T.finish(counts, "complete", T.standing_scores)
+    return kept.select("cell", "k", "n", *(F.round(m, 9).alias(m) for m in ("gr", "lr", "hm")))
 
 
 @query("stream_st10_static_join", f"{EV}, c as (select cell, count(*) as n_posts from p group by cell) select post_id, cell, n_posts from p join c using (cell)")

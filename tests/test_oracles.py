@@ -1,9 +1,11 @@
 """Every registered query of the engine itself equals its SQL twin on the smallest tables."""
 
 import json
+import math
 
 import pytest
 from areasearch import workloads
+from areasearch.operators.cluster import level_score
 
 from conftest import same_rows
 
@@ -37,6 +39,7 @@ INVARIANTS = {
     "choose_level": lambda rows: rows and all(r.posts >= 4 and r.level >= 0 and r.area2 >= 0 for r in rows),
     "cluster_levels": lambda rows: all(r.posts >= 4 for r in rows) and len({(r.group_id, r.cluster) for r in rows}) == len(rows),
     "geo_hull_area_aggregate": lambda rows: rows and all(0 <= r.area <= 9_000_000 for r in rows),
+    "level_objective": lambda rows: rows and len({r.group_id for r in rows}) == len(rows) and all(math.isclose(r.value, level_score(r.posts, r.area, r.clusters)) for r in rows),
     "optics_all_points": lambda rows: rows and one_walk(rows),
     "optics_reachability": lambda rows: rows and one_walk(rows),
     "probe_bound": lambda rows: {r.method for r in rows} == {"lc", "bc", "ibc"} and all(r.kept for r in rows),
@@ -48,7 +51,7 @@ INVARIANTS = {
 
 @pytest.mark.parametrize("name", sorted(set(QUERIES) - set(SQL)))
 def test_query_without_sql_keeps_its_invariants(spark, sf, name):
-    larger = name in ("choose_level", "optics_all_points", "optics_reachability")  # too few posts on the smallest tables
+    larger = name in ("choose_level", "level_objective", "optics_all_points", "optics_reachability")  # too few posts on the smallest tables
     assert INVARIANTS[name](QUERIES[name](spark, "/root/testdata/sf0.01" if larger else sf).collect())
 
 
