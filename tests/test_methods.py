@@ -71,6 +71,14 @@ def test_binomial_special_cases(spark):
     assert [r[0] for r in df.select(score("bt", F.col("k"), F.col("n"), F.col("t"), F.col("whole"))).collect()] == [0.0] * 4
 
 
+def test_p_values_below_the_least_are_ordered_by_cell(spark):
+    cells = spark.createDataFrame([(3, 5000, 5000, 9000, 90_000), (7, 4000, 4000, 9000, 90_000), (9, 60, 100, 9000, 90_000)], "cell int, k long, n long, tot long, total long")
+    own = R.top_cells(R.scored(cells, "bt"), 3).collect()
+    assert [r.cell for r in own] == [3, 7, 9] and own[0].tie == own[1].tie > own[2].tie > 0
+    swapped = cells.withColumn("cell", 10 - F.col("cell"))
+    assert [r.cell for r in R.top_cells(R.scored(swapped, "bt"), 3).collect()] == [3, 7, 1]
+
+
 def test_mass_rule(spark):
     df = spark.createDataFrame([(i, s) for i, s in enumerate((0.35, 0.28, 0.22, 0.07, 0.03, 0.01))], "cell int, score double")
     assert R.keep_mass(df).count() == 3
