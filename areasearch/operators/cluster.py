@@ -149,6 +149,26 @@ def reachability(points: DataFrame, min_points: int = 4) -> DataFrame:
     return _by_group(points, run, "group_id int, post_id long, position int, reach double, core_distance double")
 
 
+def core_distances(points: DataFrame, min_points: int = 4) -> DataFrame:
+    """(group_id, post_id, core_distance) of every core point, of groups of any size.
+
+    Posts of one place share their distance, so places meet, with the number of their posts, by squares of side eps: one
+    side lists nine squares. A place is done once the posts up to some distance are ``min_points``.
+    """
+    key = ("group_id", "x", "y")
+    places = points.groupBy(*key).agg(F.count(F.lit(1)).alias("posts"), F.first("eps").alias("eps"))
+    square = lambda c: F.floor(F.col(c) / F.col("eps"))
+    steps = F.array(*(F.struct(F.lit(i).alias("i"), F.lit(j).alias("j")) for i in (-1, 0, 1) for j in (-1, 0, 1)))
+    sparse = places.where(F.col("posts") < min_points).withColumn("s", F.explode(steps)).withColumns({"bx": square("x") + F.col("s.i"), "by": square("y") + F.col("s.j")})
+    other = places.select("group_id", F.col("x").alias("ox"), F.col("y").alias("oy"), F.col("posts").alias("more"), square("x").alias("bx"), square("y").alias("by"))
+    dx, dy = (F.col("x") - F.col("ox")).cast("double"), (F.col("y") - F.col("oy")).cast("double")
+    near = sparse.join(other, ["group_id", "bx", "by"]).withColumn("far", F.sqrt(dx * dx + dy * dy)).where(F.col("far") <= F.col("eps"))
+    upto = near.withColumn("upto", F.sum("more").over(Window.partitionBy(*key).orderBy("far")))
+    reached = upto.where(F.col("upto") >= min_points).groupBy(*key).agg(F.min("far").alias("core_distance"))
+    equal = places.where(F.col("posts") >= min_points).select(*key, F.lit(0.0).alias("core_distance"))
+    return points.join(reached.unionByName(equal), list(key)).select("group_id", "post_id", "core_distance")
+
+
 def runs_at(walk: DataFrame, level: float, min_points: int = 4) -> DataFrame:
     """Clusters at one level on a written walk, by windows: (group_id, cluster, posts). Gaps are points not reached within
     the level; each begins a new run."""

@@ -225,6 +225,34 @@ def test_core_distances_and_planted_clusters():
     assert not set(members[0]) & set().union(*map(set, members[1:])) if len(members) > 1 else True
 
 
+def test_core_distances_of_groups_equal_the_walk(spark):
+    rng = np.random.default_rng(5)
+    points = np.concatenate([rng.integers(0, 90, (150, 2)), rng.integers(300, 303, (40, 2)), [[900, 900]]])
+    frame = spark.createDataFrame([(g, 1000 * g + i, int(x), int(y), 12.5) for g in (1, 2) for i, (x, y) in enumerate(points)], "group_id int, post_id long, x int, y int, eps double")
+    whole = slow_optics(points.astype(float), 4, 12.5)
+    expected = {1000 * g + i: c for g in (1, 2) for i, c in enumerate(whole) if np.isfinite(c)}
+    found = {r.post_id: r.core_distance for r in C.core_distances(frame).collect()}
+    assert found.keys() == expected.keys() and all(math.isclose(found[i], expected[i]) for i in found)
+
+
+def test_core_distances_of_cells_above_the_cap_equal_sql(spark, tmp_path):
+    import duckdb
+    import pandas as pd
+
+    from conftest import same_rows
+
+    ids = pd.Series(range(14_000))
+    pd.DataFrame({"doc_id": ids, "text": "und so weiter", "lang": "de", "source": "src0"}).to_parquet(tmp_path / "documents.parquet")
+    pd.DataFrame({"event_id": ids[:10], "ts": pd.Timestamp("2024-01-01")}).astype({"ts": "datetime64[us]"}).to_parquet(tmp_path / "events.parquet")
+    con = duckdb.connect()
+    for t in ("documents", "events"):
+        con.execute(f"create view {t} as select * from '{tmp_path}/{t}.parquet'")
+    name = "optics_core_distance"
+    expected = con.execute(workloads.oracle_sql()[name]).df()
+    assert len(expected) > 4 * Query().cell_cap
+    assert same_rows(workloads.queries()[name](spark, str(tmp_path)).toPandas(), expected)
+
+
 def test_clusters_of_few_or_equal_points():
     for points in (np.zeros((1, 2)), np.zeros((10, 2)), np.array([[0, 0], [1, 0], [2, 0], [3, 0]], dtype=float)):
         order, reach, _ = C.optics(points, 4, 10.0)
