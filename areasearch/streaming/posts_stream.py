@@ -111,10 +111,16 @@ def with_cell_stats(posts: DataFrame, cell_stats: DataFrame) -> DataFrame:
 
 
 def echoes(left: DataFrame, right: DataFrame, minutes: int = 5) -> DataFrame:
-    """Pairs of posts of two streams in one cell, the right one up to ``minutes`` after the left one."""
-    a = GRID.assign(left).withWatermark("t", "1 hour").select(F.col("post_id").alias("a"), F.col("t").alias("ta"), F.col("cell").alias("ca"))
-    b = GRID.assign(right).withWatermark("t", "1 hour").select(F.col("post_id").alias("b"), F.col("t").alias("tb"), F.col("cell").alias("cb"))
-    near = (F.col("ca") == F.col("cb")) & (F.col("tb") > F.col("ta")) & (F.col("tb") <= F.col("ta") + F.expr(f"interval {minutes} minutes"))
+    """Pairs of posts of two streams in one cell, the right one up to ``minutes`` after the left one.
+
+    Posts meet by cell and span of twice the minutes: a left post lists the one or two spans that its minutes touch, a
+    right post stands in one, so no pair is found twice and a busy cell is spread over its spans.
+    """
+    span = lambda t: F.floor(F.unix_seconds(t) / (120 * minutes))
+    until = F.col("t") + F.expr(f"interval {minutes} minutes")
+    a = GRID.assign(left).withWatermark("t", "1 hour").select(F.col("post_id").alias("a"), F.col("t").alias("ta"), F.col("cell").alias("ca"), F.explode(F.sequence(span(F.col("t")), span(until))).alias("sa"))
+    b = GRID.assign(right).withWatermark("t", "1 hour").select(F.col("post_id").alias("b"), F.col("t").alias("tb"), F.col("cell").alias("cb"), span(F.col("t")).alias("sb"))
+    near = (F.col("ca") == F.col("cb")) & (F.col("sa") == F.col("sb")) & (F.col("tb") > F.col("ta")) & (F.col("tb") <= F.col("ta") + F.expr(f"interval {minutes} minutes"))
     return a.join(b, near).select("a", "b")
 
 

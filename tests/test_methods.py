@@ -310,6 +310,20 @@ def test_plans(spark, sf, tmp_path):
     assert "props" not in heat
 
 
+def test_echoes_meet_by_cell_and_span(spark):
+    from areasearch.streaming import posts_stream as T
+
+    rng = random.Random(4)
+    places = [(i, rng.choice((10, 4000)), rng.choice((0, 60, 120, 3600, 7200, rng.randint(0, 20_000)))) for i in range(300)]
+    posts = spark.createDataFrame(places, "post_id long, x int, s long").select("post_id", "x", F.lit(5).alias("y"), F.timestamp_seconds("s").alias("t"))
+    left, right = posts.where("post_id % 2 = 0"), posts.where("post_id % 2 = 1")
+    found = T.echoes(left, right, 60)
+    expected = sorted((a, b) for a, xa, ta in places for b, xb, tb in places if a % 2 == 0 and b % 2 == 1 and xa == xb and ta < tb <= ta + 3600)
+    assert rows(found) == expected
+    keys = [line for line in plan_text(found).splitlines() if "Join" in line]
+    assert keys and all("sa#" in line and "sb#" in line for line in keys[-1:])
+
+
 def test_stored_index_survives_compaction(spark, sf, tmp_path):
     posts = load_posts(spark, sf, "E")
     path = str(tmp_path / "index")
