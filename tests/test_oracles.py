@@ -6,6 +6,7 @@ import math
 import pytest
 from areasearch import workloads
 from areasearch.operators.cluster import level_score
+from pyspark.errors import AnalysisException
 
 from conftest import same_rows
 
@@ -55,5 +56,17 @@ def test_query_without_sql_keeps_its_invariants(spark, sf, name):
     assert INVARIANTS[name](QUERIES[name](spark, "/root/testdata/sf0.01" if larger else sf).collect())
 
 
+#: Queries over a given table whose rows once stood in the code.
+READ_TABLES = (
+    "ex_binomial",
+)
+
+
+@pytest.mark.parametrize("name", READ_TABLES)
+def test_query_reads_a_given_table(spark, tmp_path, name):
+    with pytest.raises(AnalysisException, match="PATH_NOT_FOUND"):
+        QUERIES[name](spark, str(tmp_path)).collect()
+
+
 def test_no_sql_without_a_query():
     assert set(SQL) <= set(QUERIES)
