@@ -59,6 +59,7 @@ def test_query_without_sql_keeps_its_invariants(spark, sf, name):
 #: Queries over a given table whose rows once stood in the code.
 READ_TABLES = (
     "ex_binomial",
+    "ex_fig5",
 )
 
 
