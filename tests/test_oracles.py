@@ -60,6 +60,7 @@ def test_query_without_sql_keeps_its_invariants(spark, sf, name):
 READ_TABLES = (
     "ex_binomial",
     "ex_fig5",
+    "ex_index",
 )
 
 
