@@ -107,6 +107,11 @@ def test_counters_agree_and_keep_their_bounds(cells):
         assert looks["ibc"] <= looks["bc"] + 1
 
 
+def test_mass_rule_by_case(spark):
+    df = spark.createDataFrame([("a", 1, 0.82), ("a", 2, 0.18), *(("b", i, s) for i, s in enumerate((0.35, 0.28, 0.22, 0.07, 0.03, 0.01)))], "case_id string, cell int, score double")
+    assert rows(R.keep_mass(df, by="case_id").groupBy("case_id").count()) == [("a", 1), ("b", 3)]
+
+
 def test_improved_count_needs_far_fewer_looks():
     cells = np.repeat(np.arange(1, 301), 2000)
     looks = {name: kernel(cells)[2] for name, kernel in K.KERNELS.items()}

@@ -61,6 +61,7 @@ READ_TABLES = (
     "ex_binomial",
     "ex_fig5",
     "ex_index",
+    "ex_mass",
 )
 
 
