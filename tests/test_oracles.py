@@ -63,6 +63,7 @@ READ_TABLES = (
     "ex_index",
     "ex_mass",
     "filter_null_and_empty",
+    "geo_convex_intersects",
 )
 
 
