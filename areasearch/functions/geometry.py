@@ -50,11 +50,15 @@ def perimeter(ring: Column) -> Column:
 
 
 def centroid(ring: Column) -> Column:
-    """Centre of mass of a ring with area, else the mean of its points."""
+    """Centre of mass of a ring with area, else the mean of its points. Moments are taken about the first point, as those
+    about a far origin lose a small ring's digits."""
+    start = F.get(ring, F.lit(0))
+    own = F.transform(ring, lambda p: F.struct((p["x"] - start["x"]).alias("x"), (p["y"] - start["y"]).alias("y")))
+
     def part(axis: str) -> Column:
-        moment = F.aggregate(edges(ring), F.lit(0.0), lambda s, e: s + (e["a"][axis] + e["b"][axis]) * (e["a"]["x"] * e["b"]["y"] - e["b"]["x"] * e["a"]["y"]))
+        moment = F.aggregate(edges(own), F.lit(0.0), lambda s, e: s + (e["a"][axis] + e["b"][axis]) * (e["a"]["x"] * e["b"]["y"] - e["b"]["x"] * e["a"]["y"]))
         mean = F.aggregate(ring, F.lit(0.0), lambda s, p: s + p[axis]) / F.size(ring)
-        return F.when(twice_area(ring) == 0, mean).otherwise(moment / (3 * F.when(twice_area(ring) == 0, F.lit(1.0)).otherwise(twice_area(ring))))
+        return F.when(twice_area(own) == 0, mean).otherwise(start[axis] + moment / (3 * F.when(twice_area(own) == 0, F.lit(1.0)).otherwise(twice_area(own))))
 
     return F.struct(part("x").alias("x"), part("y").alias("y"))
 

@@ -202,6 +202,12 @@ def test_hull_is_convex_and_holds_its_points(points):
     assert {tuple(p) for p in ring} <= {tuple(map(float, p)) for p in points}
 
 
+def test_centroids_of_small_rings_far_from_the_origin(spark):
+    boxes = spark.createDataFrame([(299_999, 299_997, 300_000, 299_998), (123_457, 7, 123_459, 12)], "x0 int, y0 int, x1 int, y1 int")
+    own = boxes.select("*", G.centroid(G.rect_ring(*map(F.col, ("x0", "y0", "x1", "y1")))).alias("c")).collect()
+    assert all((r.c.x, r.c.y) == ((r.x0 + r.x1) / 2, (r.y0 + r.y1) / 2) for r in own)
+
+
 def test_convex_test_equals_general_test():
     random.seed(4)
     for _ in range(200):

@@ -64,6 +64,7 @@ READ_TABLES = (
     "ex_mass",
     "filter_null_and_empty",
     "geo_convex_intersects",
+    "geo_measures",
 )
 
 
