@@ -65,6 +65,7 @@ READ_TABLES = (
     "filter_null_and_empty",
     "geo_convex_intersects",
     "geo_measures",
+    "geo_polygon_intersects",
 )
 
 
