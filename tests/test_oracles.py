@@ -66,6 +66,7 @@ READ_TABLES = (
     "geo_convex_intersects",
     "geo_measures",
     "geo_polygon_intersects",
+    "geo_rect_overlap",
 )
 
 
