@@ -67,6 +67,7 @@ READ_TABLES = (
     "geo_measures",
     "geo_polygon_intersects",
     "geo_rect_overlap",
+    "geo_wkt",
 )
 
 
