@@ -68,6 +68,7 @@ READ_TABLES = (
     "geo_polygon_intersects",
     "geo_rect_overlap",
     "geo_wkt",
+    "join_j7_cross",
 )
 
 
