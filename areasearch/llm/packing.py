@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from .batches import slices
 from .common import cut, documents, partitions
-from .tokens import CARRIED, default_vocabulary, encoder
+from .tokens import CARRIED, SLICE, default_vocabulary, encoder
 
 WINDOW = 1024
 #: Rows that one group of equal lengths aims at.
@@ -98,9 +98,9 @@ def pieces(docs: DataFrame, vocabulary: str, window: int = WINDOW, with_ids: boo
 
     def run(batches):
         own = encoder(vocabulary)
-        for batch in slices(batches):
+        for batch in slices(batches, limit=SLICE):
             columns: list[list] = [[], [], [], [], [], []]
-            ids_of = own.encode(batch.column(1).to_pylist())
+            ids_of = own.encode(batch.column(1))
             for doc_id, ids in zip(batch.column(0).to_pylist(), ids_of):
                 total = len(ids) // 4
                 for start in range(0, total, window):

@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from .batches import slices
 from .common import documents, lean_batches, shared_dir, text_or_empty
 from .rangecoder import read_frames, write_frames
-from .tokens import default_vocabulary, encoder
+from .tokens import SLICE, default_vocabulary, encoder
 
 #: Bytes of text that a partition aims at, and ids after which a frame is closed.
 PARTITION_BYTES = 1 << 23
@@ -52,8 +52,8 @@ def write_tokens(docs: DataFrame, path: str, vocabulary: str | None = None) -> N
             names = ["part", "frame", "first", "n_ids", "doc_ids", "doc_tokens", "payload"]
             return pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(row, kinds)], names=names)
 
-        for batch in slices(batches):
-            for doc_id, ids in zip(batch.column(0).to_pylist(), own.encode(batch.column(1).to_pylist())):
+        for batch in slices(batches, limit=SLICE):
+            for doc_id, ids in zip(batch.column(0).to_pylist(), own.encode(batch.column(1))):
                 n = len(ids) // 4
                 for column, value in zip(held, (doc_id, n, ids)):
                     column.append(value)

@@ -6,6 +6,7 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -153,6 +154,18 @@ def test_characters_of_an_added_token_are_read_as_the_library_reads_them():
     assert tokens.encoder(tokens.default_vocabulary()).encode([text])[0] == library_ids(text).tobytes()
 
 
+def test_words_are_looked_up_once_a_slice_and_without_their_marks():
+    own = tokens.Encoder(tokens.default_vocabulary())
+    asked = []
+    found = own._found
+    own._found = lambda words: asked.extend(words) or found(words)
+    texts = ["A word, the word. Word! 7. x. ...", None, "\nodd  text", "the word; a:b, word?!\nLine. Line", "", "word"]
+    assert own.encode(texts) == own.encode(pa.array(texts)) == [library_ids(t).tobytes() for t in texts]
+    assert len(asked) == 2 * len(set(asked)) and {"word", "the", "\nLine"} <= set(asked) and "word," not in asked
+    own.trim(3)
+    assert len(own.known) == 3 and own.encode(texts) == [library_ids(t).tobytes() for t in texts]
+
+
 @settings(max_examples=60, deadline=None)
 @given(st.lists(st.lists(st.one_of(st.integers(0, 65_000), st.integers(0, 9), st.integers(0, (1 << 32) - 1)), max_size=80), max_size=6))
 def test_range_coder_round_trip(blocks):
