@@ -182,6 +182,20 @@ def test_range_coder_of_a_large_vocabulary():
         rangecoder.write_frames([np.arange(300_000)])
 
 
+def test_range_coder_counts_ids_in_a_table_as_by_sorting(monkeypatch):
+    ids = np.random.default_rng(5).zipf(1.3, 20_000).clip(0, 60_000).astype(np.int64)
+    frame = rangecoder.write_frames([ids, ids[:0]])
+    monkeypatch.setattr(rangecoder, "_TABLED", 0)
+    assert rangecoder.write_frames([ids, ids[:0]]) == frame and (rangecoder.read_frames(frame[:1])[0] == ids).all()
+
+
+@settings(max_examples=300, deadline=None)
+@given(st.integers(2, 1 << 17), st.integers(1, 1 << 31), st.integers(-1, 1))
+def test_quotients_by_doubles_are_exact(unit, quotient, off):
+    value = unit * quotient + off
+    assert rangecoder._quotient(np.array([value], dtype=np.uint64), np.array([unit], dtype=np.uint64))[0] == value // unit
+
+
 def test_range_coder_learns_and_notices_damage():
     ids = np.array(([5, 900, 17, 40_000] * 600), dtype=np.int64)
     (frame,) = rangecoder.write_frames([ids])
