@@ -2,11 +2,13 @@
 
 import itertools
 import random
+import time
 import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.parquet as pq
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -208,6 +210,39 @@ def test_range_coder_learns_and_notices_damage():
         rangecoder.read_frames([b"junk" + frame[4:]])
 
 
+def test_range_coder_guesses_by_two_ids_and_reaches_every_id():
+    """What two ids decide costs little though neither decides it alone; rare ids beyond the first row come back as well."""
+    rng, ids = np.random.default_rng(6), [3, 7]
+    after, other = rng.integers(0, 32, (32, 32)).tolist(), np.where(rng.random(60_000) < 0.05, rng.integers(0, 32, 60_000), -1).tolist()
+    while len(ids) < 60_000:
+        ids.append(after[ids[-2]][ids[-1]] if other[len(ids)] < 0 else other[len(ids)])
+    led = np.array(ids, dtype=np.int64)
+    seed, code, ends = rangecoder.Seed.of(led, np.arange(0, len(led), rangecoder.BLOCK))
+    assert (code & 1).mean() > 0.8 and len(ends) == len(led)
+    (frame,) = rangecoder.write_frames([led])
+    assert len(frame) * 8 < 2 * len(led) and (rangecoder.read_frames([frame])[0] == led).all()
+    rare = np.where(rng.random(len(led)) < 0.2, rng.integers(0, 9000, len(led)), led)
+    seed, code, ends = rangecoder.Seed.of(rare, np.arange(0, len(rare), rangecoder.BLOCK))
+    assert seed.more == 3 and set(np.diff(ends).tolist()) == {1, 2, 3}
+    assert (rangecoder.read_frames(rangecoder.write_frames([rare]))[0] == rare).all()
+
+
+def test_coding_and_reading_take_little_beside_the_tokenizer():
+    """CPU seconds of one process; with a model adapted from step to step both took eighteen times the tokenizing, and 7.6 bits an id."""
+    texts = pq.read_table("/root/testdata/sf0.01/documents.parquet", columns=["text"])["text"].combine_chunks()
+    own, asked, spent = tokens.encoder(tokens.default_vocabulary()), [], []
+    for _ in range(3):
+        start = time.process_time()
+        ids = np.frombuffer(b"".join(own.encode(texts)), dtype="<u4").astype(np.int64)
+        middle = time.process_time()
+        frames = rangecoder.write_frames([ids])
+        (back,) = rangecoder.read_frames(frames)
+        asked.append(middle - start)
+        spent.append(time.process_time() - middle)
+    assert (back == ids).all() and len(frames[0]) * 8 < 7 * len(ids)
+    assert min(spent) < 8 * min(asked)
+
+
 def test_token_file_of_whole_table(spark, sf):
     docs = sorted(spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect())
     got = {r.doc_id: r for r in tokenfile.op2_token_file(spark, sf).collect()}
