@@ -28,6 +28,20 @@ def slices(batches, column: str = "text", limit: int = PIECE) -> Iterator[pa.Rec
         yield batch.slice(start)
 
 
+def gathered(batches, limit: int) -> Iterator[pa.RecordBatch]:
+    """Arrow batches in their order, small ones put together while they have at most ``limit`` bytes."""
+    held: list[pa.RecordBatch] = []
+    size = 0
+    for batch in batches:
+        if held and size + batch.nbytes > limit:
+            yield pa.concat_batches(held)
+            held, size = [], 0
+        held.append(batch)
+        size += batch.nbytes
+    if held:
+        yield pa.concat_batches(held)
+
+
 #: Key of the word hash, and words that a worker remembers: those it met first, the common ones.
 KEY = b"areasearch words"
 REMEMBERED = 100_000

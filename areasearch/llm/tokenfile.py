@@ -17,14 +17,16 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .batches import slices
+from .batches import gathered, slices
 from .common import documents, lean_batches, shared_dir, text_or_empty
 from .rangecoder import read_frames, write_frames
-from .tokens import SLICE, default_vocabulary, encoder
+from .tokens import default_vocabulary, encoder
 
 #: Bytes of text that a partition aims at, and ids after which a frame is closed.
 PARTITION_BYTES = 1 << 23
 FRAME_IDS = 1 << 22
+#: Bytes of text whose words are looked up at once.
+SLICE = 1 << 22
 FRAMES = "part int, frame long, first long, n_ids long, doc_ids array<long>, doc_tokens array<long>, payload binary"
 
 
@@ -52,7 +54,7 @@ def write_tokens(docs: DataFrame, path: str, vocabulary: str | None = None) -> N
             names = ["part", "frame", "first", "n_ids", "doc_ids", "doc_tokens", "payload"]
             return pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(row, kinds)], names=names)
 
-        for batch in slices(batches, limit=SLICE):
+        for batch in slices(gathered(batches, SLICE), limit=SLICE):
             for doc_id, ids in zip(batch.column(0).to_pylist(), own.encode(batch.column(1))):
                 n = len(ids) // 4
                 for column, value in zip(held, (doc_id, n, ids)):

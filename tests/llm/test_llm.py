@@ -17,7 +17,7 @@ from tokenizers import Tokenizer
 
 import corpus_pipeline
 from areasearch.llm import exact_dedup, jaccard, langid, mixing, neighbours, packing, rangecoder, registry, repeats, sharding, tokenfile, tokens, urlrules
-from areasearch.llm.batches import scrambled
+from areasearch.llm.batches import gathered, scrambled
 from areasearch.llm.common import cut, fresh
 from areasearch.llm.graph import components
 from conftest import same_rows
@@ -243,6 +243,14 @@ def test_coding_and_reading_take_little_beside_the_tokenizer():
     assert min(spent) < 8 * min(asked)
 
 
+def test_gathered_batches_keep_rows_and_bounds():
+    texts = [None, "a" * 50, "", "b" * 300, *["c" * 9] * 40]
+    batches = [pa.record_batch({"text": pa.array(texts[i : i + 3], pa.string())}) for i in range(0, len(texts), 3)]
+    got = list(gathered(iter(batches), 200))
+    assert [t for b in got for t in b.column(0).to_pylist()] == texts and len(got) < len(batches)
+    assert all(b.nbytes <= 250 or b.num_rows <= 3 for b in got) and list(gathered(iter([]), 9)) == []
+
+
 def test_token_file_of_whole_table(spark, sf):
     docs = sorted(spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect())
     got = {r.doc_id: r for r in tokenfile.op2_token_file(spark, sf).collect()}
